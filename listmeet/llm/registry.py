@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
-from . import simhash
+from . import additive, blockmax, simhash
 
 QUERIES = {
+    "op8_additive_neighbours": additive.op8_additive_neighbours,
     "op9_simhash_near_dedup": simhash.op9_simhash_near_dedup,
+    "op10_block_max_top_k": blockmax.op10_block_max_top_k,
+}
+ORACLES: dict[str, str] = {
+    "op10_block_max_top_k": blockmax.OP10_SQL,
 }
-ORACLES: dict[str, str] = {}
