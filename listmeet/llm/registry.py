@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import additive, blockmax, simhash
+from . import additive, blockmax, bpe, simhash
 
 QUERIES = {
+    "op3_transducer_bpe": bpe.op3_transducer_bpe,
     "op8_additive_neighbours": additive.op8_additive_neighbours,
     "op9_simhash_near_dedup": simhash.op9_simhash_near_dedup,
     "op10_block_max_top_k": blockmax.op10_block_max_top_k,
