@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import additive, blockmax, bpe, simhash
+from . import additive, blockmax, bpe, simhash, toxicity
 
 QUERIES = {
+    "op1_subsequence_toxicity": toxicity.op1_subsequence_toxicity,
     "op3_transducer_bpe": bpe.op3_transducer_bpe,
     "op8_additive_neighbours": additive.op8_additive_neighbours,
     "op9_simhash_near_dedup": simhash.op9_simhash_near_dedup,
