@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import additive, blockmax, bpe, simhash, toxicity
+from . import additive, blockmax, bpe, mixing, simhash, toxicity
 
 QUERIES = {
+    "op6_splitting_tree_mix": mixing.op6_splitting_tree_mix,
     "op1_subsequence_toxicity": toxicity.op1_subsequence_toxicity,
     "op3_transducer_bpe": bpe.op3_transducer_bpe,
     "op8_additive_neighbours": additive.op8_additive_neighbours,
@@ -12,5 +13,6 @@ QUERIES = {
     "op10_block_max_top_k": blockmax.op10_block_max_top_k,
 }
 ORACLES: dict[str, str] = {
+    "op6_splitting_tree_mix": mixing.OP6_SQL,
     "op10_block_max_top_k": blockmax.OP10_SQL,
 }
