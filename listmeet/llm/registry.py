@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from . import additive, blockmax, bpe, mixing, simhash, toxicity
+from . import additive, blockmax, bpe, chat, fixity, mixing, simhash, toxicity
 
 QUERIES = {
+    "op2_merkle_audit": fixity.op2_merkle_audit,
+    "op5_fingerprint_chat": chat.op5_fingerprint_chat,
     "op6_splitting_tree_mix": mixing.op6_splitting_tree_mix,
     "op1_subsequence_toxicity": toxicity.op1_subsequence_toxicity,
     "op3_transducer_bpe": bpe.op3_transducer_bpe,
@@ -13,6 +15,8 @@ QUERIES = {
     "op10_block_max_top_k": blockmax.op10_block_max_top_k,
 }
 ORACLES: dict[str, str] = {
+    "op2_merkle_audit": fixity.OP2_SQL,
+    "op5_fingerprint_chat": chat.OP5_SQL,
     "op6_splitting_tree_mix": mixing.OP6_SQL,
     "op10_block_max_top_k": blockmax.OP10_SQL,
 }
