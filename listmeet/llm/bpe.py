@@ -17,6 +17,7 @@ import os
 import tempfile
 import unicodedata
 from collections import Counter
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -82,26 +83,31 @@ class Encoder:
         self.added = dict(zip(names, arrays["added_ids"].tolist(), strict=True))
         self.added_split = regex.compile("(" + "|".join(map(regex.escape, sorted(names, key=len, reverse=True))) + ")")
         self.words = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
-        self.space = regex.compile(r"\s+")
         self.library = None
         text, start = bytes(arrays["piece_text"]), arrays["piece_start"].tolist()
         self.pieces = [text[i:j] for i, j in zip(start, start[1:])]
         self.forget()
 
     def forget(self) -> None:
-        """Start the memo anew: word to position; ids and decoded text by position."""
+        """Start the memo anew: word to position; ids (in one pool) and decoded text by position."""
         self.memo: dict[str, int] = {}
-        self.known_ids: list[np.ndarray] = []
-        self.known_text: list[bytes] = []
+        self.pool, self.starts, self.sizes = np.zeros(0, np.int32), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.said: list[bytes] = []
         for name, i in self.added.items():
             self._learn([name], [np.array([i], np.int32)])
 
     def _learn(self, words: list[str], ids: list[np.ndarray]) -> None:
-        at = len(self.known_ids)
+        at = len(self.said)
         self.memo.update(zip(words, range(at, at + len(words))))
-        self.known_ids += ids
-        pieces = self.pieces
-        self.known_text += [b" ".join([pieces[i] for i in x.tolist()]) for x in ids]
+        sizes = np.fromiter(map(len, ids), np.int64, len(ids))
+        self.starts = np.r_[self.starts, len(self.pool) + np.cumsum(sizes) - sizes]
+        self.sizes = np.r_[self.sizes, sizes]
+        flat = np.concatenate(ids)
+        self.pool = np.r_[self.pool, flat]
+        said, pieces = [self.pieces[i] for i in flat.tolist()], 0
+        for n in sizes.tolist():
+            self.said.append(b" ".join(said[pieces : pieces + n]))
+            pieces += n
 
     def split(self, text: str) -> list[str]:
         """Words of a text; added tokens stand as words of their own."""
@@ -118,7 +124,8 @@ class Encoder:
                 return self._split_by_library(text)
             if not unicodedata.is_normalized("NFC", text):
                 text = unicodedata.normalize("NFC", text)
-        return self.words.findall(self.space.sub(" ", text).replace("Σ", "σ").lower())
+        # the file's folding of white space is left out: no word holds any
+        return self.words.findall(text.replace("Σ", "σ").lower())
 
     def _split_by_library(self, text: str) -> list[str]:
         """Words as the tokenizers library normalises and splits, which settles characters of recent Unicode versions."""
@@ -221,11 +228,16 @@ class Encoder:
             new = set().union(*split) - self.memo.keys()
         if new:
             self.learn(list(new))
-        memo, known, said, out = self.memo, self.known_ids, self.known_text, []
-        for words in split:
-            at = [memo[w] for w in words]
-            ids = np.concatenate([known[i] for i in at]) if at else np.zeros(0, np.int32)
-            out.append((ids, b" ".join([said[i] for i in at])))
+        counts = np.fromiter(map(len, split), np.int64, len(split))
+        at = np.fromiter(map(self.memo.__getitem__, chain.from_iterable(split)), np.int64, int(counts.sum()))
+        sizes = self.sizes[at]
+        ends = np.cumsum(sizes)
+        ids = self.pool[np.repeat(self.starts[at] - ends + sizes, sizes) + np.arange(ends[-1] if len(ends) else 0)]
+        stops = np.r_[0, ends][np.cumsum(counts)].tolist()
+        places, said, out, w, start = at.tolist(), self.said, [], 0, 0
+        for n, stop in zip(counts.tolist(), stops, strict=True):
+            out.append((ids[start:stop], b" ".join([said[i] for i in places[w : w + n]])))
+            w, start = w + n, stop
         return out
 
     def decode(self, ids: np.ndarray) -> str:
