@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import additive, blockmax, bpe, chat, fixity, mixing, simhash, toxicity
+from . import additive, blockmax, bpe, chat, fixity, mixing, repeats, simhash, toxicity
 
 QUERIES = {
     "op2_merkle_audit": fixity.op2_merkle_audit,
+    "op4_suffix_array_dedup": repeats.op4_suffix_array_dedup,
     "op5_fingerprint_chat": chat.op5_fingerprint_chat,
     "op6_splitting_tree_mix": mixing.op6_splitting_tree_mix,
     "op1_subsequence_toxicity": toxicity.op1_subsequence_toxicity,
