@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import additive, blockmax, bpe, chat, fixity, mixing, repeats, simhash, toxicity
+from . import additive, blockmax, bpe, chat, chunking, fixity, mixing, repeats, simhash, toxicity
 
 QUERIES = {
     "op2_merkle_audit": fixity.op2_merkle_audit,
@@ -11,6 +11,7 @@ QUERIES = {
     "op6_splitting_tree_mix": mixing.op6_splitting_tree_mix,
     "op1_subsequence_toxicity": toxicity.op1_subsequence_toxicity,
     "op3_transducer_bpe": bpe.op3_transducer_bpe,
+    "op7_gear_chunks": chunking.op7_gear_chunks,
     "op8_additive_neighbours": additive.op8_additive_neighbours,
     "op9_simhash_near_dedup": simhash.op9_simhash_near_dedup,
     "op10_block_max_top_k": blockmax.op10_block_max_top_k,
