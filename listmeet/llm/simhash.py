@@ -126,6 +126,6 @@ def op9_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def keep_first(docs: DataFrame) -> DataFrame:
-    """The documents that are the smallest id of their class."""
-    kept = near_classes(docs).where("doc_id = component_id").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").select(*docs.columns)
+    """The documents that are the smallest id of their class; rows without an id stay."""
+    gone = near_classes(docs).where("doc_id <> component_id").select("doc_id").distinct()
+    return docs.join(gone, docs.doc_id == gone.doc_id, "left_anti")
