@@ -27,11 +27,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import lexicon
-from .common import table, text_bytes
+from .common import chunks, table, text_bytes
 
 LEXICON_WORDS = 65_536  # bound of the lexicon
 LONGEST_IN_STEP = 40  # bytes; longer words are merged one by one with a heap
-CHUNK_CHARS = 2_000_000
 MEMO_WORDS = 400_000  # bound of what a task remembers
 COUNTED_WORDS = 500_000  # a task hands on its counts beyond this
 NO_RANK = np.int32(2**31 - 1)
@@ -245,18 +244,6 @@ class Encoder:
         return b" ".join([self.pieces[i] for i in ids.tolist()]).decode()
 
 
-def chunks(texts: list[str]):
-    """Index ranges of about CHUNK_CHARS characters."""
-    start = size = 0
-    for i, x in enumerate(texts):
-        size += len(x)
-        if size >= CHUNK_CHARS:
-            yield start, i + 1
-            start, size = i + 1, 0
-    if start < len(texts):
-        yield start, len(texts)
-
-
 def _texts(column: pa.Array) -> list[str]:
     return [str(x.as_buffer(), "utf-8", "replace") for x in column]
 

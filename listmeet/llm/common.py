@@ -10,6 +10,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+CHUNK_CHARS = 2_000_000
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -47,3 +50,15 @@ def text_bytes(column: str = "text"):
 def groups_for(amount: float, per_group: float, least: int = 16) -> int:
     """How many groups hold `amount` in shares of about `per_group`."""
     return max(least, int(amount / per_group) + 1)
+
+
+def chunks(texts: list[str]):
+    """Index ranges of about CHUNK_CHARS characters."""
+    start = size = 0
+    for i, x in enumerate(texts):
+        size += len(x)
+        if size >= CHUNK_CHARS:
+            yield start, i + 1
+            start, size = i + 1, 0
+    if start < len(texts):
+        yield start, len(texts)

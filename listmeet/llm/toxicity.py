@@ -31,20 +31,20 @@ import regex
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import chunks, table
 
 DECAY = 0.8
-SPAN = 9
+SPAN = 7
 LETTERS = 40  # codes: 0 no letter, 1-26 a-z, 27-37 other letters by code point, 38 and 39 the ends of a unit
 START, END = 38, 39
-LANDMARKS = 192
+LANDMARKS = 256
 TRAIN_ROWS = 8_000  # bounds of the training sample
 TRAIN_CHARS = 20_000
 CLEAN_UNITS = 8_000
 LONGEST = 32  # longer units are scored in overlapping windows
 ROUNDS = 3
 CHUNK_UNITS = 20_000
-MEMO_UNITS = 400_000
+MEMO_UNITS = 600_000
 SPACED = regex.compile(r"(?<!\S)\S(?:\s{1,3}\S(?!\S)){2,}")
 EDGES = string.punctuation
 
@@ -70,61 +70,78 @@ def units(text: str) -> list[str]:
     return low.split() + ["".join(x.split()) for x in SPACED.findall(low)]
 
 
-def code_units(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
-    """(codes, owner): rows of LONGEST letter codes at most, windows of long units repeat their owner."""
-    parts, owner = [], []
-    for i, w in enumerate(words):
-        if len(w) <= LONGEST:
-            parts.append(w)
-            owner.append(i)
-        else:
-            step = LONGEST // 2
-            for a in range(0, len(w) - step, step):
-                parts.append(w[a : a + LONGEST])
-                owner.append(i)
-    width = max(3, max(map(len, parts), default=3))
-    points = np.array(parts, dtype=f"<U{width}").view(np.uint32).reshape(len(parts), width) if parts else np.zeros((0, width), np.uint32)
-    codes = np.zeros((len(parts), width + 2), np.uint8)
+def code_units(words: list[str]) -> np.ndarray:
+    """Rows of letter codes between end marks, padded with 0; words of at most LONGEST characters."""
+    width = max(1, max(map(len, words), default=1))
+    points = np.array(words, dtype=f"<U{width}").view(np.uint32).reshape(len(words), width)
+    codes = np.zeros((len(words), width + 2), np.uint8)
     codes[:, 0] = START
     codes[:, 1:-1] = CODES[np.minimum(points, 65_535)]
-    codes[np.arange(len(parts)), np.fromiter(map(len, parts), np.int64, len(parts)) + 1] = END
-    return codes, np.array(owner, np.int64)
+    codes[np.arange(len(words)), np.fromiter(map(len, words), np.int64, len(words)) + 1] = END
+    return codes
 
 
 def triples(codes: np.ndarray):
-    """(index of the letter triple, weight) arrays for each pair of gaps; index 0 where a letter lacks."""
+    """(index of the letter triple, weight) arrays for each pair of gaps."""
     c = codes.astype(np.int32)
     width = c.shape[1]
+    first, second = c * (LETTERS * LETTERS), c * LETTERS
     for a, b in GAPS:
-        if a + b >= width:
-            continue
-        x, y, z = c[:, : width - a - b], c[:, a : width - b], c[:, a + b :]
-        at = (x * LETTERS + y) * LETTERS + z
-        at[(x == 0) | (y == 0) | (z == 0)] = 0
-        yield at, DECAY ** (a + b + 1)
+        if a + b < width:
+            yield first[:, : width - a - b] + second[:, a : width - b] + c[:, a + b :], DECAY ** (a + b + 1)
+
+
+# 1 for triples of letters, 0 where one of the three is none
+WHOLE = np.ones((LETTERS, LETTERS, LETTERS), np.float32)
+WHOLE[0], WHOLE[:, 0], WHOLE[:, :, 0] = 0, 0, 0
+WHOLE = WHOLE.ravel()
+# what the triples of n letters without a gap weigh, squared
+PLAIN = np.array([sum(DECAY ** (2 * (a + b + 1)) * max(0, n - a - b) for a, b in GAPS) for n in range(LONGEST + 3)])
 
 
-def feature_scores(codes: np.ndarray, weights: np.ndarray) -> np.ndarray:
-    """Normalised sums of `weights` (triples, or triples by columns) over the subsequences of each row."""
-    total = np.zeros((len(codes), *weights.shape[1:]))
-    own = np.zeros(len(codes))
-    for at, w in triples(codes):
-        total += w * weights.take(at, axis=0).sum(axis=1)
-        own += w * w * np.count_nonzero(at, axis=1)
-    return total / np.sqrt(np.maximum(own, 1e-12)).reshape(-1, *[1] * (weights.ndim - 1))
+def own_weights(codes: np.ndarray) -> np.ndarray:
+    """The norm of each row's features, each occurrence of a triple counted by itself."""
+    letters = np.count_nonzero(codes, axis=1)
+    out = PLAIN[letters]
+    # the end mark stands at the last place that is not padding
+    gapped = np.flatnonzero(codes.shape[1] - np.argmax(codes[:, ::-1] == END, axis=1) != letters)
+    if len(gapped):
+        out[gapped] = sum(w * w * WHOLE.take(at).sum(axis=1) for at, w in triples(codes[gapped]))
+    return np.sqrt(np.maximum(out, 1e-12))
+
+
+def feature_scores(words: list[str], weights: np.ndarray) -> np.ndarray:
+    """Normalised sums of `weights` (triples, or triples by columns) over each unit; the best window of long ones."""
+    parts, owner = [], []
+    for i, w in enumerate(words):
+        if len(w) <= LONGEST:
+            parts.append(w)
+            owner.append(i)
+        else:
+            windows = [w[a : a + LONGEST] for a in range(0, len(w) - LONGEST // 2, LONGEST // 2)]
+            parts += windows
+            owner += [i] * len(windows)
+    out = np.full((len(words), *weights.shape[1:]), -np.inf)
+    at_once = CHUNK_UNITS if weights.ndim == 1 else 1 + 200_000 // weights.shape[1]
+    order = np.argsort(np.fromiter(map(len, parts), np.int64, len(parts)), kind="stable")
+    for a in range(0, len(parts), at_once):
+        some = order[a : a + at_once]
+        codes = code_units([parts[i] for i in some.tolist()])
+        total = np.zeros((len(some), *weights.shape[1:]), np.float32)
+        for at, w in triples(codes):
+            total += np.float32(w) * weights.take(at, axis=0).sum(axis=1)
+        np.maximum.at(out, np.array([owner[i] for i in some.tolist()]), total / own_weights(codes).reshape(-1, *[1] * (weights.ndim - 1)))
+    return out
 
 
 def landmark_weights(words: list[str]) -> np.ndarray:
     """The normalised features of each landmark as a column."""
     out = np.zeros((LETTERS**3, len(words)), np.float32)
     for i, w in enumerate(words):
-        codes, _ = code_units([w[:LONGEST]])
-        own = 0.0
+        codes = code_units([w[:LONGEST]])
         for at, weight in triples(codes):
             np.add.at(out[:, i], at.ravel(), weight)
-            own += weight * weight * np.count_nonzero(at)
-        out[0, i] = 0
-        out[:, i] /= np.sqrt(max(own, 1e-12))
+        out[:, i] *= WHOLE / own_weights(codes)[0]
     return out
 
 
@@ -156,11 +173,7 @@ class Model:
         self.weights, self.bias, self.slope, self.shift = weights, bias, slope, shift
 
     def unit_scores(self, words: list[str]) -> np.ndarray:
-        out = np.full(len(words), -np.inf)
-        for a in range(0, len(words), CHUNK_UNITS):
-            codes, owner = code_units(words[a : a + CHUNK_UNITS])
-            np.maximum.at(out, owner + a, feature_scores(codes, self.weights))
-        return out + self.bias
+        return feature_scores(words, self.weights) + self.bias
 
     def probability(self, top: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-np.clip(self.slope * top + self.shift, -50, 50)))
@@ -243,15 +256,14 @@ def train(texts: list[str], labels: np.ndarray) -> Model:
         marks = chosen[: LANDMARKS // 2] + hard[: LANDMARKS // 4]
         marks += [pool[i] for i in rng.choice(len(pool), min(len(pool), LANDMARKS - len(marks)), replace=False)] if pool else []
         columns = landmark_weights(marks)
-        gram = feature_scores(code_units([m[:LONGEST] for m in marks])[0], columns)
+        gram = feature_scores([m[:LONGEST] for m in marks], columns)
         value, vector = np.linalg.eigh((gram + gram.T) / 2)
         root = (vector / np.sqrt(np.maximum(value, 1e-3))) @ vector.T
         spread = [v for w in chosen for v in insertions(w)]
         words = chosen + spread + pool + hard
         y = np.r_[np.ones(len(chosen) + len(spread)), -np.ones(len(pool) + len(hard))]
-        codes, _ = code_units([w[:LONGEST] for w in words])
-        z = np.concatenate([feature_scores(codes[a : a + 1000], columns) for a in range(0, len(codes), 1000)]) @ root
-        cost = np.r_[np.full(len(chosen), 40.0), np.full(len(spread), 20.0), np.full(len(pool), 2.0), np.full(len(hard), 20.0)]
+        z = feature_scores([w[:LONGEST] for w in words], columns) @ root
+        cost = np.r_[np.full(len(chosen), 40.0), np.full(len(spread), 10.0), np.full(len(pool), 2.0), np.full(len(hard), 20.0)]
         w = svm(np.c_[z, np.ones(len(z))], y, cost)
         model = Model((columns @ (root @ w[:-1])).astype(np.float32), float(w[-1]), 1.0, 0.0)
         # clean units that score as toxic are learnt from next time; toxic texts not yet explained name their best unit
@@ -293,17 +305,17 @@ def scored(docs: DataFrame, model: Model) -> DataFrame:
         model = Model(*held.value)
         memo: dict[str, float] = {}
         for batch in batches:
-            texts = batch.column(batch.num_columns - 1).to_pylist()
+            texts = [x or "" for x in batch.column(batch.num_columns - 1).to_pylist()]
             tops = []
-            for text in texts:
-                words = units(text or "")
-                new = list(set(words) - memo.keys())
-                if new:
-                    if len(memo) > MEMO_UNITS:
-                        memo.clear()
-                        new = list(set(words))
-                    memo.update(zip(new, model.unit_scores([w.strip(EDGES) for w in new]).tolist()))
-                tops.append(max(map(memo.__getitem__, words), default=model.bias))
+            for a, b in chunks(texts):
+                bags = [units(x) for x in texts[a:b]]
+                new = set().union(*bags) - memo.keys()
+                if len(memo) + len(new) > MEMO_UNITS:
+                    memo.clear()
+                    new = set().union(*bags)
+                new = list(new)
+                memo.update(zip(new, model.unit_scores([w.strip(EDGES) for w in new]).tolist()))
+                tops += [max(map(memo.__getitem__, words), default=model.bias) for words in bags]
             score = model.probability(np.array(tops, float))
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(score)], [*batch.schema.names[:-1], "toxicity_score"])
 
