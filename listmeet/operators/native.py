@@ -91,7 +91,9 @@ def sql_intersect(lists: list[str], view: str = "postings") -> str:
 def bitmaps(postings: DataFrame, lists: list[str]) -> DataFrame:
     """Non-negative ids by bitmaps: one for each list and bucket, and-ed by bucket where all lists have one."""
     rows = postings.where(F.col("list_id").isin(lists) & (F.col("id") >= 0))
-    made = rows.groupBy("list_id", F.bitmap_bucket_number("id").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("id")).alias("bits"))
+    # positive numbers have buckets from 1 and places from 0
+    rows = rows.select("list_id", (F.col("id") + 1).alias("x"))
+    made = rows.groupBy("list_id", F.bitmap_bucket_number("x").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("x")).alias("bits"))
     both = made.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), F.expr("bitmap_and_agg(bits)").alias("bits")).where(F.col("n") == len(lists))
     # bytes back to ids: the bit of value 2**p in byte q stands for position 8 q + p
     codes = F.transform(F.split(F.hex("bits"), "(?<=\\G..)"), lambda x: F.conv(x, 16, 10).cast("int"))
