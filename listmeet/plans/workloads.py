@@ -25,7 +25,8 @@ class Workload:
 
     def sql(self) -> str:
         """The ids that every list holds."""
-        return f"WITH p AS ({self.rows_sql}) SELECT id FROM p WHERE id IS NOT NULL GROUP BY id HAVING count(DISTINCT list_id) = {len(self.lists)}"
+        names = ", ".join(f"'{x}'" for x in self.lists)
+        return f"WITH p AS ({self.rows_sql}) SELECT id FROM p WHERE id IS NOT NULL AND list_id IN ({names}) GROUP BY id HAVING count(DISTINCT list_id) = {len(self.lists)}"
 
 
 def _union(parts: list[tuple[str, str]]) -> str:

@@ -338,13 +338,17 @@ def _sketches(s: SparkSession, d: str) -> DataFrame:
     return rows.agg(F.count_distinct("list_id").alias("exact"), F.approx_count_distinct("list_id", 0.02).alias("approx"), hll.alias("hll"))
 
 
-_BY_LIST = Window.partitionBy("list_id").orderBy("id")
+def _by_list():
+    return Window.partitionBy("list_id").orderBy("id")
+
+
 for _name, _expr, _sql in (
-    ("win_pos", F.row_number().over(_BY_LIST).cast("long"), "row_number() OVER w"), ("win_gap", F.col("id") - F.lag("id").over(_BY_LIST), "id - lag(id) OVER w"), ("win_succ", F.lead("id").over(_BY_LIST), "lead(id) OVER w"),
-    ("win_ntile", F.ntile(8).over(_BY_LIST).cast("long"), "ntile(8) OVER w"), ("win_density", F.count(F.lit(1)).over(_BY_LIST.rangeBetween(-50, 50)), "count(*) OVER (PARTITION BY list_id ORDER BY id RANGE BETWEEN 50 PRECEDING AND 50 FOLLOWING)"),
-    ("win_running", F.sum("id").over(_BY_LIST.rowsBetween(-3, 0)), "CAST(sum(id) OVER (PARTITION BY list_id ORDER BY id ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS BIGINT)"),
+    ("win_pos", lambda w: F.row_number().over(w).cast("long"), "row_number() OVER w"), ("win_gap", lambda w: F.col("id") - F.lag("id").over(w), "id - lag(id) OVER w"), ("win_succ", lambda w: F.lead("id").over(w), "lead(id) OVER w"),
+    ("win_ntile", lambda w: F.ntile(8).over(w).cast("long"), "ntile(8) OVER w"),
+    ("win_density", lambda w: F.count(F.lit(1)).over(w.rangeBetween(-50, 50)), "count(*) OVER (PARTITION BY list_id ORDER BY id RANGE BETWEEN 50 PRECEDING AND 50 FOLLOWING)"),
+    ("win_running", lambda w: F.sum("id").over(w.rowsBetween(-3, 0)), "CAST(sum(id) OVER (PARTITION BY list_id ORDER BY id ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS BIGINT)"),
 ):
-    query(_name, f"SELECT list_id, id, {_sql} AS x FROM {_P4} WINDOW w AS (PARTITION BY list_id ORDER BY id)")(lambda s, d, e=_expr: _FOUR.postings(s, d).select("list_id", "id", e.alias("x")))
+    query(_name, f"SELECT list_id, id, {_sql} AS x FROM {_P4} WINDOW w AS (PARTITION BY list_id ORDER BY id)")(lambda s, d, e=_expr: _FOUR.postings(s, d).select("list_id", "id", e(_by_list()).alias("x")))
 query("win_rank", """SELECT list_id, id, tf, rank() OVER w AS r, dense_rank() OVER w AS dr, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd
 FROM (SELECT list_id, id, count(*) AS tf FROM (SELECT """ + WORDS_SQL + """ AS list_id, doc_id AS id FROM documents) WHERE list_id IN ('the', 'of') GROUP BY list_id, id) WINDOW w AS (PARTITION BY list_id ORDER BY tf DESC)""")(
     lambda s, d: _ranks(P.scored_postings(_docs(s, d), "doc_id").where("list_id in ('the', 'of')"))
@@ -453,13 +457,13 @@ _TYPES = "(SELECT count(DISTINCT event_type) FROM events)"
 _FULL = f"HAVING count(DISTINCT event_type) = {_TYPES}"
 
 
-def _windowed(window) -> Query:
-    return lambda s, d: st.run_to_end(st.users_with_all(st.event_stream(s, d), event_types(s, d), window), "complete")
+def _windowed(window: Callable) -> Query:
+    return lambda s, d: st.run_to_end(st.users_with_all(st.event_stream(s, d), event_types(s, d), window()), "complete")
 
 
-query("st_tumbling", f"SELECT CAST(epoch(time_bucket(INTERVAL 2 DAY, ts, TIMESTAMP '1970-01-01')) AS BIGINT) AS start, user_id FROM events GROUP BY 1, user_id {_FULL}")(_windowed(F.window("at", "2 days")))
+query("st_tumbling", f"SELECT CAST(epoch(time_bucket(INTERVAL 2 DAY, ts, TIMESTAMP '1970-01-01')) AS BIGINT) AS start, user_id FROM events GROUP BY 1, user_id {_FULL}")(_windowed(lambda: F.window("at", "2 days")))
 query("st_sliding", f"""SELECT CAST(epoch(time_bucket(INTERVAL 1 DAY, ts, TIMESTAMP '1970-01-01')) - 86400 * k AS BIGINT) AS start, user_id FROM events, range(2) r(k) GROUP BY 1, user_id {_FULL}""")(
-    _windowed(F.window("at", "2 days", "1 day"))
+    _windowed(lambda: F.window("at", "2 days", "1 day"))
 )
 query("st_running", f"SELECT user_id FROM events WHERE user_id IS NOT NULL GROUP BY user_id {_FULL}")(lambda s, d: st.run_to_end(st.running_masks(st.event_stream(s, d), event_types(s, d)), "append"))
 query("st_dedup", "SELECT DISTINCT user_id, event_type FROM events")(lambda s, d: st.run_to_end(st.event_stream(s, d).select("user_id", "event_type").dropDuplicates(), "append"))
@@ -471,7 +475,7 @@ query("st_static_semi", "SELECT event_id FROM events WHERE user_id IN (SELECT c_
 @query("st_session")
 def _sessions(s: SparkSession, d: str) -> DataFrame:
     """Sessions with gaps under six hours in which a user had every type; the batch form is checked in the tests."""
-    return _windowed(F.session_window("at", "6 hours"))(s, d)
+    return _windowed(lambda: F.session_window("at", "6 hours"))(s, d)
 
 
 @query("st_late")
