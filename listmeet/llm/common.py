@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import gc
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -38,8 +39,10 @@ def cut(df: DataFrame, *partition_by: str) -> DataFrame:
 
 def release(spark: SparkSession) -> None:
     """Let Spark delete shuffle files that no plan refers to any more (its cleaner follows garbage collection)."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    for _ in range(2):  # what the first round frees may hold on to more
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.5)
 
 
 def text_bytes(column: str = "text"):

@@ -26,6 +26,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -33,14 +34,17 @@ from .common import cut, groups_for, release, table, text_bytes
 from .suffixes import shared_with_previous, two_stage
 
 WINDOW = 50
-K = 24
+K = 32  # longer keys meet by chance less often, shorter ones make fewer stretches
 SPREAD = WINDOW - K + 1  # K-byte strings in a window
 LONGEST_STRETCH = 2048  # windows
 HOT = 64
 GROUP_BYTES = 20e6
 AT_ONCE = 2_000_000  # bytes hashed at a time
+MAP_BYTES = 6_000_000  # bytes whose stretches a task sorts together
 U = np.uint64
-FULL, MIXED, SINGLE, WINDOWS = 0, 1, 2, 3  # what a document is told of a stretch; WINDOWS of single windows
+# What a document is told of a stretch: all windows are repeats; its bytes are asked for, whole or window by window;
+# windows [from, to) are repeats; and, of a window by itself, that it is one.
+FULL, MIXED, SINGLE, RUN, WINDOW_ALONE = 0, 1, 2, 3, 4
 STRETCHES, HOT_KEYS, TOLD = 0, 1, 2  # what a batch sends to a group
 TABLE = np.random.default_rng(20).integers(0, 2**64, 256, U)
 MULTIPLIER = 0x9E3779B97F4A7C15
@@ -168,16 +172,23 @@ def _first_of(*columns: np.ndarray) -> np.ndarray:
     return np.r_[True, new] if len(columns[0]) else np.zeros(0, bool)
 
 
-def _batch(rows: pa.RecordBatch) -> tuple[np.ndarray, list[bytes]]:
-    return rows.column("doc_id").to_numpy(), rows.column("text").to_pylist()
+def _batches(batches) -> Iterator[tuple[np.ndarray, list[bytes]]]:
+    """(ids, texts) of about MAP_BYTES."""
+    for rows in batches:
+        start = size = 0
+        for i, n in enumerate(pc.binary_length(rows.column("text")).to_pylist(), 1):
+            size += n
+            if size >= MAP_BYTES or i == len(rows):
+                part = rows.slice(start, i - start)
+                yield part.column("doc_id").to_numpy(), part.column("text").to_pylist()
+                start, size = i, 0
 
 
 def _send_stretches(groups: int, hot_digests: int):
     """Map side of step 1: rows (g, kind, payload)."""
 
     def run(batches):
-        for batch in batches:
-            ids, texts = _batch(batch)
+        for ids, texts in _batches(batches):
             found = []
             for a, b in in_parts(texts):
                 of, _, _, key, digest, *_ = stretches(texts[a:b])
@@ -189,27 +200,40 @@ def _send_stretches(groups: int, hot_digests: int):
             least = doc[np.flatnonzero(alike)][np.cumsum(alike) - 1] if len(doc) else doc
             # of equal stretches in this batch all but the smallest id's are repeats, whatever other batches hold
             told = (doc > least) & _first_of(key, digest, doc)
-            parts = [(np.full(told.sum(), FULL, np.int8), digest[told], doc[told])]
+            notes = [_notes(FULL, digest[told], doc[told])]
             key, digest, doc = key[alike], digest[alike], doc[alike]
             heads = np.flatnonzero(_first_of(key))
             many = np.diff(np.r_[heads, len(key)]) > hot_digests
             hot_keys = key[heads[many]]
             hot = np.isin(key, hot_keys)
-            parts.append((np.full(hot.sum(), SINGLE, np.int8), digest[hot], doc[hot]))
-            says, what, who = (np.concatenate(c) for c in zip(*parts, strict=True))
+            notes.append(_notes(SINGLE, digest[hot], doc[hot]))
             key, digest, doc = key[~hot], digest[~hot], doc[~hot]
             # neighbours in a group are sorted by id, which packs well
             order = np.argsort(doc, kind="stable")
             key, digest, doc = key[order], digest[order], doc[order]
             out = [(g, STRETCHES, x) for g, x in _packed(group_of_key(key, groups), key, digest, doc)]
             out += [(g, HOT_KEYS, x) for g, x in _packed(group_of_key(hot_keys, groups), hot_keys)]
-            out += [(g, TOLD, x) for g, x in _packed(group_of_id(who, groups), says, what, who)]
+            out += [(g, TOLD, x) for g, x in _sent(notes, groups)]
             g, kind, payload = zip(*out, strict=True) if out else ((), (), ())
             yield pa.RecordBatch.from_arrays([pa.array(g, pa.int64()), pa.array(kind, pa.int32()), pa.array(payload, pa.binary())], ["g", "kind", "payload"])
 
     return run
 
 
+NOTE = (np.int8, U, np.int64, np.int16, np.int16)  # says, what, who, from, to
+
+
+def _notes(says: int, what: np.ndarray, who: np.ndarray, low: np.ndarray | int = 0, high: np.ndarray | int = 0) -> list[np.ndarray]:
+    n = len(what)
+    return [np.full(n, says, np.int8), what, who, *(np.full(n, x, np.int16) if np.isscalar(x) else x.astype(np.int16) for x in (low, high))]
+
+
+def _sent(notes: list[list[np.ndarray]], groups: int) -> list[tuple[int, bytes]]:
+    """Notes packed by their documents' groups."""
+    columns = [np.concatenate(c) for c in zip(*notes, strict=True)]
+    return list(_packed(group_of_id(columns[2], groups), *columns))
+
+
 def _judge_stretches(groups: int):
     """Reduce side of step 1: what each document is told, as rows (g, payload) by group of ids."""
 
@@ -218,166 +242,180 @@ def _judge_stretches(groups: int):
         of = lambda k: [payload[i] for i in np.flatnonzero(kind == k)]
         key, digest, doc = _unpacked(of(STRETCHES), U, U, np.int64)
         hot_keys, = _unpacked(of(HOT_KEYS), U)
-        parts = [_unpacked(of(TOLD), np.int8, U, np.int64)]
         hot = np.isin(key, hot_keys)
-        parts.append([np.full(hot.sum(), SINGLE, np.int8), digest[hot], doc[hot]])
+        notes = [_unpacked(of(TOLD), *NOTE), _notes(SINGLE, digest[hot], doc[hot])]
         key, digest, doc = key[~hot], digest[~hot], doc[~hot]
         order = np.lexsort((doc, digest, key))
         key, digest, doc = key[order], digest[order], doc[order]
         alike = _first_of(key, digest)
         firsts = np.flatnonzero(alike)
         later = (doc > doc[firsts][np.cumsum(alike) - 1]) if len(doc) else alike
-        parts.append([np.full(later.sum(), FULL, np.int8), digest[later], doc[later]])
+        notes.append(_notes(FULL, digest[later], doc[later]))
         # keys with several digests of at least two ids are compared byte by byte
         heads = np.flatnonzero(_first_of(key[firsts]))
         number = np.diff(np.r_[heads, len(firsts)])
         low = np.minimum.reduceat(doc[firsts], heads) if len(heads) else doc[:0]
         high = np.maximum.reduceat(doc[firsts], heads) if len(heads) else doc[:0]
         mixed = firsts[np.repeat((number > 1) & (low < high), number)]
-        parts.append([np.full(len(mixed), MIXED, np.int8), digest[mixed], doc[mixed]])
-        says, what, who = (np.concatenate(c) for c in zip(*parts, strict=True))
-        out = list(_packed(group_of_id(who, groups), says, what, who))
-        return pa.table({"g": pa.array([g for g, _ in out], pa.int64()), "payload": pa.array([x for _, x in out], pa.binary())})
+        notes.append(_notes(MIXED, digest[mixed], doc[mixed]))
+        return _as_rows(_sent(notes, groups))
 
     return run
 
 
-def _told(messages: pa.Table) -> dict[int, tuple[np.ndarray, np.ndarray]]:
-    """(says, what) sorted by what, for each id."""
-    says, what, who = _unpacked(messages["payload"].to_pylist(), np.int8, U, np.int64)
-    order = np.lexsort((what, who))
-    says, what, who = says[order], what[order], who[order]
-    edges = np.flatnonzero(_first_of(who))
-    return {int(who[a]): (says[a:b], what[a:b]) for a, b in zip(edges, np.r_[edges[1:], len(who)], strict=True)}
+def _as_rows(out: list[tuple[int, bytes]]) -> pa.Table:
+    return pa.table({"g": pa.array([g for g, _ in out], pa.int64()), "payload": pa.array([x for _, x in out], pa.binary())})
+
+
+class Told:
+    """The notes to a group's documents, for lookups of many (id, digest) pairs at once."""
+
+    def __init__(self, messages: pa.Table):
+        self.says, self.what, self.who, self.low, self.high = _unpacked(messages["payload"].to_pylist(), *NOTE)
+        self.pairs = self._pair(self.who, self.what)
+        order = np.argsort(self.pairs, kind="stable")
+        self.pairs = self.pairs[order]
+        self.says, self.what, self.who, self.low, self.high = (c[order] for c in (self.says, self.what, self.who, self.low, self.high))
+
+    @staticmethod
+    def _pair(who: np.ndarray, what: np.ndarray) -> np.ndarray:
+        return mixed_bits(what + mixed_bits(who.astype(np.int64).view(U)) * U(MULTIPLIER))
+
+    def of(self, who: np.ndarray, what: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(place in the question, note) of all notes to these pairs; both halves of a pair are compared."""
+        pairs = self._pair(who, what)
+        a, b = np.searchsorted(self.pairs, pairs, "left"), np.searchsorted(self.pairs, pairs, "right")
+        asked = np.repeat(np.arange(len(pairs)), b - a)
+        note = np.arange(len(asked)) - np.repeat(np.cumsum(b - a) - (b - a), b - a) + a[asked]
+        same = (self.who[note] == who[asked]) & (self.what[note] == what[asked])
+        return asked[same], note[same]
+
+    def texts(self, ids: np.ndarray, *says: int) -> np.ndarray:
+        """Places of the ids that have a note of one of these kinds."""
+        return np.flatnonzero(np.isin(ids, self.who[np.isin(self.says, says)]))
 
 
 def _send_bytes(groups: int):
-    """Step 2's map side: bytes of stretches to compare, rows (g, doc_id, part), and windows known as repeats."""
+    """Step 2's map side: rows (g, doc_id, digest, part) of bytes to compare.
+
+    A part of one window has that window's hash as its digest. Windows already known as repeats are sent with
+    no bytes.
+    """
 
     def run(docs: pa.Table, messages: pa.Table) -> pa.Table:
-        told = _told(messages)
+        told = Told(messages)
         ids, texts = docs["doc_id"].to_numpy(), docs["text"].to_pylist()
-        wanted = [i for i, d in enumerate(ids.tolist()) if d in told and (told[d][0] != FULL).any()]
-        g, who, part, singles = [], [], [], []
+        wanted = told.texts(ids, MIXED, SINGLE).tolist()
+        g, who, what, part, singles = [], [], [], [], []
         for a, b in in_parts([texts[i] for i in wanted]):
             some = wanted[a:b]
             of, at, n, key, digest, data, _, whole = stretches([texts[i] for i in some])
-            for j in range(len(some)):
-                doc = int(ids[some[j]])
-                mine = np.flatnonzero(of == j) if len(some) == 1 else np.arange(*np.searchsorted(of, [j, j + 1]))
-                says, what = told[doc]
-                compare, single = np.isin(digest[mine], what[says == MIXED]), np.isin(digest[mine], what[says == SINGLE])
-                for s in mine[compare & ~single].tolist():
-                    g.append(int(group_of_key(key[s : s + 1], groups)[0]))
-                    who.append(doc)
-                    part.append(data[at[s] : at[s] + n[s] + WINDOW - 1].tobytes())
-                for s in mine[single].tolist():
-                    singles += [(int(whole[w]), doc, data[w : w + WINDOW].tobytes()) for w in range(at[s], at[s] + n[s])]
-        repeats = []
+            doc, raw = ids[some][of], data.tobytes()
+            asked, note = told.of(doc, digest)
+            mixed = np.unique(asked[told.says[note] == MIXED])
+            single = np.unique(asked[told.says[note] == SINGLE])
+            mixed = mixed[~np.isin(mixed, single)]
+            g.append(group_of_key(key[mixed], groups))
+            who.append(doc[mixed])
+            what.append(digest[mixed])
+            part += [raw[x:y] for x, y in zip(at[mixed].tolist(), (at[mixed] + n[mixed] + WINDOW - 1).tolist(), strict=True)]
+            for s in single.tolist():
+                singles += [(int(whole[w]), raw[w : w + WINDOW], int(doc[s])) for w in range(at[s], at[s] + n[s])]
         # of equal windows within this group the smallest id's goes on, the others are repeats
         singles.sort()
-        for i, (h, doc, x) in enumerate(singles):
-            if i and singles[i - 1][0] == h and singles[i - 1][2] == x and singles[i - 1][1] == doc:
+        first = -1
+        for i, (h, x, doc) in enumerate(singles):
+            new = i == 0 or singles[i - 1][:2] != (h, x)
+            if not new and singles[i - 1][2] == doc:
                 continue
-            if first_of_window(singles, i):
-                g.append(int(group_of_key(np.array([h], U), groups)[0]))
-                who.append(doc)
-                part.append(x)
-            else:
-                repeats.append((h, doc))
-        rows = pa.table({"g": pa.array(g, pa.int64()), "doc_id": pa.array(who, pa.int64()), "part": pa.array(part, pa.binary())})
-        if repeats:
-            what, doc = np.array([h for h, _ in repeats], U), np.array([d for _, d in repeats], np.int64)
-            known = list(_packed(group_of_id(doc, groups), np.full(len(doc), WINDOWS, np.int8), what, doc))
-            rows = pa.concat_tables([rows, pa.table({"g": pa.array([g for g, _ in known], pa.int64()), "doc_id": pa.nulls(len(known), pa.int64()), "part": pa.array([x for _, x in known], pa.binary())})])
-        return rows
+            first = doc if new else first
+            g.append(group_of_key(np.array([h], U), groups))
+            who.append(np.array([doc]))
+            what.append(np.array([h], U))
+            part.append(x if new or doc == first else None)
+        columns = [np.concatenate(c) if c else np.zeros(0, np.int64) for c in (g, who, what)]
+        return pa.table({"g": columns[0].astype(np.int64), "doc_id": columns[1].astype(np.int64), "digest": columns[2].astype(U).view(np.int64), "part": pa.array(part, pa.binary())})
 
     return run
 
 
-def first_of_window(singles: list[tuple], i: int) -> bool:
-    """Whether the sorted (hash, id, bytes) list has no smaller id with this window before place i."""
-    h, doc, x = singles[i]
-    j = i - 1
-    while j >= 0 and singles[j][0] == h:
-        if singles[j][2] == x and singles[j][1] < doc:
-            return False
-        if singles[j][2] == x:
-            return True
-        j -= 1
-    return True
-
-
 def repeated_windows(parts: list[bytes], ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(window hash, id) of the windows in parts that a smaller id has too, by suffix sorting."""
+    """(part, place in it) of the windows in parts that a smaller id has too, by suffix sorting."""
     sizes = np.fromiter(map(len, parts), np.int64, len(parts))
     # UTF-8 has no byte above 244, so one more fits and 0 is left to part the texts
     text = np.frombuffer(b"".join(x + b"\xff" for x in parts), np.uint8) + np.uint8(1)
     ends = np.cumsum(sizes + 1) - 1
-    order = two_stage(text)
     of = np.repeat(np.arange(len(parts)), sizes + 1)
+    order = two_stage(text)
     order = order[ends[of[order]] - order >= WINDOW]
     if not len(order):
-        return np.zeros(0, U), np.zeros(0, np.int64)
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    # suffixes without room for a window share none, so neighbours may be compared without them
     heads = np.flatnonzero(shared_with_previous(text, order) < WINDOW)
     doc = ids[of[order]]
     least = np.minimum.reduceat(doc, heads)
-    again = order[doc > np.repeat(least, np.diff(np.r_[heads, len(order)]))]
-    whole, = _hashes(text - np.uint8(1), WINDOW)
-    return whole[again], ids[of[again]]
+    again = np.sort(order[doc > np.repeat(least, np.diff(np.r_[heads, len(order)]))])
+    return of[again], again - (ends - sizes)[of[again]]
 
 
 def _compare_bytes(groups: int):
-    """Step 2's reduce side: rows (g, payload) of repeated windows by group of ids."""
+    """Step 2's reduce side: notes of repeated windows, rows (g, payload) by group of ids."""
 
     def run(rows: pa.Table) -> pa.Table:
-        ids, part = rows["doc_id"].to_pylist(), rows["part"].to_pylist()
-        out = []
-        own = [i for i, d in enumerate(ids) if d is not None]
-        if own:
-            what, who = repeated_windows([part[i] for i in own], np.array([ids[i] for i in own], np.int64))
-            order = np.lexsort((what, who))
-            what, who = what[order], who[order]
-            keep = _first_of(who, what)
-            what, who = what[keep], who[keep]
-            out += _packed(group_of_id(who, groups), np.full(len(who), WINDOWS, np.int8), what, who)
-        for d, x in zip(ids, part, strict=True):
-            if d is None:
-                _, _, who = _unpacked([x], np.int8, U, np.int64)
-                out.append((int(group_of_id(who[:1], groups)[0]), x))
-        return pa.table({"g": pa.array([g for g, _ in out], pa.int64()), "payload": pa.array([x for _, x in out], pa.binary())})
+        ids, digest = rows["doc_id"].to_numpy(), rows["digest"].to_numpy().view(U)
+        part = rows["part"].to_pylist()
+        have = np.array([x is not None for x in part])
+        notes = [_notes(WINDOW_ALONE, digest[~have], ids[~have])]
+        own = np.flatnonzero(have)
+        if len(own):
+            of, place = repeated_windows([part[i] for i in own], ids[own])
+            start = _first_of(of, place - np.arange(len(place)))
+            heads = np.flatnonzero(start)
+            stops = np.r_[heads[1:], len(of)] - 1
+            at = own[of[heads]]
+            alone = np.array([len(part[i]) == WINDOW for i in at], bool)
+            # a part of one window may be a stretch of one as well; it gets both notes
+            notes.append(_notes(RUN, digest[at], ids[at], place[heads], place[stops] + 1 if len(stops) else stops))
+            notes.append(_notes(WINDOW_ALONE, digest[at[alone]], ids[at[alone]]))
+        return _as_rows(_sent(notes, groups))
 
     return run
 
 
 def _spans(docs: pa.Table, messages: pa.Table) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """(row, starts, ends) of the maximal repeated runs of each text that has any."""
-    told = _told(messages)
+    told = Told(messages)
     ids, texts = docs["doc_id"].to_numpy(), docs["text"].to_pylist()
-    wanted = [i for i, d in enumerate(ids.tolist()) if d in told and ((told[d][0] == FULL) | (told[d][0] == WINDOWS)).any()]
+    wanted = told.texts(ids, FULL, RUN, WINDOW_ALONE).tolist()
+    alone = told.says == WINDOW_ALONE
+    has_alone = np.isin(ids, told.who[alone])
     for a, b in in_parts([texts[i] for i in wanted]):
         some = wanted[a:b]
         of, at, n, _, digest, data, starts, whole = stretches([texts[i] for i in some])
+        asked, note = told.of(ids[some][of], digest)
+        steps = np.zeros(len(data) + 1, np.int32)
+        full, run = told.says[note] == FULL, told.says[note] == RUN
+        s, r = asked[full], asked[run]
+        low, high = np.r_[at[s], at[r] + told.low[note[run]]], np.r_[at[s] + n[s], at[r] + told.high[note[run]]]
         size = np.r_[starts[1:], len(data)] - starts
-        for j, i in enumerate(some):
-            if size[j] < WINDOW:
-                continue
-            says, what = told[int(ids[i])]
-            mine = np.arange(*np.searchsorted(of, [j, j + 1]))
-            low, high = starts[j], starts[j] + size[j] - WINDOW + 1
-            gone = np.isin(whole[low:high], what[says == WINDOWS])
-            full = mine[np.isin(digest[mine], what[says == FULL])]
-            steps = np.zeros(high - low + 1, np.int64)
-            np.add.at(steps, at[full] - low, 1)
-            np.add.at(steps, at[full] + n[full] - low, -1)
-            gone |= np.cumsum(steps)[:-1] > 0
-            under = np.zeros(size[j] + 1, np.int64)
-            places = np.flatnonzero(gone)
-            under[places] += 1
-            np.subtract.at(under, places + WINDOW, 1)
-            edge = np.diff(np.r_[0, (np.cumsum(under)[:-1] > 0).astype(np.int8), 0])
-            if edge.any():
-                yield i, np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
+        for j in np.flatnonzero(has_alone[some] & (size >= WINDOW)).tolist():
+            end = starts[j] + size[j] - WINDOW + 1
+            gone = starts[j] + np.flatnonzero(np.isin(whole[starts[j] : end], told.what[alone & (told.who == ids[some[j]])]))
+            low, high = np.r_[low, gone], np.r_[high, gone + 1]
+        np.add.at(steps, low, 1)
+        np.add.at(steps, high + WINDOW - 1, -1)
+        under = np.cumsum(steps)[:-1] > 0
+        # runs end where a text ends, so that those of neighbours stay apart
+        edge = np.flatnonzero(np.r_[under[:1], under[1:] != under[:-1], under[-1:]]) if len(under) else np.zeros(0, np.int64)
+        inner = starts[(starts > 0) & (starts < len(data))]
+        inner = inner[under[inner] & under[inner - 1]]
+        edge = np.sort(np.r_[edge, inner, inner])
+        first, last = edge[::2], edge[1::2]
+        first, last = first[first < last], last[first < last]
+        j = np.searchsorted(starts, first, "right") - 1
+        heads = np.flatnonzero(_first_of(j))
+        for x, y in zip(heads, np.r_[heads[1:], len(j)], strict=True):
+            yield some[j[x]], first[x:y] - starts[j[x]], last[x:y] - starts[j[x]]
 
 
 def _drop(text: bytes, starts: np.ndarray, ends: np.ndarray) -> bytes:
@@ -394,7 +432,7 @@ def grouped(docs: DataFrame, hot_digests: int = HOT) -> tuple[DataFrame, DataFra
     release(docs.sparkSession)
     placed = docs.withColumn("g", F.pmod(F.xxhash64("doc_id"), F.lit(groups)))
     by_id, by_told = placed.select("g", "doc_id", "text").groupBy("g"), told.groupBy("g")
-    bytes_sent = by_id.cogroup(by_told).applyInArrow(_send_bytes(groups), "g long, doc_id long, part binary")
+    bytes_sent = by_id.cogroup(by_told).applyInArrow(_send_bytes(groups), "g long, doc_id long, digest long, part binary")
     windows = cut(bytes_sent.groupBy("g").applyInArrow(_compare_bytes(groups), "g long, payload binary"))
     release(docs.sparkSession)
     return placed, told.union(windows), groups
