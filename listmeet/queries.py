@@ -283,8 +283,8 @@ query("j_anti", f"WITH p AS {_P4} {_THE} EXCEPT SELECT id FROM p WHERE list_id =
 query("j_fetch", f"SELECT doc_id, lang, source FROM documents WHERE doc_id IN ({_FOUR.sql()})")(
     lambda s, d: _docs(s, d).select("doc_id", "lang", "source").join(intersect(_FOUR.postings(s, d), _FOUR.lists, "mask"), F.col("doc_id") == F.col("id"), "left_semi")
 )
-query("j_asof", """SELECT a.event_id, max(b.ts_s) AS last_purchase FROM (SELECT event_id, user_id, CAST(epoch(ts) AS BIGINT) AS ts_s FROM events WHERE event_type = 'click') a
-  LEFT JOIN (SELECT user_id, CAST(epoch(ts) AS BIGINT) AS ts_s FROM events WHERE event_type = 'purchase') b ON a.user_id = b.user_id AND b.ts_s <= a.ts_s GROUP BY a.event_id""")(
+query("j_asof", """SELECT a.event_id, max(b.ts_s) AS last_purchase FROM (SELECT event_id, user_id, CAST(floor(epoch(ts)) AS BIGINT) AS ts_s FROM events WHERE event_type = 'click') a
+  LEFT JOIN (SELECT user_id, CAST(floor(epoch(ts)) AS BIGINT) AS ts_s FROM events WHERE event_type = 'purchase') b ON a.user_id = b.user_id AND b.ts_s <= a.ts_s GROUP BY a.event_id""")(
     lambda s, d: _as_of(table(s, d, "events"))
 )
 

@@ -37,7 +37,13 @@ def duck():
 
 def rows_of(frame, columns):
     """Rows as sorted tuples, None for missing values."""
-    clean = lambda v: None if v is None or v != v or str(v) == "<NA>" else v
+
+    def clean(v):
+        if v is None or str(v) in ("<NA>", "nan", "NaT"):
+            return None
+        v = v.item() if hasattr(v, "item") else v
+        return int(v) if isinstance(v, float) and v.is_integer() else v
+
     return sorted((tuple(clean(v) for v in r) for r in frame[columns].itertuples(index=False, name=None)), key=str)
 
 
