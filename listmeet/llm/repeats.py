@@ -371,11 +371,11 @@ def _compare_bytes(groups: int):
             of, place = repeated_windows([part[i] for i in own], ids[own])
             start = _first_of(of, place - np.arange(len(place)))
             heads = np.flatnonzero(start)
-            stops = np.r_[heads[1:], len(of)] - 1
+            stops = np.r_[heads[1:], len(of)][: len(heads)] - 1
             at = own[of[heads]]
             alone = np.array([len(part[i]) == WINDOW for i in at], bool)
             # a part of one window may be a stretch of one as well; it gets both notes
-            notes.append(_notes(RUN, digest[at], ids[at], place[heads], place[stops] + 1 if len(stops) else stops))
+            notes.append(_notes(RUN, digest[at], ids[at], place[heads], place[stops] + 1))
             notes.append(_notes(WINDOW_ALONE, digest[at[alone]], ids[at[alone]]))
         return _as_rows(_sent(notes, groups))
 
@@ -414,7 +414,7 @@ def _spans(docs: pa.Table, messages: pa.Table) -> Iterator[tuple[int, np.ndarray
         first, last = first[first < last], last[first < last]
         j = np.searchsorted(starts, first, "right") - 1
         heads = np.flatnonzero(_first_of(j))
-        for x, y in zip(heads, np.r_[heads[1:], len(j)], strict=True):
+        for x, y in zip(heads, np.r_[heads[1:], len(j)][: len(heads)], strict=True):
             yield some[j[x]], first[x:y] - starts[j[x]], last[x:y] - starts[j[x]]
 
 
