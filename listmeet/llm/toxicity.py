@@ -38,7 +38,7 @@ SPAN = 7
 LETTERS = 40  # codes: 0 no letter, 1-26 a-z, 27-37 other letters by code point, 38 and 39 the ends of a unit
 START, END = 38, 39
 LANDMARKS = 256
-TRAIN_ROWS = 8_000  # bounds of the training sample
+TRAIN_ROWS = 6_000  # bounds of the training sample
 TRAIN_CHARS = 20_000
 CLEAN_UNITS = 8_000
 LONGEST = 32  # longer units are scored in overlapping windows
@@ -241,7 +241,9 @@ def train(texts: list[str], labels: np.ndarray) -> Model:
         return Model(np.zeros(LETTERS**3, np.float32), 0.0, 0.0, 50.0 * (2 * share - 1))
     first = dict(zip(reversed(texts), reversed(range(len(texts)))))
     texts, labels = list(reversed(first)), labels[list(reversed(first.values()))]  # copies count once
-    bags = [sorted({w.strip(EDGES) for w in units(x)} - {""}) for x in texts]
+    one: dict[str, str] = {}  # equal units of different texts are one string
+    bags = [sorted(one.setdefault(w, w) for w in {w.strip(EDGES) for w in units(x)} - {""}) for x in texts]
+    one.clear()
     clean = Counter(w for bag, y in zip(bags, labels, strict=True) if not y for w in bag)
     positive = [bags[i] for i in np.flatnonzero(labels)]
     chosen = witnesses(bags, labels, clean)
