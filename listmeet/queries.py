@@ -15,6 +15,7 @@ from . import metrics
 from .functions import summary as S
 from .kernels import KERNELS
 from .operators import native, ranged
+from .operators.index import PostingIndex
 from .operators.intersect import SET_FORMS, conjunctive_select, intersect, intersect_many, search
 from .plans import partition as part
 from .plans.workloads import LOG_SQL, STOP_WORDS, WORDS_SQL, WORKLOADS, event_types, query_log, query_log_sql
@@ -445,6 +446,18 @@ def _udtf(s: SparkSession, d: str) -> DataFrame:
     return Bounds(F.array(*map(F.lit, bounds)))
 
 
+def _indexed(workload: str) -> Query:
+    def run(s: SparkSession, d: str) -> DataFrame:
+        w = WORKLOADS[workload]
+        return PostingIndex.build(w.postings(s, d), _path(s), 8).intersect(w.lists)
+
+    return run
+
+
+for _w in METHOD_WORKLOADS:
+    query(f"{_w}__stored_index", WORKLOADS[_w].sql())(_indexed(_w))
+
+
 @query("sql_intersect", _FOUR.sql())
 def _sql(s: SparkSession, d: str) -> DataFrame:
     name = "postings_" + uuid.uuid4().hex

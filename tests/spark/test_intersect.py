@@ -81,6 +81,16 @@ def test_ranges_are_independent_and_even(spark, lopsided):
     assert len(part.partition_builtin(rows, 8)) == 7
 
 
+def test_stored_index(spark, lopsided, tmp_path):
+    from listmeet.operators.index import PostingIndex
+
+    rows, lists, want, found = lopsided
+    index = PostingIndex.build(rows, str(tmp_path / "index"), 6, 0.01)
+    assert ids(index.intersect(lists)) == want
+    assert ids(index.intersect(lists[:2])) == found[lists[0]] & found[lists[1]]
+    assert ids(index.intersect([lists[0], "nowhere"])) == set()
+
+
 def test_many_phases(spark, lopsided):
     rows, lists, want, found = lopsided
     parts = part.summaries(part.build_runs(rows, 50), 0.005)
