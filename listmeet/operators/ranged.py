@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from ..functions import summary as S
 from ..kernels import KERNELS
 from ..kernels.stats import FIELDS
-from ..plans.partition import Ranges, build_blocks, list_summaries, part_of, partition_exact, partition_sorted, partition_unsorted, slices, zones
+from ..plans.partition import Ranges, build_blocks, build_runs, list_summaries, part_of, partition_exact, partition_sorted, partition_unsorted, slices, zones
 from ..sources.tables import stored
 from .native import by_length, list_mask, one_list
 
@@ -26,7 +26,7 @@ def chosen(postings: DataFrame, lists: list[str]) -> DataFrame:
 
 def run_kernel(ranges: Ranges, lists: list[str], method: str, how: str = "search", **options) -> DataFrame:
     """(part_id, id, counters): the ids with null counters, and one row of counters for each range with null id."""
-    kernel, items = KERNELS[method], ranges.summary.items() if method == "quantile_split" else None
+    kernel, items = KERNELS[method], ranges.summary.items() if method == "quantile_split" and ranges.summary.n else None
     edges = [None, *ranges.bounds, None]
     index = {x: i for i, x in enumerate(lists)}
 
@@ -59,7 +59,10 @@ def kernel_plan(postings: DataFrame, lists: list[str], method: str, presorted: b
     run_len = options.pop("run_len", None)
     rows = chosen(postings, lists)
     size = {"run_len": run_len} if run_len else {}
-    if method == "hash_segments" or not presorted:
+    if parts == 1:
+        # serial mode: one range needs neither a summary nor a second pass
+        ranges = Ranges([], S.combine(), build_runs(rows, **size), 0)
+    elif method == "hash_segments" or not presorted:
         ranges = partition_unsorted(rows, parts, eps, **size)
     else:
         ranges = partition_sorted(rows, parts, eps, **({"block_ids": run_len} if run_len else {}))
