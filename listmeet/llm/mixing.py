@@ -32,7 +32,7 @@ LEVELS = 3  # refinements of the boundary
 HASH_BITS = 60
 SHARD_BITS = 4
 SEED = "mix-1"
-BROADCAST_ROWS = 300_000  # slots go to all executors only while they are fewer
+BROADCAST_ROWS = 300_000  # tables by source, or by source and block, go to all executors only while they are smaller
 
 
 def word_count() -> Column:
@@ -83,30 +83,37 @@ def targets(sized: DataFrame) -> DataFrame:
     return s.select("skey", "source_size", "target", "epochs", (F.col("target") - F.col("epochs") * F.col("source_size")).alias("rest"))
 
 
-def boundaries(sized: DataFrame, goals: DataFrame) -> DataFrame:
+def _spread(rows: int):
+    """A broadcast for a table of so many rows, or nothing where they are too many."""
+    return F.broadcast if rows <= BROADCAST_ROWS else (lambda df: df)
+
+
+def boundaries(sized: DataFrame, goals: DataFrame, sources: int) -> DataFrame:
     """(skey, edge): documents at or before `edge`, a (h, id, size) struct, belong to the partial pass."""
+    spread = _spread(sources)
     inside, open_rest = sized, goals.select("skey", F.col("rest"), F.lit(0).cast("long").alias("low"))
     for level in range(LEVELS):
         blocks = inside.groupBy("skey", _bits(level).alias("b")).agg(F.sum("size").alias("words"))
         upto = Window.partitionBy("skey").orderBy("b")
-        blocks = blocks.withColumn("after", F.sum("words").over(upto)).join(F.broadcast(open_rest), "skey")
+        blocks = blocks.withColumn("after", F.sum("words").over(upto)).join(spread(open_rest), "skey")
         at = blocks.where((F.col("after") - F.col("words") <= F.col("rest")) & (F.col("rest") < F.col("after")))
         shift = HASH_BITS - BLOCK_BITS * (level + 1)
         open_rest = cut(at.select("skey", (F.col("rest") - (F.col("after") - F.col("words"))).alias("rest"), (F.col("low") + F.shiftleft("b", shift)).alias("low")))
-        inside = sized.join(F.broadcast(open_rest.select("skey", "low")), "skey")
+        inside = sized.join(spread(open_rest.select("skey", "low")), "skey")
         inside = inside.where(F.shiftright("h", shift) == F.shiftright("low", shift)).drop("low")
     me = F.struct("h", F.coalesce("doc_id", F.lit(-(2**63))).alias("id"), "size")
     last = inside.withColumn("me", me).withColumn("after", F.sum("size").over(Window.partitionBy("skey").orderBy("me").rowsBetween(Window.unboundedPreceding, 0)))
-    last = last.join(F.broadcast(open_rest), "skey").where(2 * F.col("after") - F.col("size") <= 2 * F.col("rest"))
+    last = last.join(spread(open_rest), "skey").where(2 * F.col("after") - F.col("size") <= 2 * F.col("rest"))
     last = last.groupBy("skey").agg(F.max("me").alias("edge"))
     none = F.struct((F.col("low") - 1).alias("h"), F.lit(2**63 - 1).alias("id"), F.lit(2**63 - 1).alias("size"))
     return open_rest.join(last, "skey", "left").select("skey", F.coalesce("edge", none).alias("edge"))
 
 
-def slots(sized: DataFrame, goals: DataFrame, edges: DataFrame) -> DataFrame:
+def slots(sized: DataFrame, goals: DataFrame, edges: DataFrame, sources: int) -> DataFrame:
     """(skey, block, rep, partial): a row for every block of every pass."""
+    spread = _spread(sources)
     top = F.shiftright("edge.h", HASH_BITS - BLOCK_BITS)
-    blocks = sized.select("skey", _bits(0).alias("block")).distinct().join(F.broadcast(goals), "skey").join(F.broadcast(edges), "skey", "left")
+    blocks = sized.select("skey", _bits(0).alias("block")).distinct().join(spread(goals), "skey").join(spread(edges), "skey", "left")
     passes = F.col("epochs") + F.when(F.col("edge").isNotNull() & (F.col("block") <= top), 1).otherwise(0)
     rows = blocks.select("skey", "block", "epochs", F.explode(F.when(passes > 0, F.sequence(F.lit(1), passes))).alias("rep"))
     return rows.select("skey", "block", "rep", (F.col("rep") > F.col("epochs")).alias("partial"))
@@ -133,16 +140,16 @@ def split_tree(rows: DataFrame, shard_bits: int) -> DataFrame:
 def plan(sized: DataFrame, shard_bits: int = SHARD_BITS) -> tuple[DataFrame, DataFrame]:
     """(goals with edges by source, slots gathered by (skey, block)); both bounded by the number of sources."""
     goals = cut(targets(sized))
-    edges = cut(boundaries(sized, goals))
-    drawn = split_tree(slots(sized, goals, edges), shard_bits)
+    sources = goals.count()
+    edges = cut(boundaries(sized, goals, sources))
+    drawn = split_tree(slots(sized, goals, edges, sources), shard_bits)
     by_block = drawn.groupBy("skey", "block").agg(F.sort_array(F.collect_list(F.struct("rep", "shard", "partial"))).alias("slots"))
     return goals.join(edges, "skey", "left"), cut(by_block)
 
 
 def _with_copies(rows: DataFrame, goals: DataFrame, by_block: DataFrame) -> DataFrame:
     """rows (with doc_id, skey, size, h) and copies, an array of (rep, shard)."""
-    small = by_block.count() <= BROADCAST_ROWS
-    spread = F.broadcast if small else (lambda x: x)
+    spread = _spread(by_block.count())
     me = F.struct("h", F.coalesce("doc_id", F.lit(-(2**63))).alias("id"), "size")
     out = rows.withColumn("block", _bits(0)).join(spread(goals), "skey").join(spread(by_block), ["skey", "block"], "left")
     in_part = F.coalesce(me <= F.col("edge"), F.lit(False))
