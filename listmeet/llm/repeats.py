@@ -39,7 +39,7 @@ SPREAD = WINDOW - K + 1  # K-byte strings in a window
 LONGEST_STRETCH = 2048  # windows
 HOT = 64
 GROUP_BYTES = 20e6
-AT_ONCE = 2_000_000  # bytes hashed at a time
+AT_ONCE = 100_000  # bytes hashed at a time, so that the arrays stay in cache
 MAP_BYTES = 6_000_000  # bytes whose stretches a task sorts together
 U = np.uint64
 # What a document is told of a stretch: all windows are repeats; its bytes are asked for, whole or window by window;
@@ -172,6 +172,19 @@ def _first_of(*columns: np.ndarray) -> np.ndarray:
     return np.r_[True, new] if len(columns[0]) else np.zeros(0, bool)
 
 
+def _in_order(key: np.ndarray, digest: np.ndarray, doc: np.ndarray) -> np.ndarray:
+    """Order by key, digest and id; most keys occur once, so only the others are sorted by all three."""
+    order = np.argsort(key)
+    same = key[order[1:]] == key[order[:-1]]
+    tied = np.zeros(len(key), bool)
+    tied[1:] |= same
+    tied[:-1] |= same
+    at = np.flatnonzero(tied)
+    some = order[at]
+    order[at] = some[np.lexsort((doc[some], digest[some], key[some]))]
+    return order
+
+
 def _batches(batches) -> Iterator[tuple[np.ndarray, list[bytes]]]:
     """(ids, texts) of about MAP_BYTES."""
     for rows in batches:
@@ -194,7 +207,7 @@ def _send_stretches(groups: int, hot_digests: int):
                 of, _, _, key, digest, *_ = stretches(texts[a:b])
                 found.append((key, digest, ids[a:b][of]))
             key, digest, doc = (np.concatenate(c) for c in zip(*found, strict=True)) if found else (np.zeros(0, U), np.zeros(0, U), np.zeros(0, np.int64))
-            order = np.lexsort((doc, digest, key))
+            order = _in_order(key, digest, doc)
             key, digest, doc = key[order], digest[order], doc[order]
             alike = _first_of(key, digest)
             least = doc[np.flatnonzero(alike)][np.cumsum(alike) - 1] if len(doc) else doc
@@ -245,7 +258,7 @@ def _judge_stretches(groups: int):
         hot = np.isin(key, hot_keys)
         notes = [_unpacked(of(TOLD), *NOTE), _notes(SINGLE, digest[hot], doc[hot])]
         key, digest, doc = key[~hot], digest[~hot], doc[~hot]
-        order = np.lexsort((doc, digest, key))
+        order = _in_order(key, digest, doc)
         key, digest, doc = key[order], digest[order], doc[order]
         alike = _first_of(key, digest)
         firsts = np.flatnonzero(alike)
