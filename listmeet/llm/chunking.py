@@ -96,7 +96,9 @@ def repeated_chunks(all_chunks: DataFrame) -> DataFrame:
     """(doc_id, start, end) of the chunks that stand earlier in the corpus."""
     place = F.struct("doc_id", "start")
     twice = all_chunks.groupBy("d1", "d2").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last")
-    return all_chunks.join(twice.select("d1", "d2", "first"), ["d1", "d2"]).where(place != F.col("first")).select("doc_id", "start", "end")
+    # stored, so that both sides are dealt out for the join alone and Spark may split a frequent digest
+    twice = cut(twice.select("d1", "d2", "first"))
+    return all_chunks.join(twice, ["d1", "d2"]).where(place != F.col("first")).select("doc_id", "start", "end")
 
 
 def _kept(batches):
