@@ -44,7 +44,7 @@ CLEAN_UNITS = 8_000
 LONGEST = 32  # longer units are scored in overlapping windows
 ROUNDS = 3
 CHUNK_UNITS = 20_000
-MEMO_UNITS = 600_000
+MEMO_UNITS = 250_000
 SPACED = regex.compile(r"(?<!\S)\S(?:\s{1,3}\S(?!\S)){2,}")
 EDGES = string.punctuation
 
