@@ -20,6 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import jaccard
 from .common import cut, groups_for, table, text_bytes
 from .components import components
 
@@ -126,6 +127,6 @@ def op9_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def keep_first(docs: DataFrame) -> DataFrame:
-    """The documents that are the smallest id of their class; rows without an id stay."""
-    gone = near_classes(docs).where("doc_id <> component_id").select("doc_id").distinct()
+    """The documents that are the smallest id of their class at five-word Jaccard similarity; rows without an id stay."""
+    gone = jaccard.near_classes(docs).where("doc_id <> component_id").select("doc_id").distinct()
     return docs.join(gone, docs.doc_id == gone.doc_id, "left_anti")
