@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from .common import chunks, table
 
 DECAY = 0.8
-SPAN = 7
+SPAN = 9
 LETTERS = 40  # codes: 0 no letter, 1-26 a-z, 27-37 other letters by code point, 38 and 39 the ends of a unit
 START, END = 38, 39
 LANDMARKS = 256
@@ -44,8 +44,9 @@ CLEAN_UNITS = 8_000
 LONGEST = 32  # longer units are scored in overlapping windows
 ROUNDS = 3
 CHUNK_UNITS = 20_000
+FIT_UNITS = 4_096
 MEMO_UNITS = 250_000
-SPACED = regex.compile(r"(?<!\S)\S(?:\s{1,3}\S(?!\S)){2,}")
+SPACED = regex.compile(r"(?<!\S)\S(?:\s++\S(?!\S)){2,}")
 EDGES = string.punctuation
 
 
@@ -151,9 +152,14 @@ def svm(x: np.ndarray, y: np.ndarray, cost: np.ndarray) -> np.ndarray:
     ridge = np.eye(len(w))
     ridge[-1, -1] = 1e-3
     for _ in range(30):
-        on = y * (x @ w) < 1
-        xs, c = x[on], cost[on]
-        new = np.linalg.solve(ridge + (xs * c[:, None]).T @ xs, xs.T @ (c * y[on]))
+        left, right = ridge.copy(), np.zeros(len(w))
+        for a in range(0, len(x), FIT_UNITS):
+            xs, ys, c = x[a : a + FIT_UNITS].astype(float), y[a : a + FIT_UNITS], cost[a : a + FIT_UNITS]
+            on = ys * (xs @ w) < 1
+            xs, c = xs[on], c[on]
+            left += (xs * c[:, None]).T @ xs
+            right += xs.T @ (c * ys[on])
+        new = np.linalg.solve(left, right)
         if np.abs(new - w).max() < 1e-6:
             break
         w = new
@@ -163,7 +169,7 @@ def svm(x: np.ndarray, y: np.ndarray, cost: np.ndarray) -> np.ndarray:
 def insertions(word: str) -> list[str]:
     """The word with its letters set apart, with characters put in and with one doubled."""
     mid = len(word) // 2
-    return [".".join(word), "-".join(word), word[:mid] + "*" + word[mid:], word[: mid + 1] + "x" + word[mid + 1 :], word[:mid] + word[mid] + word[mid:], word[:1] + "_" + word[1:]]
+    return [".".join(word), "-".join(word), "**".join(word), "***".join(word), word[:mid] + "*" + word[mid:], word[: mid + 1] + "x" + word[mid + 1 :], word[:mid] + word[mid] + word[mid:], word[:1] + "_" + word[1:]]
 
 
 class Model:
@@ -264,9 +270,11 @@ def train(texts: list[str], labels: np.ndarray) -> Model:
         spread = [v for w in chosen for v in insertions(w)]
         words = chosen + spread + pool + hard
         y = np.r_[np.ones(len(chosen) + len(spread)), -np.ones(len(pool) + len(hard))]
-        z = feature_scores([w[:LONGEST] for w in words], columns) @ root
+        x = np.ones((len(words), len(marks) + 1), np.float32)
+        for a in range(0, len(words), FIT_UNITS):
+            x[a : a + FIT_UNITS, :-1] = feature_scores([w[:LONGEST] for w in words[a : a + FIT_UNITS]], columns) @ root
         cost = np.r_[np.full(len(chosen), 40.0), np.full(len(spread), 10.0), np.full(len(pool), 2.0), np.full(len(hard), 20.0)]
-        w = svm(np.c_[z, np.ones(len(z))], y, cost)
+        w = svm(x, y, cost)
         model = Model((columns @ (root @ w[:-1])).astype(np.float32), float(w[-1]), 1.0, 0.0)
         # clean units that score as toxic are learnt from next time; toxic texts not yet explained name their best unit
         scores = model.unit_scores(all_clean)
