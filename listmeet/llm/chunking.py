@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from .common import cut, release, table, text_bytes
 from .repeats import _drop, in_parts
 
-LEAST, MOST, CUT_BITS = 48, 512, 5
+LEAST, MOST, CUT_BITS = 32, 512, 5
 GEAR = np.random.default_rng(31).integers(0, 2**32, 256, np.uint32)
 
 
