@@ -6,11 +6,13 @@ offset and its leaves in order; above, nodes of FAN children lead through the ar
 replicas are compared from the root down: at each level only children of nodes that differ are joined.
 
 Trees are keyed by page number, so a lost record changes one branch and the offsets behind it, not the shape.
-Every step is an aggregation of at most max(RANGE, FAN) children to a parent.
+Every step is an aggregation of at most max(RANGE, FAN) children to a parent; the two halves of a table with
+negative and other numbers meet in one root of two children.
 
 Defined results: null urls and contents are empty; records without a page number are left out; records of one
-number stand by digest, and the number's leaf hashes all of them; empty replicas have no root and no
-differences; other columns are ignored.
+number are counted by digest, and the number's leaf hashes the counts through PREFIXES, so that a number with
+very many records is never gathered in one place; empty replicas have no root and no differences; other columns
+are ignored.
 """
 
 from __future__ import annotations
@@ -20,9 +22,10 @@ from pyspark.sql import functions as F
 
 from .common import cut, table
 
-RANGE = 32
-FAN = 16
+RANGE_BITS, FAN_BITS = 5, 4
+RANGE, FAN = 1 << RANGE_BITS, 1 << FAN_BITS
 RECORDS = RANGE * FAN
+PREFIXES = (6, 3, 0)  # hex digits by which the records of one number are hashed together, step by step
 
 
 def record(url: Column, content: Column) -> Column:
@@ -34,12 +37,17 @@ def record(url: Column, content: Column) -> Column:
 
 def leaves(pages: DataFrame) -> DataFrame:
     """(page_id, archive, rec_offset, rec_length, leaf): one row for each page number."""
-    rows = pages.where("page_id is not null").select("page_id", record(F.col("url"), F.col("html")).alias("r"))
+    rows = pages.where("page_id is not null").select(F.col("page_id").cast("long").alias("page_id"), record(F.col("url"), F.col("html")).alias("r"))
     rows = rows.select("page_id", F.octet_length("r").cast("long").alias("size"), F.sha2("r", 256).alias("digest"))
-    one = F.array_join(F.sort_array(F.collect_list("digest")), "")
-    rows = rows.groupBy("page_id").agg(F.sum("size").alias("rec_length"), F.count(F.lit(1)).alias("n"), one.alias("d"))
-    rows = rows.withColumn("leaf", F.when(F.col("n") == 1, F.col("d")).otherwise(F.sha2("d", 256)))
-    rows = rows.withColumn("archive", F.floor(F.col("page_id") / RECORDS))
+    one = rows.groupBy("page_id").agg(F.sum("size").alias("rec_length"), F.count(F.lit(1)).alias("n"), F.min("digest").alias("d"))
+    one = cut(one)
+    # records of repeated numbers: equal ones are counted, the rest hashed by prefix of their digests
+    again = rows.join(one.where("n > 1").select("page_id"), "page_id", "left_semi").groupBy("page_id", "digest").agg(F.count(F.lit(1)).alias("n"))
+    node = again.select("page_id", F.col("digest").alias("at"), F.concat_ws(":", "digest", "n").alias("x"))
+    for size in PREFIXES:
+        node = node.groupBy("page_id", F.substring("at", 1, size).alias("at")).agg(F.sha2(F.array_join(F.sort_array(F.collect_list("x")), ","), 256).alias("x"))
+    rows = one.join(node.select("page_id", F.col("x").alias("many")), "page_id", "left").withColumn("leaf", F.coalesce("many", "d"))
+    rows = rows.withColumn("archive", F.shiftright("page_id", RANGE_BITS + FAN_BITS))
     upto = Window.partitionBy("archive").orderBy("page_id")
     return rows.select("page_id", "archive", (F.sum("rec_length").over(upto) - F.col("rec_length")).alias("rec_offset"), "rec_length", "leaf")
 
@@ -48,12 +56,15 @@ def tree(leaf_rows: DataFrame) -> list[DataFrame]:
     """Levels of (node, parent, digest), ranges first, the root last."""
     in_range = F.sort_array(F.collect_list(F.struct("page_id", "leaf")))
     span = [F.min("rec_offset").cast("string"), F.max(F.col("rec_offset") + F.col("rec_length")).cast("string")]
-    node = leaf_rows.groupBy(F.floor(F.col("page_id") / RANGE).alias("node")).agg(F.sha2(F.concat_ws(":", *span, F.array_join(F.transform(in_range, lambda x: F.concat(x["page_id"].cast("string"), F.lit("="), x["leaf"])), ",")), 256).alias("digest"))
+    node = leaf_rows.groupBy(F.shiftright("page_id", RANGE_BITS).alias("node")).agg(F.sha2(F.concat_ws(":", *span, F.array_join(F.transform(in_range, lambda x: F.concat(x["page_id"].cast("string"), F.lit("="), x["leaf"])), ",")), 256).alias("digest"))
     levels = []
     while True:
-        level = cut(node.select("node", F.floor(F.col("node") / FAN).alias("parent"), "digest"))
+        level = cut(node.select("node", "digest"))
+        low, high = level.agg(F.min("node"), F.max("node")).first()
+        # shifting never joins -1 and 0, so the last two are joined by hand
+        level = level.withColumn("parent", F.lit(0).cast("long") if (low, high) == (-1, 0) else F.shiftright("node", FAN_BITS))
         levels.append(level)
-        if level.select("node").limit(2).count() < 2:
+        if low == high:
             return levels
         kids = F.sort_array(F.collect_list(F.struct("node", "digest")))
         node = level.groupBy(F.col("parent").alias("node")).agg(F.sha2(F.array_join(F.transform(kids, lambda x: F.concat(x["node"].cast("string"), F.lit("="), x["digest"])), ","), 256).alias("digest"))
@@ -81,7 +92,7 @@ def audit(ours: DataFrame, theirs: DataFrame) -> DataFrame:
     a, b = cut(leaves(ours)), cut(leaves(theirs))
     ranges, _ = differing_ranges(tree(a), tree(b))
     ranges = cut(ranges)
-    inside = lambda t: t.withColumn("node", F.floor(F.col("page_id") / RANGE)).join(ranges, "node", "left_semi")
+    inside = lambda t: t.withColumn("node", F.shiftright("page_id", RANGE_BITS)).join(ranges, "node", "left_semi")
     x, y = inside(a).select("page_id", "leaf", "rec_offset"), inside(b)
     z = y.select("page_id", F.col("archive").alias("archive2"), F.col("rec_offset").alias("offset2"), F.col("rec_length").alias("length2"), F.col("leaf").alias("leaf2"))
     both = x.join(z, "page_id", "full")
@@ -109,12 +120,17 @@ def op2_merkle_audit(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _leaf_sql(source: str) -> str:
-    return f"""SELECT *, CAST(sum(rec_length) OVER (PARTITION BY archive ORDER BY page_id) - rec_length AS BIGINT) AS rec_offset FROM (
-    SELECT page_id, CAST(floor(page_id / 512) AS BIGINT) AS archive, CAST(sum(strlen(r)) AS BIGINT) AS rec_length,
-      CASE WHEN count(*) = 1 THEN min(sha256(r)) ELSE sha256(string_agg(sha256(r), '' ORDER BY sha256(r))) END AS leaf
-    FROM (SELECT page_id, 'WARC/1.1' || chr(13) || chr(10) || 'WARC-Type: resource' || chr(13) || chr(10) || 'WARC-Target-URI: ' || coalesce(url, '') || chr(13) || chr(10)
+    hashed = f"""SELECT page_id, digest AS pre, digest || ':' || count(*) AS x FROM r GROUP BY page_id, digest"""
+    for size in PREFIXES:
+        hashed = f"SELECT page_id, substr(pre, 1, {size}) AS pre, sha256(string_agg(x, ',' ORDER BY x)) AS x FROM ({hashed}) GROUP BY ALL"
+    return f"""WITH r AS (SELECT page_id, sha256(r) AS digest, strlen(r) AS size
+      FROM (SELECT page_id, 'WARC/1.1' || chr(13) || chr(10) || 'WARC-Type: resource' || chr(13) || chr(10) || 'WARC-Target-URI: ' || coalesce(url, '') || chr(13) || chr(10)
         || 'Content-Length: ' || strlen(coalesce(html, '')) || chr(13) || chr(10) || chr(13) || chr(10) || coalesce(html, '') || chr(13) || chr(10) || chr(13) || chr(10) AS r
-      FROM {source} WHERE page_id IS NOT NULL) GROUP BY page_id)"""
+      FROM {source} WHERE page_id IS NOT NULL)),
+    many AS ({hashed}), one AS (SELECT page_id, CAST(sum(size) AS BIGINT) AS rec_length, count(*) AS n, min(digest) AS d FROM r GROUP BY page_id)
+    SELECT page_id, page_id >> 9 AS archive, rec_length, CASE WHEN n = 1 THEN d ELSE many.x END AS leaf,
+      CAST(sum(rec_length) OVER (PARTITION BY page_id >> 9 ORDER BY page_id) - rec_length AS BIGINT) AS rec_offset
+    FROM one JOIN many USING (page_id)"""
 
 
 OP2_SQL = f"""
