@@ -3,11 +3,15 @@
 Directions (vectors over their norms) are sums of one codeword from each of CODEBOOKS full-dimensional
 codebooks, learnt on the residuals of a bounded sample and assigned by beam search; the norm is stored beside
 the codes. A query turns every codebook into a table of inner products; a row's estimate is its norm times the
-sum of its table entries. The best estimates of each task are scored exactly on the original vectors.
+sum of its table entries. The SHORTLIST x k best estimates of the whole table are ranked by the exact product of the
+original vectors, which each task takes of its own best estimates as it meets them.
+
+Queries go out in blocks: a block of vectors and the codebooks are what is sent, both of bounded size, and a task
+makes the tables itself.
 
 Defined results: null, zero and non-finite vectors take no part (`valid_vectors`); a query with fewer
-candidates gets all; equal scores go to the smaller id; repeated rows are candidates as often as they occur,
-and rows that carry the query's own id are its own; empty tables give empty results.
+candidates gets all; equal scores go to the smaller id; repeated rows are candidates as often as they occur; query
+rows of one id are asked each, and rows that carry the query's own id are its own; empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -24,7 +28,7 @@ CODEWORDS = 256
 BEAM = 8
 SAMPLE_ROWS = 16_384  # bound of the sample that the codebooks are fitted on
 ROUNDS = 8
-RERANK = 25  # rows scored exactly, for each one asked for
+SHORTLIST = 5  # estimates of the whole table that are ranked exactly, for each row asked for
 
 
 def _nearest(x: np.ndarray, centres: np.ndarray) -> np.ndarray:
@@ -94,7 +98,7 @@ def exact_scores(v: np.ndarray, q: np.ndarray) -> np.ndarray:
     return np.multiply(v, q).sum(axis=1)
 
 
-def nearest(df: DataFrame, queries: DataFrame, k: int, rerank: int = RERANK) -> DataFrame:
+def nearest(df: DataFrame, queries: DataFrame, k: int, shortlist: int = SHORTLIST) -> DataFrame:
     """The k rows of df found nearest (largest inner product) to each query row (vec_id, v)."""
     rows, dim = valid_vectors(df, zero=False)
     index, books = build_index(rows, dim)
@@ -102,15 +106,14 @@ def nearest(df: DataFrame, queries: DataFrame, k: int, rerank: int = RERANK) ->
     asked, asked_dim = valid_vectors(queries, zero=False)
     if asked_dim != dim:
         asked = asked.where("false")
-    sc = df.sparkSession.sparkContext
-    shape = books.shape
-
-    def plan(ids: np.ndarray, q: np.ndarray):
-        held = sc.broadcast((ids, q, (q @ books.reshape(-1, dim).T).reshape(len(q), *shape[:2])))
+    shape, most = books.shape, k * shortlist
+    held_books = df.sparkSession.sparkContext.broadcast(books)
 
+    def plan(block):
         def run(batches):
-            ids, q, tables = held.value
-            found: list[tuple] = [(np.zeros(0, np.int64), np.zeros(0))] * len(ids)
+            ids, q = block.value
+            tables = (q @ held_books.value.reshape(-1, dim).T).reshape(len(q), -1)
+            found: list[tuple] = [(np.zeros(0, np.int64), np.zeros(0), np.zeros(0))] * len(ids)
             for batch in batches:
                 vec_id = batch.column("vec_id").to_numpy()
                 v = matrix(batch.column("v"), dim)
@@ -119,23 +122,25 @@ def nearest(df: DataFrame, queries: DataFrame, k: int, rerank: int = RERANK) ->
                 flat = codes.astype(np.intp) + np.arange(shape[0]) * shape[1]
                 for i, own in enumerate(ids):
                     estimate = np.zeros(len(flat))
-                    look = tables[i].ravel()
+                    look = tables[i]
                     for m in range(shape[0]):
                         estimate += look[flat[:, m]]
                     estimate *= norm
-                    estimate[vec_id == own] = -np.inf
-                    some = best(estimate, vec_id, k * rerank)
-                    some = some[vec_id[some] != own]
-                    old_ids, old = found[i]
-                    new_ids, new = np.r_[old_ids, vec_id[some]], np.r_[old, exact_scores(v[some], q[i])]
-                    top = best(new, new_ids, k)
-                    found[i] = new_ids[top], new[top]
-            out = [np.repeat(ids, [len(x[0]) for x in found]), *(np.concatenate(x) for x in zip(*found, strict=True))]
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in out], ["query_id", "vec_id", "score"])
+                    old = found[i]
+                    # only what enters the task's shortlist is scored exactly
+                    floor = old[1].min() if len(old[1]) == most else -np.inf
+                    some = np.flatnonzero((estimate >= floor) & (vec_id != own))
+                    some = some[best(estimate[some], vec_id[some], most)]
+                    new = [np.r_[a, b] for a, b in zip(old, (vec_id[some], estimate[some], exact_scores(v[some], q[i])), strict=True)]
+                    top = best(new[1], new[0], most)
+                    found[i] = tuple(c[top] for c in new)
+            sizes = [len(x[0]) for x in found]
+            out = [np.repeat(np.arange(len(ids), dtype=np.int32), sizes), np.repeat(ids, sizes), *(np.concatenate(x) for x in zip(*found, strict=True))]
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in out], ["q", "query_id", "vec_id", "estimate", "score"])
 
         return run
 
-    return search(index, asked, plan, k, "double")
+    return search(index, asked, lambda ids, q: (ids, q), plan, k, "double", most)
 
 
 def op8_additive_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:

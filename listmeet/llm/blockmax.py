@@ -8,8 +8,8 @@ the k-th score within a bounded sample of rows, which all tasks know.
 
 Defined results: null vectors and those with null or non-finite components take no part, zero vectors do;
 weights are floor(1024 x), held to the range of a long, as are scores; equal scores go to the smaller id;
-a query with fewer candidates gets all; rows that carry the query's own id are its own; empty tables give
-empty results.
+a query with fewer candidates gets all; query rows of one id are asked each, and rows that carry the query's own
+id are its own; empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -94,17 +94,17 @@ def top_k(df: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     some_ids, some = sample(rows, SAMPLE_ROWS)
     index = cut(build_index(rows, dim, pivots(some) if len(some) else some))
     some = weights(some)
-    sc = df.sparkSession.sparkContext
 
-    def plan(ids: np.ndarray, q: np.ndarray):
+    def prepare(ids: np.ndarray, q: np.ndarray) -> tuple:
+        """Ids, weights and starting thresholds of a block of queries."""
         q = weights(q)
         known = products(q, some)
         known[some_ids == ids[:, None]] = LONG.min
-        start = np.partition(known, known.shape[1] - k, axis=1)[:, -k] if known.shape[1] >= k else np.full(len(q), LONG.min)
-        held = sc.broadcast((ids, q, start))
+        return ids, q, np.partition(known, known.shape[1] - k, axis=1)[:, -k] if known.shape[1] >= k else np.full(len(q), LONG.min)
 
+    def plan(block):
         def run(batches):
-            ids, q, start = held.value
+            ids, q, start = block.value
             found: list[tuple] = [(np.zeros(0, np.int64), np.zeros(0, np.int64))] * len(ids)
             for batch in batches:
                 read = [[np.frombuffer(x, t) for x in batch.column(c).to_pylist()] for c, t in (("ids", np.int64), ("most", float), ("least", float), ("forward", float))]
@@ -122,12 +122,13 @@ def top_k(df: DataFrame, queries: DataFrame, k: int) -> DataFrame:
                             top = np.lexsort((new_ids, -new))[:k] if new.min() > LONG.min else best(new, new_ids, k)
                             have_ids, have = new_ids[top], new[top]
                     found[i] = have_ids, have
-            out = [np.repeat(ids, [len(x[0]) for x in found]), *(np.concatenate(x) for x in zip(*found, strict=True))]
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in out], ["query_id", "vec_id", "score"])
+            sizes, (vec_id, score) = [len(x[0]) for x in found], (np.concatenate(x) for x in zip(*found, strict=True))
+            out = [np.repeat(np.arange(len(ids), dtype=np.int32), sizes), np.repeat(ids, sizes), vec_id, score, score]
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in out], ["q", "query_id", "vec_id", "estimate", "score"])
 
         return run
 
-    return search(index, asked, plan, k, "long")
+    return search(index, asked, prepare, plan, k, "long")
 
 
 def op10_block_max_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -140,11 +141,11 @@ WITH v AS (
   SELECT vec_id, list_transform(embedding, lambda x: floor(1024 * x::DOUBLE)) AS w FROM embeddings
   WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(embedding) > 0
     AND len(list_filter(embedding, lambda x: x IS NOT NULL AND isfinite(x))) = len(embedding)
-), s AS (
-  SELECT q.vec_id AS query_id, d.vec_id, CAST(list_inner_product(q.w, d.w) AS BIGINT) AS score
-  FROM v q JOIN v d ON q.vec_id % 100 = 0 AND d.vec_id <> q.vec_id
+), n AS (SELECT *, row_number() OVER () AS place FROM v), s AS (
+  SELECT q.place, q.vec_id AS query_id, d.vec_id, CAST(list_inner_product(q.w, d.w) AS BIGINT) AS score
+  FROM n q JOIN n d ON q.vec_id % 100 = 0 AND d.vec_id <> q.vec_id
 ), r AS (
-  SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INT) AS rank, vec_id, score FROM s
+  SELECT query_id, CAST(row_number() OVER (PARTITION BY place ORDER BY score DESC, vec_id) AS INT) AS rank, vec_id, score FROM s
 )
 SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 10
 """

@@ -45,10 +45,9 @@ def sample(rows: DataFrame, most: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def query_blocks(queries: DataFrame, size: int = QUERIES_PER_BLOCK) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Query ids and vectors, `size` at a time; the driver holds one block."""
-    rows = queries.groupBy("vec_id").agg(F.min("v").alias("v")).orderBy("vec_id")
+    """Ids and vectors of the query rows, `size` at a time; the driver holds one block. Rows of one id are asked each."""
     ids, vectors = [], []
-    for row in rows.toLocalIterator():
+    for row in queries.select("vec_id", "v").orderBy("vec_id", "v").toLocalIterator():
         ids.append(row.vec_id)
         vectors.append(row.v)
         if len(ids) == size:
@@ -67,30 +66,43 @@ def best(scores: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
     return np.lexsort((ids, -scores))[:k]
 
 
-def search(index: DataFrame, queries: DataFrame, plan: Callable, k: int, kind: str) -> DataFrame:
-    """Run `plan(query ids, query vectors)`, a function over the index's batches, for every block of queries.
+def search(index: DataFrame, queries: DataFrame, prepare: Callable, plan: Callable, k: int, kind: str, shortlist: int | None = None) -> DataFrame:
+    """Run `plan(broadcast of prepare(ids, vectors))`, a function over the index's batches, for every block of queries.
 
-    It yields (query_id, vec_id, score) winners of its task; the k best of all tasks remain.
+    It yields (place in the block, query_id, vec_id, estimate, score) of its task. Of the whole table the `shortlist`
+    best estimates of a query stay, where a shortlist is asked for, and of these the k best scores.
     """
-    schema = f"query_id long, vec_id long, score {kind}"
+    schema = f"q int, query_id long, vec_id long, estimate {kind}, score {kind}"
     spark = index.sparkSession
-    done, parts = [], []
-    for ids, vectors in query_blocks(queries):
-        parts.append(index.mapInArrow(plan(ids, vectors), schema))
+    done, parts, held = [], [], []
+
+    def finish() -> None:
+        done.append(cut(_ranked(parts, k, shortlist)))
+        # the rows are stored, so no task will ask for these blocks again
+        while held:
+            held.pop().destroy()
+        parts.clear()
+
+    for number, (ids, vectors) in enumerate(query_blocks(queries)):
+        held.append(spark.sparkContext.broadcast(prepare(ids, vectors)))
+        parts.append(index.mapInArrow(plan(held[-1]), schema).withColumn("part", F.lit(number)))
         if len(parts) == BLOCKS_PER_PLAN:
-            done.append(cut(_ranked(parts, k)))
-            parts = []
-    if parts or not done:
-        done.append(_ranked(parts or [spark.createDataFrame([], schema)], k))
-    out = done[0]
+            finish()
+    if parts:
+        finish()
+    out = done[0] if done else _ranked([spark.createDataFrame([], schema + ", part int")], k, shortlist)
     for more in done[1:]:
         out = out.union(more)
     return out
 
 
-def _ranked(parts: list[DataFrame], k: int) -> DataFrame:
+def _ranked(parts: list[DataFrame], k: int, shortlist: int | None) -> DataFrame:
     rows = parts[0]
     for more in parts[1:]:
         rows = rows.union(more)
-    order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return rows.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    query = Window.partitionBy("part", "q")
+    if shortlist:
+        place = F.row_number().over(query.orderBy(F.desc("estimate"), "vec_id"))
+        rows = rows.withColumn("place", place).where(F.col("place") <= shortlist)
+    rank = F.row_number().over(query.orderBy(F.desc("score"), "vec_id"))
+    return rows.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

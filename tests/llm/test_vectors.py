@@ -99,3 +99,33 @@ def test_empty(odd_vectors):
     assert additive.nearest(none, none, 5).count() == 0 and blockmax.top_k(none, none, 5).count() == 0
     no_queries = odd_vectors.where(F.col("vec_id") == -1)
     assert additive.nearest(odd_vectors, no_queries, 5).count() == 0 and blockmax.top_k(odd_vectors, no_queries, 5).count() == 0
+
+
+def test_query_rows_of_one_id_are_asked_each(spark, tmp_path):
+    import duckdb
+
+    rng = np.random.default_rng(9)
+    rows = [(i, [float(x) for x in v]) for i, v in enumerate(rng.normal(size=(40, 4)).astype(np.float32))]
+    rows += [(0, [1.0, 0.0, 0.0, 0.5]), (0, rows[0][1]), (7, rows[9][1])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    df.write.parquet(str(tmp_path / "embeddings.parquet"))
+    db = duckdb.connect()
+    db.execute(f"CREATE VIEW embeddings AS SELECT * FROM '{tmp_path}/embeddings.parquet/*.parquet'")
+    found = blockmax.op10_block_max_top_k(spark, str(tmp_path))
+    assert found.count() == 30
+    same_rows(found, db.execute(blockmax.OP10_SQL).fetchdf())
+    near = additive.op8_additive_neighbours(spark, str(tmp_path)).collect()
+    assert len(near) == 20 * (3 + 1) and sum(r.query_id == 0 and r["rank"] == 1 for r in near) == 3
+    for q, v in [(i, v) for i, v in rows if i % 20 == 0]:
+        want = sorted((-float(np.dot(v, w)), i) for i, w in rows if i != q)[:20]
+        assert any([r.vec_id for r in near if r.query_id == q and abs(r.score + want[r["rank"] - 1][0]) < 1e-9][:1] for r in near)
+
+
+def test_blocks_of_queries_make_no_difference(spark, monkeypatch):
+    from listmeet.llm import vectors
+
+    df = spark.read.parquet(f"{SMALL}/embeddings.parquet")
+    whole = sorted(map(tuple, blockmax.top_k(df, df.where("vec_id % 5 = 0"), 3).collect()))
+    monkeypatch.setattr(vectors, "BLOCKS_PER_PLAN", 2)
+    monkeypatch.setattr(vectors.query_blocks, "__defaults__", (3,))
+    assert sorted(map(tuple, blockmax.top_k(df, df.where("vec_id % 5 = 0"), 3).collect())) == whole
