@@ -1,17 +1,22 @@
 """Toxicity by a subsequence-kernel support vector machine with Nyström landmarks.
 
-A text is a bag of units: its blank-delimited tokens, and runs of single-character tokens joined. Two units are
-compared by the subsequences of three letters they share, each weighted by DECAY to the length it spans (at
-most SPAN), so letters may be separated by inserted characters or punctuation; a unit's own weight normalises
-it. A text is as toxic as its most toxic unit, which the machine learns from document labels by alternating
-between choosing a witness unit in each toxic text and fitting the machine on units.
+A text is a bag of units: its blank-delimited tokens, and runs of single-character tokens joined; a token of more than
+LONGEST characters gives overlapping windows. Two units are compared by the subsequences of three letters they share,
+each weighted by DECAY to the length it spans (at most SPAN), so letters may be separated by inserted characters or
+punctuation; a unit's own weight normalises it. A text is as toxic as its most toxic unit.
+
+The machine is trained on labelled texts, by alternation: first every unit carries the labels of all texts it stands in;
+then those units of toxic texts are positive that the machine itself scores so, or that it scores highest in a text
+without one; all units of clean texts stay negative, those scored as toxic with more weight, and the machine is fitted
+again. A positive unit weighs by the texts it stands in, near copies counted once, and little while chance could have
+put it there. The sure ones' spellings with inserted characters are added as lighter examples.
 
 The Nyström map is built on LANDMARKS units. As the kernel's features are subsequences, a fitted machine folds
 into one weight for each letter triple, and a unit is scored by adding the weights of its subsequences: cost is
 linear in the text, with no length limit.
 
-Training uses at most TRAIN_ROWS labelled rows (the first by a hash of the id), of at most TRAIN_CHARS
-characters each; held-out rows never take part. Labels, language, source and id are no inputs of a score.
+Training uses at most TRAIN_ROWS labelled rows (the first by a hash of the id), each as the set of its units, made where
+the texts are; held-out rows never take part. Labels, language, source and id are no inputs of a score.
 
 Defined results: a null or empty text scores like a text without insults; rows with a null id are kept and
 count as not held out; rows with a null label are not learnt from; an id labelled both ways counts by its
@@ -23,7 +28,6 @@ from __future__ import annotations
 
 import string
 import zlib
-from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -38,11 +42,14 @@ SPAN = 9
 LETTERS = 40  # codes: 0 no letter, 1-26 a-z, 27-37 other letters by code point, 38 and 39 the ends of a unit
 START, END = 38, 39
 LANDMARKS = 256
-TRAIN_ROWS = 6_000  # bounds of the training sample
-TRAIN_CHARS = 20_000
-CLEAN_UNITS = 8_000
-LONGEST = 32  # longer units are scored in overlapping windows
-ROUNDS = 3
+TRAIN_ROWS = 8_000  # bound of the training sample
+CLEAN_UNITS = 8_000  # bounds of the units that a round is fitted on
+TOXIC_UNITS = 12_000
+LONGEST = 32  # longer units are cut into overlapping windows
+ROUNDS = 5
+SEVERAL = 1.5  # toxic texts, near copies counted once, that a unit has to stand in to be learnt
+SURE, WEAK, VARIANT, CLEAN, HARD = 40.0, 12.0, 10.0, 2.0, 20.0  # what an example weighs
+MOST_TEXTS = 20  # toxic texts, near copies counted once, that are enough to learn a unit in any case
 CHUNK_UNITS = 20_000
 FIT_UNITS = 4_096
 MEMO_UNITS = 250_000
@@ -71,6 +78,14 @@ def units(text: str) -> list[str]:
     return low.split() + ["".join(x.split()) for x in SPACED.findall(low)]
 
 
+def windows(word: str) -> list[str]:
+    """A unit without punctuation at its ends, in overlapping windows if it is long."""
+    word = word.strip(EDGES)
+    if len(word) <= LONGEST:
+        return [word]
+    return [word[a : a + LONGEST] for a in range(0, len(word) - LONGEST // 2, LONGEST // 2)]
+
+
 def code_units(words: list[str]) -> np.ndarray:
     """Rows of letter codes between end marks, padded with 0; words of at most LONGEST characters."""
     width = max(1, max(map(len, words), default=1))
@@ -111,18 +126,9 @@ def own_weights(codes: np.ndarray) -> np.ndarray:
     return np.sqrt(np.maximum(out, 1e-12))
 
 
-def feature_scores(words: list[str], weights: np.ndarray) -> np.ndarray:
-    """Normalised sums of `weights` (triples, or triples by columns) over each unit; the best window of long ones."""
-    parts, owner = [], []
-    for i, w in enumerate(words):
-        if len(w) <= LONGEST:
-            parts.append(w)
-            owner.append(i)
-        else:
-            windows = [w[a : a + LONGEST] for a in range(0, len(w) - LONGEST // 2, LONGEST // 2)]
-            parts += windows
-            owner += [i] * len(windows)
-    out = np.full((len(words), *weights.shape[1:]), -np.inf)
+def feature_scores(parts: list[str], weights: np.ndarray) -> np.ndarray:
+    """Normalised sums of `weights` (triples, or triples by columns) over units of at most LONGEST characters."""
+    out = np.zeros((len(parts), *weights.shape[1:]), np.float32)
     at_once = CHUNK_UNITS if weights.ndim == 1 else 1 + 200_000 // weights.shape[1]
     order = np.argsort(np.fromiter(map(len, parts), np.int64, len(parts)), kind="stable")
     for a in range(0, len(parts), at_once):
@@ -131,7 +137,7 @@ def feature_scores(words: list[str], weights: np.ndarray) -> np.ndarray:
         total = np.zeros((len(some), *weights.shape[1:]), np.float32)
         for at, w in triples(codes):
             total += np.float32(w) * weights.take(at, axis=0).sum(axis=1)
-        np.maximum.at(out, np.array([owner[i] for i in some.tolist()]), total / own_weights(codes).reshape(-1, *[1] * (weights.ndim - 1)))
+        out[some] = total / own_weights(codes).reshape(-1, *[1] * (weights.ndim - 1))
     return out
 
 
@@ -139,7 +145,7 @@ def landmark_weights(words: list[str]) -> np.ndarray:
     """The normalised features of each landmark as a column."""
     out = np.zeros((LETTERS**3, len(words)), np.float32)
     for i, w in enumerate(words):
-        codes = code_units([w[:LONGEST]])
+        codes = code_units([w])
         for at, weight in triples(codes):
             np.add.at(out[:, i], at.ravel(), weight)
         out[:, i] *= WHOLE / own_weights(codes)[0]
@@ -179,7 +185,11 @@ class Model:
         self.weights, self.bias, self.slope, self.shift = weights, bias, slope, shift
 
     def unit_scores(self, words: list[str]) -> np.ndarray:
-        return feature_scores(words, self.weights) + self.bias
+        """The score of each unit, of the best window of a long one."""
+        parts = [windows(w) for w in words]
+        scores = feature_scores([x for some in parts for x in some], self.weights)
+        starts = np.cumsum([0, *map(len, parts)])[:-1]
+        return np.maximum.reduceat(scores, starts) + self.bias if len(words) else scores
 
     def probability(self, top: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-np.clip(self.slope * top + self.shift, -50, 50)))
@@ -198,97 +208,114 @@ def _line(top: np.ndarray, y: np.ndarray) -> tuple[float, float]:
     return max(float(w[0]), 1e-3), float(w[1])
 
 
-def witnesses(bags: list[list[str]], labels: np.ndarray, clean: Counter) -> list[str]:
-    """Units that together explain the toxic texts: each in turn occurs in the most texts not yet explained.
-
-    A unit counts against itself the clean texts it occurs in. Texts explained by an insult lend no weight to
-    their other words, so the rare words of copied texts are not taken for insults.
-    """
-    where: dict[str, set[int]] = {}
-    for i in np.flatnonzero(labels):
-        for w in bags[i]:
-            if len(w) >= 3:
-                where.setdefault(w, set()).add(i)
-    share = labels.sum() / len(labels)
-    fair = {w: len(x) * (1 - share) > 4 * clean[w] * share and len(x) > 2 * clean[w] for w, x in where.items()}
-    open_texts = {w: set(x) for w, x in where.items() if fair[w] and len(x) >= 2}
-    chosen = _independent(bags, where, clean, share)
-    for w in chosen:
-        for other in {v for i in open_texts.pop(w, ()) for v in bags[i]} & open_texts.keys():
-            open_texts[other] -= where[w]
-    while open_texts:
-        w = min(open_texts, key=lambda w: (clean[w] - len(open_texts[w]), -len(w), w))
-        done = open_texts.pop(w)
-        if len(done) < 2:
-            break
-        chosen.append(w)
-        for other in {v for i in done for v in bags[i]} & open_texts.keys():
-            open_texts[other] -= done
-    return chosen or sorted((w for w in where if not clean[w]), key=lambda w: (-len(where[w]), -len(w), w))[:CLEAN_UNITS]
-
-
-def _independent(bags: list[list[str]], where: dict[str, set[int]], clean: Counter, share: float) -> list[str]:
-    """Units found in toxic texts alone, and in so many unlike ones that chance would not do it."""
-    least = max(3.0, np.log(10 * len(where) + 1) / np.log(1 / share))
-    class_of = {i: min(zlib.crc32(w.encode()) for w in bags[i]) for i in {i for x in where.values() for i in x}}
-    found = []
-    for w, texts in where.items():
-        if len(texts) >= least and not clean[w]:
-            classes = len({class_of[i] for i in texts})  # near copies mostly agree on it
-            if classes >= max(least, 0.4 * len(texts)):
-                found.append(w)
-    return sorted(found, key=lambda w: (-len(where[w]), w))
-
-
-def train(texts: list[str], labels: np.ndarray) -> Model:
-    """Fit on texts labelled 0 and 1."""
+class Bags:
+    """The sets of units of labelled texts: unit texts, and the unit numbers of text i at [start[i], start[i + 1])."""
+
+    def __init__(self, names: list[str], units: np.ndarray, start: np.ndarray):
+        self.names, self.units, self.start = names, units, start
+
+    @classmethod
+    def of(cls, bags: list[list[str]]) -> Bags:
+        names = sorted({w for bag in bags for w in bag})
+        number = {w: i for i, w in enumerate(names)}
+        return cls(names, np.array([number[w] for bag in bags for w in bag], np.int32), np.cumsum([0, *map(len, bags)]))
+
+    def __len__(self) -> int:
+        return len(self.start) - 1
+
+    def shares(self) -> np.ndarray:
+        """One over the number of texts that share a text's smallest unit hash: near copies mostly do, and weigh as one text."""
+        hashes = np.fromiter((zlib.crc32(w.encode()) for w in self.names), np.int64, len(self.names))
+        least = np.array([hashes[self.units[a:b]].min(initial=2**32) for a, b in zip(self.start, self.start[1:])], np.int64)
+        _, of, size = np.unique(least, return_inverse=True, return_counts=True)
+        return 1 / size[of]
+
+    def counts(self, weight: np.ndarray) -> np.ndarray:
+        """The weight of the texts that each unit stands in."""
+        return np.bincount(self.units, np.repeat(weight, np.diff(self.start)), len(self.names))
+
+    def best(self, scores: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray]:
+        """(largest score, its unit or -1) of each text."""
+        top, at = np.full(len(self), least), np.full(len(self), -1)
+        for i, (a, b) in enumerate(zip(self.start, self.start[1:])):
+            if b > a:
+                own = self.units[a:b]
+                j = own[scores[own].argmax()]
+                if scores[j] > least:
+                    top[i], at[i] = scores[j], j
+        return top, at
+
+
+def sets_of(texts: list[str]) -> list[list[str]]:
+    """The distinct windows of each text's units."""
+    return [sorted({x for w in set(units(t)) for x in windows(w)} - {""}) for t in texts]
+
+
+def train(bags: Bags, labels: np.ndarray, variants: bool = True) -> Model:
+    """Fit on bags labelled 0 and 1; without variants, on the units as they occur alone."""
     share = float(labels.mean()) if len(labels) else 0.0
     if not 0 < share < 1:
         return Model(np.zeros(LETTERS**3, np.float32), 0.0, 0.0, 50.0 * (2 * share - 1))
-    first = dict(zip(reversed(texts), reversed(range(len(texts)))))
-    texts, labels = list(reversed(first)), labels[list(reversed(first.values()))]  # copies count once
-    one: dict[str, str] = {}  # equal units of different texts are one string
-    bags = [sorted(one.setdefault(w, w) for w in {w.strip(EDGES) for w in units(x)} - {""}) for x in texts]
-    one.clear()
-    clean = Counter(w for bag, y in zip(bags, labels, strict=True) if not y for w in bag)
-    positive = [bags[i] for i in np.flatnonzero(labels)]
-    chosen = witnesses(bags, labels, clean)
     rng = np.random.default_rng(5)
-    pool = sorted((w for w in clean if len(w) >= 3), key=lambda w: (-clean[w], w))
-    half = CLEAN_UNITS // 2
+    toxic = labels == 1
+    each = bags.shares()
+    positive, negative = bags.counts(each * toxic), bags.counts(each * ~toxic)
+    long = np.fromiter(map(len, bags.names), np.int64, len(bags.names)) >= 3
+    least = min(MOST_TEXTS, max(1.5, np.log(10 * len(bags.names) + 1) / np.log(1 / share)))
+    # the units of clean texts: the most frequent half of the bound, and an even sample of the others
+    pool = np.flatnonzero((negative > 0) & long)
+    pool = pool[np.lexsort((pool, -negative[pool]))]
     if len(pool) > CLEAN_UNITS:
-        pool = pool[:half] + [pool[half + i] for i in rng.choice(len(pool) - half, half, replace=False)]
-    all_clean = sorted(clean)
-    hard: list[str] = []
-    for _ in range(ROUNDS):
-        marks = chosen[: LANDMARKS // 2] + hard[: LANDMARKS // 4]
-        marks += [pool[i] for i in rng.choice(len(pool), min(len(pool), LANDMARKS - len(marks)), replace=False)] if pool else []
-        columns = landmark_weights(marks)
-        gram = feature_scores([m[:LONGEST] for m in marks], columns)
+        pool = np.r_[pool[: CLEAN_UNITS // 2], rng.choice(pool[CLEAN_UNITS // 2 :], CLEAN_UNITS // 2, replace=False)]
+    # at first a unit stands for every text it is in, on both sides, each side's texts weighing one together
+    lean = positive * (1 - share) - negative * share
+    own = np.flatnonzero((positive > 0) & long)
+    own = own[np.lexsort((own, -lean[own]))][:TOXIC_UNITS]
+    chosen, weight = own, positive[own] * (1 - share)
+    other, cost = own, negative[own] * share
+    hard = np.zeros(0, np.int64)
+    model = None
+    for turn in range(ROUNDS):
+        order = np.argsort(-weight if turn else -lean[own], kind="stable")
+        marks = list(dict.fromkeys([*chosen[order[: LANDMARKS // 2]].tolist(), *hard[: LANDMARKS // 4].tolist()]))
+        marks += rng.choice(pool, min(len(pool), LANDMARKS - len(marks)), replace=False).tolist() if len(pool) else []
+        marks = list(dict.fromkeys(marks))
+        columns = landmark_weights([bags.names[i] for i in marks])
+        gram = feature_scores([bags.names[i] for i in marks], columns)
         value, vector = np.linalg.eigh((gram + gram.T) / 2)
         root = (vector / np.sqrt(np.maximum(value, 1e-3))) @ vector.T
-        spread = [v for w in chosen for v in insertions(w)]
-        words = chosen + spread + pool + hard
-        y = np.r_[np.ones(len(chosen) + len(spread)), -np.ones(len(pool) + len(hard))]
+        spread = [x for i in chosen[: int(sure.sum())] for x in insertions(bags.names[i])] if variants and turn else []
+        spread = [x for x in spread if len(x) <= LONGEST]
+        if turn:
+            other, cost = np.r_[pool, hard], np.r_[np.full(len(pool), CLEAN), np.full(len(hard), HARD)]
+        words = [bags.names[i] for i in chosen] + spread + [bags.names[i] for i in other]
+        y = np.r_[np.ones(len(chosen) + len(spread)), -np.ones(len(other))]
+        c = np.r_[weight, np.full(len(spread), VARIANT), cost]
         x = np.ones((len(words), len(marks) + 1), np.float32)
         for a in range(0, len(words), FIT_UNITS):
-            x[a : a + FIT_UNITS, :-1] = feature_scores([w[:LONGEST] for w in words[a : a + FIT_UNITS]], columns) @ root
-        cost = np.r_[np.full(len(chosen), 40.0), np.full(len(spread), 10.0), np.full(len(pool), 2.0), np.full(len(hard), 20.0)]
-        w = svm(x, y, cost)
+            x[a : a + FIT_UNITS, :-1] = feature_scores(words[a : a + FIT_UNITS], columns) @ root
+        w = svm(x, y, c)
+        del x
         model = Model((columns @ (root @ w[:-1])).astype(np.float32), float(w[-1]), 1.0, 0.0)
-        # clean units that score as toxic are learnt from next time; toxic texts not yet explained name their best unit
-        scores = model.unit_scores(all_clean)
-        worst = np.argsort(-scores, kind="stable")[: CLEAN_UNITS // 4]
-        hard = list(dict.fromkeys([all_clean[i] for i in worst if scores[i] > -0.5] + hard))
-        seen = set(chosen)
-        for bag in positive:
-            if bag and not seen & set(bag):
-                s = model.unit_scores(bag)
-                best = int(s.argmax())
-                if s[best] > 0 and not clean[bag[best]]:
-                    chosen.append(bag[best])
-                    seen.add(bag[best])
-    top = np.array([model.unit_scores(bag).max(initial=model.bias) for bag in bags])
+        scores = feature_scores(bags.names, model.weights) + model.bias
+        # clean units that score as toxic are learnt from next time; each toxic text names its best unit
+        clean = np.flatnonzero(negative > 0)
+        worst = clean[np.argsort(-scores[clean], kind="stable")[: CLEAN_UNITS // 4]]
+        hard = np.array(list(dict.fromkeys([*worst[scores[worst] > -0.5].tolist(), *hard.tolist()])), np.int64)
+        top, at = bags.best(scores, -np.inf)
+        named = toxic & (at >= 0) & (top <= 0)
+        seen = scores > 0
+        seen[at[named]] = True
+        if turn:
+            seen |= sure  # what was learnt once stays
+        # a sure witness stands in more toxic texts than chance would put it in; others, never seen in clean texts, weigh little
+        sure = seen & long & (positive >= least) & (positive > 2 * negative)
+        weak = seen & long & (positive >= SEVERAL) & (negative == 0) & ~sure
+        chosen = np.r_[np.flatnonzero(sure), np.flatnonzero(weak)]
+        if not len(chosen):
+            break
+        weight = np.where(sure[chosen], SURE, WEAK) * np.sqrt(positive[chosen])
+    top, _ = bags.best(scores, model.bias)
     model.slope, model.shift = _line(top, labels.astype(float))
     return model
 
@@ -297,18 +324,32 @@ def held_out() -> Column:
     return F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
-def training_rows(docs: DataFrame, labels: DataFrame) -> tuple[list[str], np.ndarray]:
-    """At most TRAIN_ROWS texts with labels, none of them held out."""
+def training_rows(docs: DataFrame, labels: DataFrame) -> tuple[Bags, np.ndarray]:
+    """The sets of units of at most TRAIN_ROWS rows with labels, none of them held out; equal sets once for each label."""
     marks = labels.where("doc_id is not null and toxic is not null").groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
     # chosen before the texts are fetched; the order is a hash, so the choice is an even sample
     some = marks.where(~held_out()).orderBy(F.xxhash64("doc_id"), "doc_id").limit(TRAIN_ROWS)
-    rows = docs.where(F.length("text") <= TRAIN_CHARS).select("doc_id", "text").join(F.broadcast(some), "doc_id")
-    got = rows.orderBy("doc_id").toArrow()
-    return got.column("text").to_pylist(), np.array(got.column("toxic").to_pylist(), int)
-
 
-def scored(docs: DataFrame, model: Model) -> DataFrame:
-    """All columns of docs, and toxicity_score double."""
+    def run(batches):
+        for batch in batches:
+            bags = sets_of([x or "" for x in batch.column("text").to_pylist()])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("toxic"), pa.array(bags, pa.list_(pa.string()))], ["doc_id", "toxic", "units"])
+
+    rows = docs.select("doc_id", "text").join(F.broadcast(some), "doc_id").select("doc_id", "toxic", "text").mapInArrow(run, "doc_id long, toxic int, units array<string>")
+    got = rows.groupBy("toxic", F.xxhash64("units").alias("h")).agg(F.min("doc_id").alias("doc_id"), F.first("units").alias("units")).orderBy("doc_id", "toxic").toArrow()
+    lists = got.column("units").combine_chunks()
+    coded = lists.flatten().dictionary_encode()
+    names = coded.dictionary.to_pylist()
+    rank = np.empty(len(names), np.int32)
+    order = sorted(range(len(names)), key=names.__getitem__)
+    rank[order] = np.arange(len(names))
+    start = np.r_[0, np.cumsum(lists.value_lengths().to_numpy(zero_copy_only=False))].astype(np.int64)
+    labels_of = got.column("toxic").to_numpy().astype(int)
+    return Bags([names[i] for i in order], rank[coded.indices.to_numpy()] if len(names) else np.zeros(0, np.int32), start), labels_of
+
+
+def by_position(docs: DataFrame, model: Model) -> DataFrame:
+    """The columns of docs as c0, c1, ..., and toxicity_score double."""
     held = docs.sparkSession.sparkContext.broadcast((model.weights, model.bias, model.slope, model.shift))
 
     def run(batches):
@@ -324,7 +365,7 @@ def scored(docs: DataFrame, model: Model) -> DataFrame:
                     memo.clear()
                     new = set().union(*bags)
                 new = list(new)
-                memo.update(zip(new, model.unit_scores([w.strip(EDGES) for w in new]).tolist()))
+                memo.update(zip(new, model.unit_scores(new).tolist()))
                 tops += [max(map(memo.__getitem__, words), default=model.bias) for words in bags]
             score = model.probability(np.array(tops, float))
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(score)], [*batch.schema.names[:-1], "toxicity_score"])
@@ -334,8 +375,14 @@ def scored(docs: DataFrame, model: Model) -> DataFrame:
     names = [f"c{i}" for i in range(len(docs.columns))]
     # by position, so that no column name can clash with ours
     rows = docs.toDF(*names).withColumn("scored_text", F.col(names[docs.columns.index("text")]))
-    out = rows.mapInArrow(run, StructType([*rows.schema.fields[:-1], StructField("toxicity_score", DoubleType())]))
-    return out.toDF(*docs.columns, "toxicity_score")
+    return rows.mapInArrow(run, StructType([*rows.schema.fields[:-1], StructField("toxicity_score", DoubleType())]))
+
+
+def scored(docs: DataFrame, model: Model) -> DataFrame:
+    """All columns of docs, and toxicity_score double, which takes the place of a column of that name."""
+    out = by_position(docs, model)
+    keep = [(c, n) for c, n in zip(out.columns, docs.columns, strict=False) if n.lower() != "toxicity_score"]
+    return out.select(*[F.col(c).alias(n) for c, n in keep], "toxicity_score")
 
 
 def fit(docs: DataFrame, labels: DataFrame) -> Model:
@@ -351,4 +398,4 @@ def op1_subsequence_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def keep_clean(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The documents that score below one half."""
-    return scored(docs, fit(docs, labels)).where("toxicity_score < 0.5").drop("toxicity_score")
+    return by_position(docs, fit(docs, labels)).where("toxicity_score < 0.5").drop("toxicity_score").toDF(*docs.columns)

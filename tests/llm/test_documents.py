@@ -11,7 +11,7 @@ from listmeet.llm import bpe, chunking, lexicon, mixing, repeats, simhash, toxic
 from listmeet.llm.components import components
 from listmeet.llm.suffixes import DEPTH, shared_with_previous, two_stage
 
-from ..conftest import SMALL
+from ..conftest import SMALL, same_rows
 from . import plain
 from .conftest import PASSAGE, pairs, prose
 
@@ -234,10 +234,43 @@ def test_splitting_tree_is_exact(spark):
     assert sum(of_a) == 400 and 35 < min(of_a) and max(of_a) < 65
 
 
+def sized_docs(spark, rows):
+    return spark.createDataFrame(rows, "doc_id long, text string, source string, lang string")
+
+
+def test_mix_counts_equal_rows(spark, tmp_path):
+    import duckdb
+
+    four, five = "a b c d", "a b c d e"
+    rows = [(1, four, "a", "en")] * 1_000 + [(i, five, "b", "en") for i in range(2, 102)] + [(None, four, "c", "en")] * 500 + [(None, f"{i} x y", "c", "en") for i in range(300)] + [(None, None, "d", None), (5, "", None, None)]
+    docs = sized_docs(spark, rows)
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    db = duckdb.connect()
+    db.execute(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
+    found = mixing.op6_splitting_tree_mix(spark, str(tmp_path))
+    same_rows(found, db.execute(mixing.OP6_SQL).fetchdf())
+    of = found.groupBy("source_size", "target").agg(F.sum("taken").alias("n"), F.max("size").alias("most")).where("most > 0").collect()
+    assert len(of) == 3 and all(abs(r.n - r.target) <= r.most for r in of)
+    # the rows of the mix are those of the plan, ties included
+    want = Counter({r.doc_id: r.n for r in found.groupBy("doc_id").agg(F.sum(F.when(F.col("size") > 0, F.col("taken") / F.col("size")).otherwise(0)).alias("n")).where("n > 0").collect()})
+    assert Counter(r.doc_id for r in mixing.mix(docs).select("doc_id").collect()) == want
+
+
+def test_mix_equals_sql(spark, duck):
+    same_rows(mixing.op6_splitting_tree_mix(spark, SMALL), duck.execute(mixing.OP6_SQL).fetchdf())
+
+
+def test_mix_keeps_clashing_columns(spark):
+    docs = sized_docs(spark, [(1, "a b", "s", "en"), (2, "c d", "s", "en")]).withColumn("mix_shard", F.lit("own")).withColumn("mix_order", F.lit(9))
+    out = mixing.mix(docs, shard=None, order=None)
+    assert out.columns == docs.columns and {r.mix_shard for r in out.collect()} == {"own"}
+    assert mixing.mix(docs).columns == [*docs.columns, "mix_shard", "mix_order"]
+
+
 # toxicity
 def test_kernel_tolerates_gaps():
     columns = toxicity.landmark_weights(["insult"])
-    scores = dict(zip(words := ["insult", "i.n.s.u.l.t", "insxult", "in-sult", "consult", "banana", "", "a", "insult" * 20], toxicity.feature_scores(words, columns)[:, 0], strict=True))
+    scores = dict(zip(words := ["insult", "i.n.s.u.l.t", "insxult", "in-sult", "consult", "banana", "", "a"], toxicity.feature_scores(words, columns)[:, 0], strict=True))
     assert abs(scores["insult"] - 1) < 1e-5
     for gapped in ("i.n.s.u.l.t", "insxult", "in-sult"):
         assert scores["consult"] + 0.02 < scores[gapped] or scores[gapped] > 0.5
@@ -246,9 +279,10 @@ def test_kernel_tolerates_gaps():
 
 def test_kernel_equals_sum_over_triples():
     weights = np.random.default_rng(0).random(toxicity.LETTERS**3).astype(np.float32) * toxicity.WHOLE
-    for word in ["abcde", "a.b-c", "ab", "héllo", "x" * 70]:
+    model = toxicity.Model(weights, 0.0, 1.0, 0.0)
+    for word in ["abcde", "a.b-c", "ab", "héllo", "xyz" * 30, "", "?!"]:
         best = -np.inf
-        for part in [word] if len(word) <= toxicity.LONGEST else [word[a : a + toxicity.LONGEST] for a in range(0, len(word) - 16, 16)]:
+        for part in toxicity.windows(word):
             c = [toxicity.START, *(int(toxicity.CODES[ord(x)]) for x in part), toxicity.END]
             total = own = 0.0
             for i in range(len(c)):
@@ -259,7 +293,7 @@ def test_kernel_equals_sum_over_triples():
                             total += w * weights[(c[i] * 40 + c[j]) * 40 + c[k]]
                             own += w * w
             best = max(best, total / max(own, 1e-12) ** 0.5)
-        assert abs(toxicity.feature_scores([word], weights)[0] - best) < 1e-4
+        assert abs(model.unit_scores([word])[0] - best) < 1e-4
 
 
 def test_toxicity_learns(spark):
@@ -275,16 +309,56 @@ def test_toxicity_learns(spark):
     assert model.probability(tops[:3]).min() > 0.5 > model.probability(tops[3:]).max()
 
 
+def plain_score(text, model):
+    """The largest sum over the letter triples of a unit, unit by unit and triple by triple."""
+    best = model.bias if not toxicity.units(text or "") else -np.inf
+    for word in set(toxicity.units(text or "")):
+        for part in toxicity.windows(word):
+            c = [toxicity.START, *(int(toxicity.CODES[min(ord(x), 65_535)]) for x in part), toxicity.END]
+            at = [(i, x) for i, x in enumerate(c) if x]
+            total = own = 0.0
+            for i, (p, x) in enumerate(at):
+                for j in range(i + 1, len(at)):
+                    for k in range(j + 1, len(at)):
+                        if at[k][0] - p >= toxicity.SPAN:
+                            break
+                        w = toxicity.DECAY ** (at[k][0] - p + 1)
+                        total += w * float(model.weights[(x * 40 + at[j][1]) * 40 + at[k][1]])
+                        own += w * w
+            best = max(best, total / max(own, 1e-12) ** 0.5 + model.bias)
+    return float(1 / (1 + np.exp(-np.clip(model.slope * best + model.shift, -50, 50))))
+
+
+def test_whole_query_equals_plain_scores(spark):
+    import zlib
+
+    docs, labels = small_docs(spark), spark.read.parquet(f"{SMALL}/labels.parquet")
+    rows = pairs(docs)
+    toxic = {r.doc_id: r.toxic for r in labels.collect()}
+    train = [(i, t) for i, t in rows if i in toxic and zlib.crc32(str(i).encode()) % 5]
+    bags, y = toxicity.training_rows(docs, labels)
+    want = Counter((toxic[i], tuple(b)) for (i, _), b in zip(train, toxicity.sets_of([t or "" for _, t in train])))
+    got = [(int(y[n]), tuple(bags.names[u] for u in bags.units[a:b])) for n, (a, b) in enumerate(zip(bags.start, bags.start[1:]))]
+    assert set(got) == set(want) and len(got) == len(set(got))
+    model = toxicity.fit(docs, labels)
+    texts = dict(rows)
+    for r in toxicity.op1_subsequence_toxicity(spark, SMALL).collect():
+        assert r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 0) and r.predicted == int(r.score >= 0.5)
+        if r.doc_id % 4 == 0:
+            assert abs(r.score - plain_score(texts[r.doc_id], model)) < 1e-3
+
+
 def test_toxicity_odd_inputs(spark, odd_docs, no_docs):
     labels = spark.createDataFrame([(1, 0), (1, 1), (2, 0), (3, None), (None, 1), (4, 0)], "doc_id long, toxic int")
     model = toxicity.fit(odd_docs, labels)
-    out = toxicity.scored(odd_docs.drop("toxicity_score"), model)
+    out = toxicity.scored(odd_docs, model)
+    assert Counter(out.columns) == Counter(odd_docs.columns)
     rows = out.collect()
     assert len(rows) == odd_docs.count() and all(0 <= r.toxicity_score <= 1 for r in rows)
-    assert toxicity.scored(no_docs.drop("toxicity_score"), model).count() == 0
-    one_kind = toxicity.train(["a b", "c"], np.array([0, 0]))
+    assert toxicity.scored(no_docs, model).count() == 0
+    one_kind = toxicity.train(toxicity.Bags.of([["a", "b"], ["c"]]), np.array([0, 0]))
     assert one_kind.probability(np.array([0.0]))[0] < 0.01
-    nothing = toxicity.train([], np.array([], int))
+    nothing = toxicity.train(toxicity.Bags.of([]), np.array([], int))
     assert nothing.probability(np.array([0.0]))[0] < 0.01
-    kept = toxicity.keep_clean(odd_docs.drop("toxicity_score"), labels.where("false"))
-    assert kept.count() == odd_docs.count()
+    kept = toxicity.keep_clean(odd_docs, labels.where("false"))
+    assert kept.count() == odd_docs.count() and kept.columns == odd_docs.columns

@@ -5,6 +5,7 @@ from collections import Counter
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from listmeet.llm import bpe, registry
@@ -49,10 +50,11 @@ def test_stages(stages):
 
 def test_stages_take_odd_and_empty_input(spark, odd_docs):
     names = ["doc_id", "text", "lang", "source", "n_chars"]
-    for docs in (odd_docs.drop("toxicity_score"), odd_docs.select(*names).where("false")):
+    for docs in (odd_docs.withColumn("mix_shard", F.lit(1)).withColumn("mix_order", F.lit("x")), odd_docs.select(*names).where("false")):
+        width = len(docs.columns)
         for name, f in corpus_pipeline.STAGES[:-1]:
             docs = cut(f(spark, docs, SMALL))
-            assert docs.columns[:5] == names
+            assert docs.columns[:5] == names and len(docs.columns) == width
         assert corpus_pipeline.STAGES[-1][1](spark, docs, SMALL).count() == docs.count()
 
 
