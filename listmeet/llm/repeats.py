@@ -1,18 +1,24 @@
 """Suffix-array deduplication across documents: bytes under a 50-byte string that a smaller id holds too.
 
 A document is cut into stretches of neighbouring 50-byte windows that have the same smallest hash of K bytes.
-That hash depends on a window's bytes alone, so equal windows fall under equal keys, wherever they stand.
+That hash depends on a window's bytes alone, so equal windows fall under equal keys, wherever they stand. Keys only
+say which bytes have to meet: what is removed is decided by suffix sorting and common prefixes.
 
-1. Stretches (key, digest of their windows, id) meet by key. A key of one document has no repeats. Of stretches
-   with equal digests all but the smallest id's are repeats as a whole. Where a key has several digests, the
-   smallest id of each sends its bytes on.
-2. Those bytes meet by key again, are joined and suffix-sorted in two stages (`suffixes`); neighbours that share
-   50 bytes are equal windows, and all of them but the smallest id's are repeats.
-3. Each document gets its repeats, as digests of stretches and hashes of windows, and drops the bytes under them.
+Documents are dealt out by id into groups of about GROUP_BYTES, and each group speaks for its documents.
 
-Each batch keeps only the smallest id of equal stretches for step 1, and tells the others at once. A key with
-more than HOT digests in one batch goes by single windows in step 2, in all documents, so that no key gathers
-in one task. Rows are packed: one row carries all that one batch has for one group.
+1. Each group sends its keys, with the smallest and largest id that hold them. Keys of more than one id are
+   shared; every group that has one is told.
+2. Each group numbers the distinct strings of its stretches with shared keys and sends each once, with the
+   smallest and largest id that hold it. Strings of one key meet, equal ones are merged byte by byte, and the distinct
+   ones are joined and suffix-sorted in two stages (`suffixes`). Neighbours that share 50 bytes are equal
+   windows; their smallest id is told to the groups that hold such a window under a larger one.
+3. Each group finds its strings again by number, and every document drops the bytes under windows with a smaller
+   id than its own.
+
+A key for which more than HOT strings would meet, over all groups, goes by single windows in step 2, in all documents,
+so that they spread by their own hashes. A group sends one row for each key, string or window, however many of its
+documents hold it, so what meets in one place grows with the number of groups at most. Rows are packed: one row carries
+all that one group has for another.
 
 Defined results: null texts are empty; texts under 50 bytes lose nothing; a string repeated within one id only
 is kept, so rows of one id do not empty each other; rows with a null id are left out (`without_repeats` keeps
@@ -34,22 +40,25 @@ from .common import cut, groups_for, release, table, text_bytes
 from .suffixes import shared_with_previous, two_stage
 
 WINDOW = 50
-K = 32  # longer keys meet by chance less often, shorter ones make fewer stretches
+K = 20  # longer keys meet by chance less often, shorter ones make fewer stretches
 SPREAD = WINDOW - K + 1  # K-byte strings in a window
 LONGEST_STRETCH = 2048  # windows
-HOT = 64
+HOT = 4_096  # strings of one key, those of different groups counted each
 GROUP_BYTES = 20e6
 AT_ONCE = 100_000  # bytes hashed at a time, so that the arrays stay in cache
-MAP_BYTES = 6_000_000  # bytes whose stretches a task sorts together
+SORT_BYTES = 2_000_000  # bytes sorted at a time; the strings of one key stay together
 U = np.uint64
-# What a document is told of a stretch: all windows are repeats; its bytes are asked for, whole or window by window;
-# windows [from, to) are repeats; and, of a window by itself, that it is one.
-FULL, MIXED, SINGLE, RUN, WINDOW_ALONE = 0, 1, 2, 3, 4
-STRETCHES, HOT_KEYS, TOLD = 0, 1, 2  # what a batch sends to a group
+# What a group sends to a key: one id's keys, or several ids'. What it is told: keys to send strings of, or windows of,
+# and windows [low, high) of a string that ids above a smallest one lose.
+ONE, SEVERAL = 0, 1
+STRINGS, WINDOWS, RUN = 0, 1, 2
 TABLE = np.random.default_rng(20).integers(0, 2**64, 256, U)
 MULTIPLIER = 0x9E3779B97F4A7C15
 
 
+MESSAGE = "g long, kind int, payload binary"
+
+
 def mixed_bits(x: np.ndarray) -> np.ndarray:
     x = (x ^ (x >> U(32))) * U(0xD6E8FEB86659FD93)
     x = (x ^ (x >> U(29))) * U(0xD6E8FEB86659FD93)
@@ -123,22 +132,6 @@ def in_parts(texts: list[bytes]) -> Iterator[tuple[int, int]]:
         yield start, len(texts)
 
 
-def xxhash64_of_longs(x: np.ndarray) -> np.ndarray:
-    """Spark's xxhash64 of a long column, so that groups can be named on either side."""
-    p1, p2, p3, p4, p5 = (U(i) for i in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
-    turn = lambda v, r: (v << U(r)) | (v >> U(64 - r))
-    with np.errstate(over="ignore"):
-        h = turn(x.astype(np.int64).view(U) * p2, 31) * p1 ^ (U(42) + p5 + U(8))
-        h = turn(h, 27) * p1 + p4
-        h = (h ^ (h >> U(33))) * p2
-        h = (h ^ (h >> U(29))) * p3
-        return (h ^ (h >> U(32))).view(np.int64)
-
-
-def group_of_id(ids: np.ndarray, groups: int) -> np.ndarray:
-    return xxhash64_of_longs(ids) % groups
-
-
 def group_of_key(keys: np.ndarray, groups: int) -> np.ndarray:
     return (mixed_bits(keys) % U(groups)).astype(np.int64)
 
@@ -152,16 +145,19 @@ def _packed(group: np.ndarray, *columns: np.ndarray) -> Iterator[tuple[int, byte
         yield int(group[a]), b"".join(c[a:b].tobytes() for c in columns)
 
 
-def _unpacked(rows: list[bytes], *kinds: type) -> list[np.ndarray]:
+def _unpacked(rows: list[bytes], *kinds: type) -> tuple[list[np.ndarray], np.ndarray]:
+    """The columns of all rows, and the row that each value is from."""
     width = sum(np.dtype(k).itemsize for k in kinds)
+    sizes = [len(row) // width for row in rows]
     parts = []
-    for row in rows:
-        n, at, cols = len(row) // width, 0, []
+    for row, n in zip(rows, sizes, strict=True):
+        at, cols = 0, []
         for k in kinds:
             cols.append(np.frombuffer(row, k, n, at))
             at += n * np.dtype(k).itemsize
         parts.append(cols)
-    return [np.concatenate(c) for c in zip(*parts, strict=True)] if parts else [np.zeros(0, k) for k in kinds]
+    columns = [np.concatenate(c) for c in zip(*parts, strict=True)] if parts else [np.zeros(0, k) for k in kinds]
+    return columns, np.repeat(np.arange(len(rows)), np.array(sizes, np.int64))
 
 
 def _first_of(*columns: np.ndarray) -> np.ndarray:
@@ -172,188 +168,147 @@ def _first_of(*columns: np.ndarray) -> np.ndarray:
     return np.r_[True, new] if len(columns[0]) else np.zeros(0, bool)
 
 
-def _in_order(key: np.ndarray, digest: np.ndarray, doc: np.ndarray) -> np.ndarray:
-    """Order by key, digest and id; most keys occur once, so only the others are sorted by all three."""
-    order = np.argsort(key)
-    same = key[order[1:]] == key[order[:-1]]
-    tied = np.zeros(len(key), bool)
-    tied[1:] |= same
-    tied[:-1] |= same
-    at = np.flatnonzero(tied)
-    some = order[at]
-    order[at] = some[np.lexsort((doc[some], digest[some], key[some]))]
-    return order
-
-
-def _batches(batches) -> Iterator[tuple[np.ndarray, list[bytes]]]:
-    """(ids, texts) of about MAP_BYTES."""
-    for rows in batches:
-        start = size = 0
-        for i, n in enumerate(pc.binary_length(rows.column("text")).to_pylist(), 1):
-            size += n
-            if size >= MAP_BYTES or i == len(rows):
-                part = rows.slice(start, i - start)
-                yield part.column("doc_id").to_numpy(), part.column("text").to_pylist()
-                start, size = i, 0
-
-
-def _send_stretches(groups: int, hot_digests: int):
-    """Map side of step 1: rows (g, kind, payload)."""
-
-    def run(batches):
-        for ids, texts in _batches(batches):
-            found = []
-            for a, b in in_parts(texts):
-                of, _, _, key, digest, *_ = stretches(texts[a:b])
-                found.append((key, digest, ids[a:b][of]))
-            key, digest, doc = (np.concatenate(c) for c in zip(*found, strict=True)) if found else (np.zeros(0, U), np.zeros(0, U), np.zeros(0, np.int64))
-            order = _in_order(key, digest, doc)
-            key, digest, doc = key[order], digest[order], doc[order]
-            alike = _first_of(key, digest)
-            least = doc[np.flatnonzero(alike)][np.cumsum(alike) - 1] if len(doc) else doc
-            # of equal stretches in this batch all but the smallest id's are repeats, whatever other batches hold
-            told = (doc > least) & _first_of(key, digest, doc)
-            notes = [_notes(FULL, digest[told], doc[told])]
-            key, digest, doc = key[alike], digest[alike], doc[alike]
-            heads = np.flatnonzero(_first_of(key))
-            many = np.diff(np.r_[heads, len(key)]) > hot_digests
-            hot_keys = key[heads[many]]
-            hot = np.isin(key, hot_keys)
-            notes.append(_notes(SINGLE, digest[hot], doc[hot]))
-            key, digest, doc = key[~hot], digest[~hot], doc[~hot]
-            # neighbours in a group are sorted by id, which packs well
-            order = np.argsort(doc, kind="stable")
-            key, digest, doc = key[order], digest[order], doc[order]
-            out = [(g, STRETCHES, x) for g, x in _packed(group_of_key(key, groups), key, digest, doc)]
-            out += [(g, HOT_KEYS, x) for g, x in _packed(group_of_key(hot_keys, groups), hot_keys)]
-            out += [(g, TOLD, x) for g, x in _sent(notes, groups)]
-            g, kind, payload = zip(*out, strict=True) if out else ((), (), ())
-            yield pa.RecordBatch.from_arrays([pa.array(g, pa.int64()), pa.array(kind, pa.int32()), pa.array(payload, pa.binary())], ["g", "kind", "payload"])
+def _in_order(docs: pa.Table) -> tuple[np.ndarray, list[bytes], np.ndarray]:
+    """Ids and texts by id and text, so that a group is read the same way each time, and their rows."""
+    ids, texts = docs["doc_id"].to_numpy(), docs["text"].to_pylist()
+    order = np.array(sorted(range(len(ids)), key=lambda i: (ids[i], texts[i])), np.int64)
+    return ids[order], [texts[i] for i in order], order
+
+
+def _send_keys(groups: int):
+    """Step 1: rows (h, g, kind, payload) of the keys of one group of documents."""
+
+    def run(docs: pa.Table) -> pa.Table:
+        ids, texts, _ = _in_order(docs)
+        found = []
+        for a, b in in_parts(texts):
+            of, _, _, key, digest, *_ = stretches(texts[a:b])
+            found.append((key, digest, ids[a:b][of]))
+        key, digest, doc = (np.concatenate(c) for c in zip(*found, strict=True)) if found else (np.zeros(0, U), np.zeros(0, U), np.zeros(0, np.int64))
+        # ids ascend, so of a key's rows in a stable order the first has the smallest id and the last the largest
+        order = np.argsort(key, kind="stable")
+        key, digest, doc = key[order], digest[order], doc[order]
+        heads = np.flatnonzero(_first_of(key))
+        sizes = np.diff(np.r_[heads, len(key)])
+        low, high = doc[heads], doc[np.r_[heads[1:], len(key)][: len(heads)] - 1]
+        # distinct strings of a key, by digest; only counted, so that a hash is good enough
+        number = np.ones(len(heads), np.int32)
+        many = np.flatnonzero(sizes > 1)
+        if len(many):
+            some = np.repeat(many, sizes[many])
+            at = np.flatnonzero(np.repeat(sizes > 1, sizes))
+            again = np.lexsort((digest[at], some))
+            number[many] = np.bincount(some[again][_first_of(some[again], digest[at][again])], minlength=len(heads))[many]
+        key = key[heads]
+        one = (low == high) & (number == 1)
+        out = [(h, ONE, x) for h, x in _packed(group_of_key(key[one], groups), key[one], low[one])]
+        out += [(h, SEVERAL, x) for h, x in _packed(group_of_key(key[~one], groups), key[~one], low[~one], high[~one], number[~one])]
+        h, kind, payload = zip(*out, strict=True) if out else ((), (), ())
+        g = docs["g"][0].as_py()
+        return pa.table({"h": pa.array(h, pa.int64()), "g": pa.array([g] * len(h), pa.int64()), "kind": pa.array(kind, pa.int32()), "payload": pa.array(payload, pa.binary())})
 
     return run
 
 
-NOTE = (np.int8, U, np.int64, np.int16, np.int16)  # says, what, who, from, to
-
-
-def _notes(says: int, what: np.ndarray, who: np.ndarray, low: np.ndarray | int = 0, high: np.ndarray | int = 0) -> list[np.ndarray]:
-    n = len(what)
-    return [np.full(n, says, np.int8), what, who, *(np.full(n, x, np.int16) if np.isscalar(x) else x.astype(np.int16) for x in (low, high))]
-
-
-def _sent(notes: list[list[np.ndarray]], groups: int) -> list[tuple[int, bytes]]:
-    """Notes packed by their documents' groups."""
-    columns = [np.concatenate(c) for c in zip(*notes, strict=True)]
-    return list(_packed(group_of_id(columns[2], groups), *columns))
-
-
-def _judge_stretches(groups: int):
-    """Reduce side of step 1: what each document is told, as rows (g, payload) by group of ids."""
+def _judge_keys(hot: int):
+    """Step 1's answer: rows (g, kind, payload) of the shared keys that each group has."""
 
     def run(rows: pa.Table) -> pa.Table:
-        kind, payload = np.array(rows["kind"].to_pylist()), rows["payload"].to_pylist()
-        of = lambda k: [payload[i] for i in np.flatnonzero(kind == k)]
-        key, digest, doc = _unpacked(of(STRETCHES), U, U, np.int64)
-        hot_keys, = _unpacked(of(HOT_KEYS), U)
-        hot = np.isin(key, hot_keys)
-        notes = [_unpacked(of(TOLD), *NOTE), _notes(SINGLE, digest[hot], doc[hot])]
-        key, digest, doc = key[~hot], digest[~hot], doc[~hot]
-        order = _in_order(key, digest, doc)
-        key, digest, doc = key[order], digest[order], doc[order]
-        alike = _first_of(key, digest)
-        firsts = np.flatnonzero(alike)
-        later = (doc > doc[firsts][np.cumsum(alike) - 1]) if len(doc) else alike
-        notes.append(_notes(FULL, digest[later], doc[later]))
-        # keys with several digests of at least two ids are compared byte by byte
-        heads = np.flatnonzero(_first_of(key[firsts]))
-        number = np.diff(np.r_[heads, len(firsts)])
-        low = np.minimum.reduceat(doc[firsts], heads) if len(heads) else doc[:0]
-        high = np.maximum.reduceat(doc[firsts], heads) if len(heads) else doc[:0]
-        mixed = firsts[np.repeat((number > 1) & (low < high), number)]
-        notes.append(_notes(MIXED, digest[mixed], doc[mixed]))
-        return _as_rows(_sent(notes, groups))
+        kind, g, payload = np.array(rows["kind"].to_pylist()), rows["g"].to_numpy(), rows["payload"].to_pylist()
+        at = [np.flatnonzero(kind == k) for k in (ONE, SEVERAL)]
+        (key, doc), row = _unpacked([payload[i] for i in at[ONE]], U, np.int64)
+        (key2, low, high, number), row2 = _unpacked([payload[i] for i in at[SEVERAL]], U, np.int64, np.int64, np.int32)
+        key, low, high = np.r_[key, key2], np.r_[doc, low], np.r_[doc, high]
+        number, g = np.r_[np.ones(len(doc), np.int64), number], np.r_[g[at[ONE]][row], g[at[SEVERAL]][row2]]
+        order = np.argsort(key, kind="stable")
+        key, low, high, number, g = (c[order] for c in (key, low, high, number, g))
+        heads = np.flatnonzero(_first_of(key))
+        if not len(heads):
+            return _as_rows([])
+        shared = np.minimum.reduceat(low, heads) < np.maximum.reduceat(high, heads)
+        many = np.add.reduceat(number, heads) > hot
+        sizes = np.diff(np.r_[heads, len(key)])
+        shared, many = np.repeat(shared, sizes), np.repeat(many, sizes)
+        return _as_rows([(group, says, x) for says, own in ((STRINGS, shared & ~many), (WINDOWS, shared & many)) for group, x in _packed(g[own], key[own])])
 
     return run
 
 
-def _as_rows(out: list[tuple[int, bytes]]) -> pa.Table:
-    return pa.table({"g": pa.array([g for g, _ in out], pa.int64()), "payload": pa.array([x for _, x in out], pa.binary())})
-
+def _as_rows(out: list[tuple[int, int, bytes]]) -> pa.Table:
+    g, kind, payload = zip(*out, strict=True) if out else ((), (), ())
+    return pa.table({"g": pa.array(g, pa.int64()), "kind": pa.array(kind, pa.int32()), "payload": pa.array(payload, pa.binary())})
 
-class Told:
-    """The notes to a group's documents, for lookups of many (id, digest) pairs at once."""
 
-    def __init__(self, messages: pa.Table):
-        self.says, self.what, self.who, self.low, self.high = _unpacked(messages["payload"].to_pylist(), *NOTE)
-        self.pairs = self._pair(self.who, self.what)
-        order = np.argsort(self.pairs, kind="stable")
-        self.pairs = self.pairs[order]
-        self.says, self.what, self.who, self.low, self.high = (c[order] for c in (self.says, self.what, self.who, self.low, self.high))
+def _of_kind(messages: pa.Table, kind: int, *kinds: type) -> list[np.ndarray]:
+    return _unpacked(messages.filter(pc.equal(messages["kind"], kind))["payload"].to_pylist(), *kinds)[0] if len(messages) else [np.zeros(0, k) for k in kinds]
 
-    @staticmethod
-    def _pair(who: np.ndarray, what: np.ndarray) -> np.ndarray:
-        return mixed_bits(what + mixed_bits(who.astype(np.int64).view(U)) * U(MULTIPLIER))
 
-    def of(self, who: np.ndarray, what: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(place in the question, note) of all notes to these pairs; both halves of a pair are compared."""
-        pairs = self._pair(who, what)
-        a, b = np.searchsorted(self.pairs, pairs, "left"), np.searchsorted(self.pairs, pairs, "right")
-        asked = np.repeat(np.arange(len(pairs)), b - a)
-        note = np.arange(len(asked)) - np.repeat(np.cumsum(b - a) - (b - a), b - a) + a[asked]
-        same = (self.who[note] == who[asked]) & (self.what[note] == what[asked])
-        return asked[same], note[same]
+def _is_in(x: np.ndarray, among: np.ndarray) -> np.ndarray:
+    """Whether each value is among ascending ones."""
+    if not len(among):
+        return np.zeros(len(x), bool)
+    return among[np.minimum(np.searchsorted(among, x), len(among) - 1)] == x
 
-    def texts(self, ids: np.ndarray, *says: int) -> np.ndarray:
-        """Places of the ids that have a note of one of these kinds."""
-        return np.flatnonzero(np.isin(ids, self.who[np.isin(self.says, says)]))
 
+class Strings:
+    """The distinct strings of a group under shared keys, numbered as they are met, and where each stands.
 
-def _send_bytes(groups: int):
-    """Step 2's map side: rows (g, doc_id, digest, part) of bytes to compare.
-
-    A part of one window has that window's hash as its digest. Windows already known as repeats are sent with
-    no bytes.
+    text, place: the document (by its turn) and the first byte of every occurrence; number: its string.
     """
 
+    def __init__(self, texts: list[bytes], messages: pa.Table):
+        by_string, by_window = (np.sort(_of_kind(messages, kind, U)[0]) for kind in (STRINGS, WINDOWS))
+        self.numbers: dict[tuple[bytes, bool], int] = {}
+        keys, numbers, text, place = [], [], [], []
+        for a, b in in_parts(texts):
+            of, at, n, key, _, data, starts, whole = stretches(texts[a:b])
+            raw = data.tobytes()
+            for wanted, single in ((_is_in(key, by_string), False), (_is_in(key, by_window), True)):
+                wanted = np.flatnonzero(wanted)
+                if single:
+                    many = np.repeat(wanted, n[wanted])
+                    first = at[many] + np.arange(len(many)) - np.repeat(np.cumsum(n[wanted]) - n[wanted], n[wanted])
+                    size, own = np.full(len(many), WINDOW), whole[first]
+                else:
+                    many, first = wanted, at[wanted]
+                    size, own = n[wanted] + WINDOW - 1, key[wanted]
+                for x, y, k in zip(first.tolist(), (first + size).tolist(), own.tolist(), strict=True):
+                    i = self.numbers.setdefault((raw[x:y], single), len(keys))
+                    if i == len(keys):
+                        keys.append(k)
+                    numbers.append(i)
+                text.append(a + of[many])
+                place.append(first - starts[of[many]])
+        self.keys = np.array(keys, U)
+        self.number = np.array(numbers, np.int64)
+        self.text, self.place = (np.concatenate(c).astype(np.int64) if c else np.zeros(0, np.int64) for c in (text, place))
+
+
+def _send_strings(groups: int):
+    """Step 2: rows (h, g, payload, strings) of one group's strings: number, key, smallest and largest id, length."""
+
     def run(docs: pa.Table, messages: pa.Table) -> pa.Table:
-        told = Told(messages)
-        ids, texts = docs["doc_id"].to_numpy(), docs["text"].to_pylist()
-        wanted = told.texts(ids, MIXED, SINGLE).tolist()
-        g, who, what, part, singles = [], [], [], [], []
-        for a, b in in_parts([texts[i] for i in wanted]):
-            some = wanted[a:b]
-            of, at, n, key, digest, data, _, whole = stretches([texts[i] for i in some])
-            doc, raw = ids[some][of], data.tobytes()
-            asked, note = told.of(doc, digest)
-            mixed = np.unique(asked[told.says[note] == MIXED])
-            single = np.unique(asked[told.says[note] == SINGLE])
-            mixed = mixed[~np.isin(mixed, single)]
-            g.append(group_of_key(key[mixed], groups))
-            who.append(doc[mixed])
-            what.append(digest[mixed])
-            part += [raw[x:y] for x, y in zip(at[mixed].tolist(), (at[mixed] + n[mixed] + WINDOW - 1).tolist(), strict=True)]
-            for s in single.tolist():
-                singles += [(int(whole[w]), raw[w : w + WINDOW], int(doc[s])) for w in range(at[s], at[s] + n[s])]
-        # of equal windows within this group the smallest id's goes on, the others are repeats
-        singles.sort()
-        first = -1
-        for i, (h, x, doc) in enumerate(singles):
-            new = i == 0 or singles[i - 1][:2] != (h, x)
-            if not new and singles[i - 1][2] == doc:
-                continue
-            first = doc if new else first
-            g.append(group_of_key(np.array([h], U), groups))
-            who.append(np.array([doc]))
-            what.append(np.array([h], U))
-            part.append(x if new or doc == first else None)
-        columns = [np.concatenate(c) if c else np.zeros(0, np.int64) for c in (g, who, what)]
-        return pa.table({"g": columns[0].astype(np.int64), "doc_id": columns[1].astype(np.int64), "digest": columns[2].astype(U).view(np.int64), "part": pa.array(part, pa.binary())})
+        ids, texts, _ = _in_order(docs)
+        found = Strings(texts, messages)
+        n = len(found.keys)
+        low, high = np.full(n, 2**63 - 1), np.full(n, -(2**63))
+        np.minimum.at(low, found.number, ids[found.text])
+        np.maximum.at(high, found.number, ids[found.text])
+        parts = [x for x, _ in found.numbers]
+        size = np.fromiter(map(len, parts), np.int32, n)
+        h = group_of_key(found.keys, groups)
+        order = np.argsort(h, kind="stable")
+        edges = np.flatnonzero(_first_of(h[order]))
+        together = [b"".join([parts[i] for i in order[a:b]]) for a, b in zip(edges, np.r_[edges[1:], n][: len(edges)], strict=True)]
+        packed = list(_packed(h, np.arange(n, dtype=np.int32), found.keys, low, high, size))
+        g = docs["g"][0].as_py() if len(docs) else 0
+        return pa.table({"h": pa.array([x for x, _ in packed], pa.int64()), "g": pa.array([g] * len(packed), pa.int64()), "payload": pa.array([x for _, x in packed], pa.binary()), "strings": pa.array(together, pa.binary())})
 
     return run
 
 
-def repeated_windows(parts: list[bytes], ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(part, place in it) of the windows in parts that a smaller id has too, by suffix sorting."""
+def least_ids(parts: list[bytes], ids: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(part, place in it, smallest id) of every window of distinct parts held by ids, by suffix sorting."""
     sizes = np.fromiter(map(len, parts), np.int64, len(parts))
     # UTF-8 has no byte above 244, so one more fits and 0 is left to part the texts
     text = np.frombuffer(b"".join(x + b"\xff" for x in parts), np.uint8) + np.uint8(1)
@@ -362,73 +317,78 @@ def repeated_windows(parts: list[bytes], ids: np.ndarray) -> tuple[np.ndarray, n
     order = two_stage(text)
     order = order[ends[of[order]] - order >= WINDOW]
     if not len(order):
-        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+        return (np.zeros(0, np.int64),) * 3
     # suffixes without room for a window share none, so neighbours may be compared without them
     heads = np.flatnonzero(shared_with_previous(text, order) < WINDOW)
-    doc = ids[of[order]]
-    least = np.minimum.reduceat(doc, heads)
-    again = np.sort(order[doc > np.repeat(least, np.diff(np.r_[heads, len(order)]))])
-    return of[again], again - (ends - sizes)[of[again]]
-
-
-def _compare_bytes(groups: int):
-    """Step 2's reduce side: notes of repeated windows, rows (g, payload) by group of ids."""
-
-    def run(rows: pa.Table) -> pa.Table:
-        ids, digest = rows["doc_id"].to_numpy(), rows["digest"].to_numpy().view(U)
-        part = rows["part"].to_pylist()
-        have = np.array([x is not None for x in part])
-        notes = [_notes(WINDOW_ALONE, digest[~have], ids[~have])]
-        own = np.flatnonzero(have)
-        if len(own):
-            of, place = repeated_windows([part[i] for i in own], ids[own])
-            start = _first_of(of, place - np.arange(len(place)))
-            heads = np.flatnonzero(start)
-            stops = np.r_[heads[1:], len(of)][: len(heads)] - 1
-            at = own[of[heads]]
-            alone = np.array([len(part[i]) == WINDOW for i in at], bool)
-            # a part of one window may be a stretch of one as well; it gets both notes
-            notes.append(_notes(RUN, digest[at], ids[at], place[heads], place[stops] + 1))
-            notes.append(_notes(WINDOW_ALONE, digest[at[alone]], ids[at[alone]]))
-        return _as_rows(_sent(notes, groups))
-
-    return run
+    least = np.minimum.reduceat(ids[of[order]], heads)
+    found = np.full(len(text), -1)
+    found[order] = np.repeat(least, np.diff(np.r_[heads, len(order)]))
+    at = np.sort(order)
+    return of[at], at - (ends - sizes)[of[at]], found[at]
+
+
+NOTE = (np.int32, np.int16, np.int16, np.int64)  # number, low, high, smallest id
+
+
+def _compare_strings(rows: pa.Table) -> pa.Table:
+    """Step 2's answer: rows (g, kind, payload) of windows that are held under a smaller id."""
+    (number, key, low, high, size), row = _unpacked(rows["payload"].to_pylist(), np.int32, U, np.int64, np.int64, np.int32)
+    g = rows["g"].to_numpy()[row]
+    raw = b"".join(rows["strings"].to_pylist())
+    stops = np.cumsum(size, dtype=np.int64)
+    order = np.argsort(key, kind="stable")
+    # whole keys, about SORT_BYTES at a time
+    heads = np.flatnonzero(_first_of(key[order]))
+    before = np.r_[0, np.cumsum(size[order], dtype=np.int64)]
+    turn = before[heads] // SORT_BYTES
+    cuts = np.r_[heads[np.flatnonzero(_first_of(turn))], len(order)]
+    out = []
+    for a, b in zip(cuts, cuts[1:]):
+        some = order[a:b]
+        distinct: dict[bytes, int] = {}
+        of = np.array([distinct.setdefault(raw[y - n : y], len(distinct)) for y, n in zip(stops[some].tolist(), size[some].tolist(), strict=True)], np.int64)
+        least = np.full(len(distinct), 2**63 - 1)
+        np.minimum.at(least, of, low[some])
+        part, place, first = least_ids(list(distinct), least)
+        start = np.flatnonzero(_first_of(part, first, place - np.arange(len(place))))
+        part, first, from_, to = part[start], first[start], place[start], place[np.r_[start[1:], len(place)][: len(start)] - 1] + 1
+        # every run goes to all groups that hold its string under an id above the run's smallest
+        runs = np.searchsorted(part, np.arange(len(distinct) + 1))
+        n = np.diff(runs)[of]
+        holder = np.repeat(np.arange(len(some)), n)
+        run = runs[of[holder]] + np.arange(len(holder)) - np.repeat(np.cumsum(n) - n, n)
+        told = high[some][holder] > first[run]
+        holder, run = some[holder[told]], run[told]
+        out += [(to_g, RUN, x) for to_g, x in _packed(g[holder], number[holder], from_[run].astype(np.int16), to[run].astype(np.int16), first[run])]
+    return _as_rows(out)
 
 
 def _spans(docs: pa.Table, messages: pa.Table) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """(row, starts, ends) of the maximal repeated runs of each text that has any."""
-    told = Told(messages)
-    ids, texts = docs["doc_id"].to_numpy(), docs["text"].to_pylist()
-    wanted = told.texts(ids, FULL, RUN, WINDOW_ALONE).tolist()
-    alone = told.says == WINDOW_ALONE
-    has_alone = np.isin(ids, told.who[alone])
-    for a, b in in_parts([texts[i] for i in wanted]):
-        some = wanted[a:b]
-        of, at, n, _, digest, data, starts, whole = stretches([texts[i] for i in some])
-        asked, note = told.of(ids[some][of], digest)
-        steps = np.zeros(len(data) + 1, np.int32)
-        full, run = told.says[note] == FULL, told.says[note] == RUN
-        s, r = asked[full], asked[run]
-        low, high = np.r_[at[s], at[r] + told.low[note[run]]], np.r_[at[s] + n[s], at[r] + told.high[note[run]]]
-        size = np.r_[starts[1:], len(data)] - starts
-        for j in np.flatnonzero(has_alone[some] & (size >= WINDOW)).tolist():
-            end = starts[j] + size[j] - WINDOW + 1
-            gone = starts[j] + np.flatnonzero(np.isin(whole[starts[j] : end], told.what[alone & (told.who == ids[some[j]])]))
-            low, high = np.r_[low, gone], np.r_[high, gone + 1]
-        np.add.at(steps, low, 1)
-        np.add.at(steps, high + WINDOW - 1, -1)
-        under = np.cumsum(steps)[:-1] > 0
-        # runs end where a text ends, so that those of neighbours stay apart
-        edge = np.flatnonzero(np.r_[under[:1], under[1:] != under[:-1], under[-1:]]) if len(under) else np.zeros(0, np.int64)
-        inner = starts[(starts > 0) & (starts < len(data))]
-        inner = inner[under[inner] & under[inner - 1]]
-        edge = np.sort(np.r_[edge, inner, inner])
-        first, last = edge[::2], edge[1::2]
-        first, last = first[first < last], last[first < last]
-        j = np.searchsorted(starts, first, "right") - 1
-        heads = np.flatnonzero(_first_of(j))
-        for x, y in zip(heads, np.r_[heads[1:], len(j)][: len(heads)], strict=True):
-            yield some[j[x]], first[x:y] - starts[j[x]], last[x:y] - starts[j[x]]
+    ids, texts, rows = _in_order(docs)
+    number, low, high, least = _of_kind(messages, RUN, *NOTE)
+    if not len(number):
+        return
+    found = Strings(texts, messages)
+    order = np.argsort(found.number, kind="stable")
+    edge = np.searchsorted(found.number[order], [number, number + 1])
+    n = edge[1] - edge[0]
+    note = np.repeat(np.arange(len(number)), n)
+    at = order[edge[0][note] + np.arange(len(note)) - np.repeat(np.cumsum(n) - n, n)]
+    gone = ids[found.text[at]] > least[note]
+    at, note = at[gone], note[gone]
+    text, first, last = found.text[at], found.place[at] + low[note], found.place[at] + high[note] + WINDOW - 1
+    order = np.lexsort((first, text))
+    text, first, last = text[order], first[order], last[order]
+    # ends grow with starts but for strings of unlike length, so the furthest end so far is kept, text by text
+    shift = text * (2**40)
+    reach = np.maximum.accumulate(last + shift)
+    new = np.r_[True, (first + shift)[1:] > reach[:-1]] if len(text) else np.zeros(0, bool)
+    heads = np.flatnonzero(new)
+    starts, ends, owner = first[heads], (reach - shift)[np.r_[heads[1:], len(text)][: len(heads)] - 1], text[heads]
+    each = np.flatnonzero(_first_of(owner))
+    for x, y in zip(each, np.r_[each[1:], len(owner)][: len(each)], strict=True):
+        yield int(rows[owner[x]]), starts[x:y], ends[x:y]
 
 
 def _drop(text: bytes, starts: np.ndarray, ends: np.ndarray) -> bytes:
@@ -436,28 +396,28 @@ def _drop(text: bytes, starts: np.ndarray, ends: np.ndarray) -> bytes:
     return b"".join(text[a:b] for a, b in keep)
 
 
-def grouped(docs: DataFrame, hot_digests: int = HOT) -> tuple[DataFrame, DataFrame, int]:
+def grouped(docs: DataFrame, hot: int = HOT, group_bytes: float = GROUP_BYTES) -> tuple[DataFrame, DataFrame, int]:
     """(docs by group of ids, what they are told, number of groups); docs have doc_id, text as bytes and more."""
     total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    groups = groups_for(total, GROUP_BYTES)
-    sent = docs.select("doc_id", "text").mapInArrow(_send_stretches(groups, hot_digests), "g long, kind int, payload binary")
-    told = cut(sent.groupBy("g").applyInArrow(_judge_stretches(groups), "g long, payload binary"))
-    release(docs.sparkSession)
+    groups = groups_for(total, group_bytes)
     placed = docs.withColumn("g", F.pmod(F.xxhash64("doc_id"), F.lit(groups)))
-    by_id, by_told = placed.select("g", "doc_id", "text").groupBy("g"), told.groupBy("g")
-    bytes_sent = by_id.cogroup(by_told).applyInArrow(_send_bytes(groups), "g long, doc_id long, digest long, part binary")
-    windows = cut(bytes_sent.groupBy("g").applyInArrow(_compare_bytes(groups), "g long, payload binary"))
+    texts = placed.select("g", "doc_id", "text")
+    keys = texts.groupBy("g").applyInArrow(_send_keys(groups), "h long, g long, kind int, payload binary")
+    told = cut(keys.groupBy("h").applyInArrow(_judge_keys(hot), MESSAGE))
+    release(docs.sparkSession)
+    strings = texts.groupBy("g").cogroup(told.groupBy("g")).applyInArrow(_send_strings(groups), "h long, g long, payload binary, strings binary")
+    runs = cut(strings.groupBy("h").applyInArrow(_compare_strings, MESSAGE))
     release(docs.sparkSession)
-    return placed, told.union(windows), groups
+    return placed, told.union(runs), groups
 
 
 def _own(docs: DataFrame) -> DataFrame:
     return docs.where("doc_id is not null").select("doc_id", text_bytes().alias("text"))
 
 
-def repeat_spans(docs: DataFrame, hot_digests: int = HOT) -> DataFrame:
+def repeat_spans(docs: DataFrame, hot: int = HOT, group_bytes: float = GROUP_BYTES) -> DataFrame:
     """(doc_id, n_bytes, spans array of (start, end) bytes, kept_sha256) of every document."""
-    placed, told, _ = grouped(_own(docs), hot_digests)
+    placed, told, _ = grouped(_own(docs), hot, group_bytes)
 
     def run(rows: pa.Table, messages: pa.Table) -> pa.Table:
         texts = rows["text"].to_pylist()

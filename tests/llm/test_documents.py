@@ -20,6 +20,10 @@ def small_docs(spark):
     return spark.read.parquet(f"{SMALL}/documents.parquet")
 
 
+def sized_docs(spark, rows):
+    return spark.createDataFrame(rows, "doc_id long, text string, source string, lang string")
+
+
 # near duplicates
 @pytest.mark.parametrize("which", ["odd", "given"])
 def test_simhash(spark, odd_docs, which):
@@ -75,11 +79,44 @@ def test_two_stage_sorting():
 
 
 @pytest.mark.parametrize("hot", [repeats.HOT, 1])
-def test_repeats(spark, odd_docs, hot):
-    for docs in (odd_docs, small_docs(spark)) if hot == 1 else (odd_docs,):
-        rows = repeats.repeat_spans(docs, hot).collect()
-        got = sorted((r.doc_id, r.n_bytes, sum(s.end - s.start for s in r.spans), len(r.spans), r.kept_sha256) for r in rows)
-        assert got == plain.without_repeats(pairs(docs))
+@pytest.mark.parametrize("which", ["odd", "given"])
+def test_repeats(spark, odd_docs, hot, which):
+    docs = odd_docs if which == "odd" else small_docs(spark)
+    rows = repeats.repeat_spans(docs, hot).collect()
+    got = sorted((r.doc_id, r.n_bytes, sum(s.end - s.start for s in r.spans), len(r.spans), r.kept_sha256) for r in rows)
+    assert got == plain.without_repeats(pairs(docs))
+
+
+def test_keys_that_are_hot_over_all_groups_only(spark):
+    # one sentence in 150 unlike surroundings: few strings of its keys in each of the 16 groups, many in all
+    held = "this sentence of more than fifty bytes stands in every text, whatever is around it"
+    docs = sized_docs(spark, [(i, f"{prose(i, 4)} {held} {prose(1_000 + i, 4)}", "a", "en") for i in range(150)])
+    placed, told, groups = repeats.grouped(repeats._own(docs), 40)
+    per_group = placed.groupBy("g").count().agg(F.max("count")).first()[0]
+    kinds = {r.kind for r in told.select("kind").distinct().collect()}
+    assert groups == 16 and per_group < 40 and repeats.WINDOWS in kinds
+    got = sorted((r.doc_id, r.n_bytes, sum(s.end - s.start for s in r.spans), len(r.spans), r.kept_sha256) for r in repeats.repeat_spans(docs, 40).collect())
+    assert got == plain.without_repeats(pairs(docs))
+
+
+def test_query_of_repeats(spark):
+    got = sorted(tuple(r) for r in repeats.op4_suffix_array_dedup(spark, SMALL).collect())
+    assert got == plain.without_repeats(pairs(small_docs(spark)))
+
+
+def test_smallest_ids_of_windows():
+    rng = np.random.default_rng(4)
+    base = [bytes(rng.integers(97, 100, 120).astype(np.uint8)) for _ in range(6)]
+    parts = [x[a : a + n] for x in base for a, n in ((0, 80), (20, 90), (30, 49), (10, 50))]
+    ids = rng.permutation(len(parts)) - 5
+    want = {}
+    for x, i in zip(parts, ids.tolist(), strict=True):
+        for a in range(len(x) - repeats.WINDOW + 1):
+            w = x[a : a + repeats.WINDOW]
+            want[w] = min(i, want.get(w, i))
+    part, place, least = repeats.least_ids(parts, ids)
+    assert [least_id for least_id in least.tolist()] == [want[parts[p][a : a + repeats.WINDOW]] for p, a in zip(part.tolist(), place.tolist())]
+    assert len(part) == sum(max(0, len(x) - repeats.WINDOW + 1) for x in parts)
 
 
 def test_without_repeats(odd_docs, no_docs):
@@ -234,10 +271,6 @@ def test_splitting_tree_is_exact(spark):
     assert sum(of_a) == 400 and 35 < min(of_a) and max(of_a) < 65
 
 
-def sized_docs(spark, rows):
-    return spark.createDataFrame(rows, "doc_id long, text string, source string, lang string")
-
-
 def test_mix_counts_equal_rows(spark, tmp_path):
     import duckdb
 
