@@ -54,27 +54,25 @@ def from_sorted(ids: np.ndarray, eps: float) -> Summary:
 
 
 def combine(*parts: Summary) -> Summary:
-    """Summary of the union: error the largest of the parts, size the sum of theirs."""
+    """Summary of the union: error the largest of the parts, size the sum of theirs. One sort, then running sums of ranks."""
     parts = tuple(p for p in parts if p.n)
     if len(parts) <= 1:
         return parts[0] if parts else Summary(0, 0.0, *[np.zeros(0, np.int64)] * 3)
-    v = np.concatenate([p.v for p in parts])
-    rmin, rmax = np.zeros(len(v), np.int64), np.zeros(len(v), np.int64)
-    at = 0
-    for i, own in enumerate(parts):
-        mine = slice(at, at + own.size)
-        at += own.size
-        low, high = own.rmin.copy(), own.rmax.copy()
-        for j, other in enumerate(parts):
-            if i == j:
-                continue
-            # equal ids of earlier parts count as before ours, those of later parts as behind
-            p = np.searchsorted(other.v, own.v, "right" if j < i else "left")
-            low += np.where(p > 0, other.rmin[p - 1], 0)
-            high += np.where(p < other.size, other.rmax[np.minimum(p, other.size - 1)] - 1, other.n)
-        rmin[mine], rmax[mine] = low, high
+    v, rmin, rmax = (np.concatenate([getattr(p, c) for p in parts]) for c in ("v", "rmin", "rmax"))
+    sizes = np.array([p.size for p in parts])
+    first, last = np.cumsum(sizes) - sizes, np.cumsum(sizes) - 1
+    # equal ids of earlier parts count as before ours, those of later parts as behind: the sort is stable
     order = np.argsort(v, kind="stable")
-    return Summary(sum(p.n for p in parts), max(p.eps for p in parts), v[order], rmin[order], rmax[order])
+    # least ranks: behind an item, its part counts by what the item adds to the one before it
+    added = np.diff(rmin, prepend=0)
+    added[first] = rmin[first]
+    low = np.cumsum(added[order])
+    # greatest ranks: before an item, its part counts by one less than the item's; behind its last by all it has
+    after = np.r_[rmax[1:] - 1, 0]
+    after[last] = [p.n for p in parts]
+    less = (rmax - 1 - after)[order]
+    high = rmax[order] + sum(p.n for p in parts) + (less.sum() - np.cumsum(less)) - after[order]
+    return Summary(sum(p.n for p in parts), max(p.eps for p in parts), v[order], low, high)
 
 
 def query_ranks(s: Summary, ranks: np.ndarray) -> np.ndarray:

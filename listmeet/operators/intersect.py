@@ -9,9 +9,11 @@ from pyspark.sql import functions as F
 
 from ..kernels import KERNELS
 from ..sources.postings import predicate_postings
+from ..sources.tables import stored
 from . import native, ranged
 
 SERIAL_IDS = 50_000
+QUERY_ROWS = 300_000  # rows of the tables of queries that are sent to all executors
 
 SET_FORMS = {
     "mask": native.mask,
@@ -24,8 +26,10 @@ SET_FORMS = {
     "bitmaps": native.bitmaps,
     "hash_segments": ranged.hash_segments,
     "quantile_split": ranged.quantile_split,
+    "quantile_masks": ranged.quantile_masks,
     "staged_semi": ranged.staged_semi,
     "micro_index": ranged.micro_index,
+    "zone_semi": ranged.zone_semi,
 }
 
 
@@ -42,8 +46,8 @@ def intersect(postings: DataFrame, lists: list[str], method: str = "auto", preso
     """Ids that all of `lists` hold: DataFrame(id); with stats a second one of counters by id range.
 
     method: a name of SET_FORMS, of the counting kernels (always so for the adaptive baselines, for others with
-    kernel=True), `sort_then_<kernel>`, or auto. Null ids are dropped; a name without ids is an empty list; no
-    list is an error.
+    kernel=True), `sort_then_<kernel>`, or auto. Null ids are dropped; a posting may be repeated and counts once; a
+    name without ids is an empty list; no list is an error.
     """
     if not lists:
         raise ValueError("an intersection needs at least one list")
@@ -64,21 +68,29 @@ def intersect(postings: DataFrame, lists: list[str], method: str = "auto", preso
 
 
 def intersect_many(postings: DataFrame, queries: DataFrame) -> DataFrame:
-    """(qid, id) for queries (qid, list_id): one scan and one aggregation for all.
+    """(qid, id) for queries (qid, list_id): two scans for all.
 
-    An id counts for a query only where the query's shortest list has it, so what is carried on from a scan is
-    decided by the short lists; the table of queries is the small side.
+    Only the ids of each query's shortest list are carried on. They are looked up in the query's other lists by an
+    equi-join on (list, id), so that a list which is in every query is no hot key; an id that all of them have stays.
     """
-    wanted = queries.select("qid", "list_id").distinct()
-    size = wanted.groupBy("qid").agg(F.count(F.lit(1)).alias("k"))
+    wanted = stored(queries.select("qid", "list_id").distinct())
     named = wanted.select("list_id").distinct()
-    used = postings.where("id is not null").join(named, "list_id", "left_semi").select("list_id", "id").distinct()
+    used = postings.where("id is not null").join(_small(named), "list_id", "left_semi").select("list_id", "id").distinct()
     n = used.groupBy("list_id").agg(F.count(F.lit(1)).alias("n"))
-    shortest = wanted.join(n, "list_id").groupBy("qid").agg(F.min_by("list_id", F.struct("n", "list_id")).alias("own"))
-    plan = wanted.join(size, "qid").join(shortest, "qid").withColumn("first", F.col("list_id") == F.col("own")).drop("own")
-    rows = used.join(plan, "list_id")
-    found = rows.groupBy("qid", "id").agg(F.count(F.lit(1)).alias("n"), F.first("k").alias("k"), F.max("first").alias("first"))
-    return found.where("n = k and first").select("qid", "id")
+    # a list without ids is missing here, and a query with one has no result
+    sized = wanted.join(_small(stored(n)), "list_id")
+    plan = sized.groupBy("qid").agg(F.count(F.lit(1)).alias("k"), F.min_by("list_id", F.struct("n", "list_id")).alias("own"))
+    plan = stored(plan.join(wanted.groupBy("qid").agg(F.count(F.lit(1)).alias("all")), "qid").where("k = all").select("qid", "own", (F.col("k") - 1).alias("others")))
+    first = used.join(_small(plan.withColumnRenamed("own", "list_id")), "list_id").select("qid", "id", "others")
+    rest = wanted.join(plan.select("qid", "own"), "qid").where("list_id <> own").select("qid", "list_id")
+    asked = first.where("others > 0").join(_small(rest), "qid").select("qid", "id", "others", "list_id")
+    hits = asked.join(used, ["list_id", "id"], "left_semi").groupBy("qid", "id").agg(F.count(F.lit(1)).alias("n"), F.first("others").alias("others"))
+    return hits.where("n = others").select("qid", "id").union(first.where("others = 0").select("qid", "id"))
+
+
+def _small(side: DataFrame) -> DataFrame:
+    """A table of queries or lists, for all executors while it is counted to be small."""
+    return F.broadcast(side) if side.count() <= QUERY_ROWS else side
 
 
 def conjunctive_select(df: DataFrame, key: str, predicates: Mapping[str, Column | str], method: str = "mask") -> DataFrame:

@@ -41,11 +41,13 @@ def mask(postings: DataFrame, lists: list[str]) -> DataFrame:
 
 
 def semi_chain(postings: DataFrame, lists: list[str], order: list[str] | None = None, hint: str | None = None) -> DataFrame:
-    """The first list of the order, narrowed by one semi-join after another; by length unless an order is given."""
+    """The first list of the order, narrowed by one semi-join after another; by length unless an order is given.
+
+    A semi-join keeps the rows of its left side, so the first list's repeated postings are merged; no other list's matter.
+    """
     order = order or by_length(postings, lists)
     sides = [one_list(postings, x) for x in order]
-    if hint:
-        sides = [sides[0], *(s.hint(hint) for s in sides[1:])]
+    sides = [sides[0].distinct(), *(s.hint(hint) if hint else s for s in sides[1:])]
     return reduce(lambda a, b: a.join(b, "id", "left_semi"), sides)
 
 
@@ -53,7 +55,7 @@ def broadcast_chain(postings: DataFrame, lists: list[str]) -> DataFrame:
     """Semi-joins with broadcast sides as far as their length is bounded, shuffled hash joins for the rest."""
     n = lengths(postings, lists)
     order = sorted(lists, key=lambda x: (n[x], lists.index(x)))
-    out = one_list(postings, order[0])
+    out = one_list(postings, order[0]).distinct()
     for x in order[1:]:
         side = one_list(postings, x)
         out = out.join(F.broadcast(side) if n[x] <= BROADCAST_IDS else side.hint("shuffle_hash"), "id", "left_semi")
@@ -62,7 +64,7 @@ def broadcast_chain(postings: DataFrame, lists: list[str]) -> DataFrame:
 
 def and_tree(postings: DataFrame, lists: list[str], shape: str = "left_deep") -> DataFrame:
     """Pairwise semi-joins, smallest lists first, as a chain or a bushy tree."""
-    todo = [one_list(postings, x) for x in by_length(postings, lists)]
+    todo = [one_list(postings, x).distinct() for x in by_length(postings, lists)]
     while len(todo) > 1:
         if shape == "left_deep":
             todo = [todo[0].join(todo[1], "id", "left_semi"), *todo[2:]]

@@ -11,10 +11,11 @@ from pyspark.sql import functions as F
 
 from ..functions import summary as S
 from ..kernels import KERNELS
+from ..kernels.arrays import ARRAY_FORMS
 from ..kernels.stats import FIELDS
-from ..plans.partition import Ranges, build_blocks, build_runs, list_summaries, part_of, partition_exact, partition_sorted, partition_unsorted, slices, zones
+from ..plans.partition import Ranges, arrays_of, build_blocks, build_runs, list_summaries, part_of, partition_exact, partition_sorted, partition_unsorted, slices, zones
 from ..sources.tables import stored
-from .native import by_length, list_mask, one_list
+from .native import MASK_LISTS, by_length, list_mask, one_list
 
 STATS = ", ".join(f"{f} long" for f in FIELDS)
 MAX_SUB = 64
@@ -24,6 +25,34 @@ def chosen(postings: DataFrame, lists: list[str]) -> DataFrame:
     return postings.where(F.col("list_id").isin(lists) & F.col("id").isNotNull()).select("list_id", "id")
 
 
+def segments(rows: pa.Table, index: dict[str, int]) -> list[np.ndarray]:
+    """The ids of each list in the rows (list_id, ids) of one range."""
+    pieces: list[list[np.ndarray]] = [[] for _ in index]
+    for name, ids in zip(rows["list_id"].to_pylist(), arrays_of(rows["ids"]), strict=True):
+        pieces[index[name]].append(ids)
+    return [np.concatenate(some) if some else np.zeros(0, np.int64) for some in pieces]
+
+
+def meet(slices_: DataFrame, lists: list[str], method: str, bounds: list[int], middles: np.ndarray | None = None, **options) -> DataFrame:
+    """(id) of slices (part_id, list_id, ids), range by range, by the array form of a method.
+
+    middles: the summary's ids, for the medians of `quantile_split`.
+    """
+    form, index = ARRAY_FORMS[method], {x: i for i, x in enumerate(lists)}
+    edges = [None, *bounds, None]
+
+    def run(rows: pa.Table) -> pa.Table:
+        more = dict(options)
+        if method == "quantile_split" and middles is not None:
+            low, high = edges[rows["part_id"][0].as_py()], edges[rows["part_id"][0].as_py() + 1]
+            a = np.searchsorted(middles, low, "right") if low is not None else 0
+            more["middles"] = middles[a : np.searchsorted(middles, high, "right") if high is not None else len(middles)]
+        data = segments(rows, index)
+        return pa.table({"id": pa.array(form(data, **more) if all(map(len, data)) else np.zeros(0, np.int64), pa.int64())})
+
+    return slices_.groupBy("part_id").applyInArrow(run, "id long")
+
+
 def run_kernel(ranges: Ranges, lists: list[str], method: str, how: str = "search", **options) -> DataFrame:
     """(part_id, id, counters): the ids with null counters, and one row of counters for each range with null id."""
     kernel, items = KERNELS[method], ranges.summary.items() if method == "quantile_split" and ranges.summary.n else None
@@ -32,13 +61,8 @@ def run_kernel(ranges: Ranges, lists: list[str], method: str, how: str = "search
 
     def run(rows: pa.Table) -> pa.Table:
         part = rows["part_id"][0].as_py()
-        pieces: list[list[np.ndarray]] = [[] for _ in lists]
-        for name, ids in zip(rows["list_id"].to_pylist(), rows["ids"].to_pylist(), strict=True):
-            pieces[index[name]].append(np.array(ids, np.int64))
-        data = []
-        for some in pieces:
-            ids = np.concatenate(some) if some else np.zeros(0, np.int64)
-            data.append((ids if method == "hash_segments" else np.unique(ids)).tolist())
+        # lists are sets of ids: the counting kernel too takes a repeated posting once
+        data = [np.unique(ids).tolist() for ids in segments(rows, index)]
         more = dict(options)
         if items is not None:
             low, high = edges[part], edges[part + 1]
@@ -85,17 +109,13 @@ def sort_then(postings: DataFrame, lists: list[str], method: str = "quantile_spl
 
 
 def hash_segments(postings: DataFrame, lists: list[str], parts: int | None = None, eps: float | None = None, **options) -> DataFrame:
-    """Counting by range in one exchange: an id stays if the range's shortest segment has it and all lists count it."""
+    """Counting by range over unsorted lists: a table of the range's shortest segment, marked by one list after another.
+
+    The slices of the sorted runs move once. Ids that a list does not mark leave the table, so what is counted in the
+    end is what the shortest segment and all lists before had in common. Repeated postings do no harm.
+    """
     ranges = partition_unsorted(chosen(postings, lists), parts, eps, **options)
-    # one row for each range and list; bounded by ranges times lists of the query
-    cut = slices(ranges.runs, ranges.bounds)
-    sizes = cut.groupBy("part_id", "list_id").agg(F.sum(F.size("ids")).alias("n"))
-    full = sizes.groupBy("part_id").agg(F.count(F.lit(1)).alias("have"), F.min_by("list_id", F.struct("n", "list_id")).alias("build"))
-    full = full.where(F.col("have") == len(lists)).select("part_id", "build")
-    moved = cut.join(F.broadcast(full), "part_id").repartitionById(ranges.parts, F.col("part_id"))
-    rows = moved.select("part_id", (F.col("list_id") == F.col("build")).alias("own"), F.explode("ids").alias("id"))
-    counted = rows.groupBy("part_id", "id").agg(F.count(F.lit(1)).alias("n"), F.max("own").alias("own"))
-    return counted.where((F.col("n") == len(lists)) & F.col("own")).select("id")
+    return meet(slices(ranges.runs, ranges.bounds), lists, "hash_segments", ranges.bounds)
 
 
 def _share(s: S.Summary, low: int | None, high: int | None) -> float:
@@ -155,8 +175,16 @@ def leaf_masks(postings: DataFrame, lists: list[str], parts: int | None = None,
     return tagged.groupBy("leaf", "id").agg(F.bit_or(bit).alias("m")), leaves
 
 
-def quantile_split(postings: DataFrame, lists: list[str], **options) -> DataFrame:
-    """Per-leaf probing orders in one aggregation."""
+def quantile_split(postings: DataFrame, lists: list[str], parts: int | None = None, eps: float | None = None, t_qb: float | None = None, max_sub: int = MAX_SUB, **options) -> DataFrame:
+    """Pieces cut at the summary's medians, each with its own probing order; the slices of the blocks move once."""
+    ranges = partition_sorted(chosen(postings, lists), parts, eps, **options)
+    return meet(slices(ranges.runs, ranges.bounds), lists, "quantile_split", ranges.bounds, ranges.summary.v, t_qb=t_qb, max_sub=max_sub)
+
+
+def quantile_masks(postings: DataFrame, lists: list[str], **options) -> DataFrame:
+    """Per-leaf probing orders as bits of one aggregation in the JVM; beyond 62 lists the bits run out and arrays do it."""
+    if len(lists) > MASK_LISTS:
+        return quantile_split(postings, lists)
     masks, _ = leaf_masks(postings, lists, **options)
     return masks.where(F.col("m") == (1 << len(lists)) - 1).select("id")
 
@@ -176,14 +204,20 @@ def staged_semi(postings: DataFrame, lists: list[str], parts: int | None = None,
     tagged = rows.withColumn("leaf", part_of([b for b, _ in leaves[:-1]]))
     order = rows.sparkSession.createDataFrame([(i, s, x) for i, (_, o) in enumerate(leaves) for s, x in enumerate(o)], "leaf int, stage int, list_id string")
     staged = tagged.join(F.broadcast(order), ["leaf", "list_id"])
-    out = staged.where("stage = 0").select("leaf", "id")
+    out = staged.where("stage = 0").select("leaf", "id").distinct()
     for s in range(1, len(lists)):
         out = out.join(staged.where(F.col("stage") == s).select("leaf", "id"), ["leaf", "id"], "left_semi")
     return out.select("id")
 
 
-def micro_index(postings: DataFrame, lists: list[str], block_ids: int = 4_096, zone_rows: int = 200_000) -> DataFrame:
-    """Zones first: only blocks that overlap a block of the shortest list are read, lists in order of what is left of them."""
+def micro_index(postings: DataFrame, lists: list[str], parts: int | None = None, eps: float | None = None, block: int = 4_096, **options) -> DataFrame:
+    """Blocks of the shortest list, with the order of the others decided anew in each by what they have between its ends."""
+    ranges = partition_sorted(chosen(postings, lists), parts, eps, **options)
+    return meet(slices(ranges.runs, ranges.bounds), lists, "micro_index", ranges.bounds, block=block)
+
+
+def zone_semi(postings: DataFrame, lists: list[str], block_ids: int = 4_096, zone_rows: int = 200_000) -> DataFrame:
+    """Zones in the JVM: of sorted blocks only those that overlap a block of the shortest list are read and joined."""
     rows = chosen(postings, lists)
     order = by_length(rows, lists)
     blocks = stored(build_blocks(rows, block_ids))
@@ -198,7 +232,7 @@ def micro_index(postings: DataFrame, lists: list[str], block_ids: int = 4_096, z
             own = own.join(F.broadcast(spans), (F.col("hi") >= F.col("from_id")) & (F.col("lo") <= F.col("to_id")), "left_semi")
         candidates[x] = own
         left[x] = own.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
-    out = first.select(F.explode("ids").alias("id"))
+    out = first.select(F.explode("ids").alias("id")).distinct()
     for x in sorted(order[1:], key=lambda x: (left[x], order.index(x))):
         out = out.join(candidates[x].select(F.explode("ids").alias("id")), "id", "left_semi")
     return out
@@ -209,4 +243,4 @@ def load(postings: DataFrame, lists: list[str], bounds: list[int]) -> DataFrame:
     return chosen(postings, lists).groupBy(part_of(bounds).alias("part_id")).agg(F.count(F.lit(1)).alias("n"))
 
 
-__all__ = ["hash_segments", "kernel_plan", "leaf_masks", "list_mask", "load", "micro_index", "one_list", "probes_of", "quantile_split", "run_kernel", "sort_then", "staged_semi"]
+__all__ = ["hash_segments", "kernel_plan", "leaf_masks", "list_mask", "load", "meet", "micro_index", "one_list", "probes_of", "quantile_masks", "quantile_split", "run_kernel", "sort_then", "staged_semi", "zone_semi"]

@@ -18,6 +18,8 @@ PART_IDS = 4_000_000
 BUDGET_ITEMS = 1_000_000  # summary items that one task combines at once
 OPEN_RUNS = 64  # runs' worth of ids that a task may hold while lists interleave
 RUNS = "list_id string, run_id long, lo long, hi long, n long, ids array<long>"
+COARSE_PARTS = 256  # ranges that one summary cuts; more are cut inside them
+BLOCK_ROWS = 1_000_000  # blocks that one task numbers within a list
 CASE_BOUNDS = 4_096  # bounds that are worth an expression; beyond, an Arrow function searches them
 
 
@@ -83,6 +85,13 @@ def build_runs(postings: DataFrame, run_len: int = RUN_LEN) -> DataFrame:
     return postings.where("list_id is not null and id is not null").select("list_id", F.col("id").cast("long")).mapInArrow(run, RUNS)
 
 
+def arrays_of(column: pa.Array | pa.ChunkedArray) -> list[np.ndarray]:
+    """The lists of an Arrow column as arrays, without a copy of their ids."""
+    column = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
+    flat, at = column.values.to_numpy(zero_copy_only=False), column.offsets.to_numpy()
+    return [flat[a:b] for a, b in zip(at, at[1:], strict=False)]
+
+
 def build_blocks(postings: DataFrame, block_ids: int = RUN_LEN, partitions: int | None = None) -> DataFrame:
     """Runs that follow one another in each list: the postings are put in order of (list, id) first."""
     by = ["list_id", "id"]
@@ -104,8 +113,10 @@ def _batch(parts: list[S.Summary], names: list | None = None) -> pa.Table:
 
 
 def _summaries_of(rows: pa.Table) -> list[S.Summary]:
-    cols = [rows[c].to_pylist() for c in ("n", "eps", "v", "rmin", "rmax")]
-    return [S.Summary(n, e, *(np.array(x, np.int64) for x in arrays)) for n, e, *arrays in zip(*cols, strict=True)]
+    if not len(rows):
+        return []
+    cols = [rows["n"].to_pylist(), rows["eps"].to_pylist(), *(arrays_of(rows[c]) for c in ("v", "rmin", "rmax"))]
+    return [S.Summary(n, e, *arrays) for n, e, *arrays in zip(*cols, strict=True)]
 
 
 def summaries(runs: DataFrame, eps: float) -> DataFrame:
@@ -113,7 +124,7 @@ def summaries(runs: DataFrame, eps: float) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            parts = [S.from_sorted(np.array(x), eps) for x in batch.column("ids").to_pylist()]
+            parts = [S.from_sorted(x, eps) for x in arrays_of(batch.column("ids"))]
             yield from _batch(parts, batch.column("list_id").to_pylist()).to_batches()
 
     return runs.select("list_id", "ids").mapInArrow(run, "list_id string, " + S.SCHEMA)
@@ -152,54 +163,96 @@ def _cores(df: DataFrame) -> int:
     return df.sparkSession.sparkContext.defaultParallelism
 
 
-def partition_unsorted(
-    postings: DataFrame, parts: int | None = None, eps: float | None = None, run_len: int = RUN_LEN, part_ids: int = PART_IDS, budget_items: int = BUDGET_ITEMS, fan_in: int = 2,
-) -> Ranges:
-    """Ranges over unsorted lists: sorted runs, a summary of each, one phase of combining or several with pruning."""
-    runs = stored(build_runs(postings, run_len))
+def _ranges(runs: DataFrame, parts: int | None, eps: float | None, part_ids: int, budget_items: int, fan_in: int, combine=None) -> Ranges:
+    """Ranges from stored runs: summaries where the runs are, one phase of combining or several with pruning.
+
+    Beyond COARSE_PARTS ranges the summary cuts that many, and each of them is cut by summaries of its own, so
+    that no summary has to keep all ids.
+    """
     count, total = runs.agg(F.count(F.lit(1)), F.coalesce(F.sum("n"), F.lit(0))).first()
-    parts = parts or S.unsorted_parts(total, part_ids)
-    eps = eps or min(0.01, S.eps_for(parts))
+    cores = _cores(runs)
+    parts = parts or max(cores, S.unsorted_parts(total, part_ids))
+    coarse = min(parts, COARSE_PARTS)
+    eps = eps or min(0.01, S.eps_for(coarse))
     if count * (1 / (2 * eps) + 1) < budget_items:
-        whole, _ = combine_tree(summaries(runs, eps), _cores(postings))
+        whole = combine(eps) if combine else combine_tree(summaries(runs, eps), cores)[0]
     else:
         own, size, _ = S.budget(eps, count, fan_in)
-        whole, _ = combine_tree(summaries(runs, own), _cores(postings), size or None, budget_items)
-    return Ranges(S.bounds(whole, parts), whole, runs, total)
+        whole, _ = combine_tree(summaries(runs, own), cores, size or None, budget_items)
+    bounds = S.bounds(whole, coarse)
+    if parts > coarse:
+        bounds = sorted({*bounds, *_inner_bounds(runs, bounds, -(-parts // coarse))})
+    return Ranges(bounds, whole, runs, total)
+
+
+def _inner_bounds(runs: DataFrame, bounds: list[int], parts: int) -> list[int]:
+    """Bounds that cut each range into `parts`: summaries of the runs' pieces, combined range by range."""
+    eps = min(0.01, S.eps_for(parts))
+
+    def pieces(batches):
+        for batch in batches:
+            found, of = [], []
+            for ids in arrays_of(batch.column("ids")):
+                at = S.locate(ids, bounds)
+                for p in np.flatnonzero(np.diff(at)):
+                    found.append(S.from_sorted(ids[at[p] : at[p + 1]], eps))
+                    of.append(int(p))
+            yield from _batch(found).append_column("part_id", pa.array(of, pa.int64())).to_batches()
+
+    def cut(rows: pa.Table) -> pa.Table:
+        return pa.table({"bound": pa.array(S.bounds(S.combine(*_summaries_of(rows)), parts), pa.int64())})
+
+    found = runs.select("ids").mapInArrow(pieces, S.SCHEMA + ", part_id long").groupBy("part_id").applyInArrow(cut, "bound long")
+    return found.toArrow()["bound"].to_pylist()
+
+
+def partition_unsorted(
+    postings: DataFrame, parts: int | None = None, eps: float | None = None, run_len: int = RUN_LEN, part_ids: int = PART_IDS, budget_items: int = BUDGET_ITEMS, fan_in: int = 2,
+) -> Ranges:
+    """Ranges over unsorted lists: sorted runs, a summary of each, one phase of combining or several with pruning."""
+    return _ranges(stored(build_runs(postings, run_len)), parts, eps, part_ids, budget_items, fan_in)
 
 
 def core_of_blocks(blocks: DataFrame, cores: int) -> DataFrame:
-    """Blocks with the core that summarises them.
+    """Blocks with the core that combines their summaries.
 
     With as many lists as cores or more, each core gets whole lists; with fewer, the longest are cut into
-    contiguous chunks, so that every core gets about an equal share.
+    contiguous chunks, so that every core gets about an equal share; into chunks by hash where blocks are very many.
     """
-    lengths = blocks.groupBy("list_id").agg(F.sum("n").alias("n")).orderBy("list_id").collect()
+    lengths = blocks.groupBy("list_id").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("blocks")).orderBy("list_id").collect()
     if len(lengths) >= cores:
         return blocks.withColumn("core", F.pmod(F.xxhash64("list_id"), F.lit(cores)).cast("int"))
+    if max((r.blocks for r in lengths), default=0) > BLOCK_ROWS:
+        return blocks.withColumn("core", F.pmod(F.xxhash64("list_id", "lo", "hi"), F.lit(cores)).cast("int"))
     plan = S.greedy_chunks([r.n for r in lengths], cores)
     rows = [(lengths[i].list_id, a, b, core) for core, chunks in enumerate(plan) for i, a, b in chunks]
     chunks = blocks.sparkSession.createDataFrame(rows, "list_id string, first long, past long, core int")
-    start = F.coalesce(F.sum("n").over(Window.partitionBy("list_id").orderBy("lo", "run_id").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    start = F.coalesce(F.sum("n").over(Window.partitionBy("list_id").orderBy("lo", "hi").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     placed = blocks.withColumn("start", start)
     # a block goes to the core of its first id; at most k + cores chunks are sent around
     return placed.join(F.broadcast(chunks), "list_id").where("start >= first and start < past").drop("first", "past", "start")
 
 
-def partition_sorted(postings: DataFrame, parts: int | None = None, eps: float | None = None, block_ids: int = RUN_LEN) -> Ranges:
-    """Ranges over sorted lists: every core combines the summaries of its blocks, and the driver those of the cores."""
-    blocks = stored(build_blocks(postings, block_ids))
-    cores = _cores(postings)
-    parts = parts or cores
-    eps = eps or min(0.01, S.eps_for(parts))
-    total = blocks.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+def partition_sorted(postings: DataFrame, parts: int | None = None, eps: float | None = None, block_ids: int = RUN_LEN, part_ids: int = PART_IDS, budget_items: int = BUDGET_ITEMS) -> Ranges:
+    """Ranges over sorted lists: blocks are summarised where they are, every core combines its share of the summaries.
+
+    Ids stay in place and are not sorted again: rows that come in order make blocks that follow one another, others
+    make overlapping ones, which the summaries bear.
+    """
+    blocks = stored(build_runs(postings, block_ids))
+
+    def combine(eps: float) -> S.Summary:
+        named = _summaries_with_ends(blocks, eps)
+        own = core_of_blocks(named, _cores(postings)).groupBy("core").applyInArrow(lambda rows: _batch([S.combine(*_summaries_of(rows))]), S.SCHEMA)
+        return S.combine(*_summaries_of(own.toArrow()))
+
+    return _ranges(blocks, parts, eps, part_ids, budget_items, 2, combine)
 
-    def run(rows: pa.Table) -> pa.Table:
-        return _batch([S.combine(*(S.from_sorted(np.array(x), eps) for x in rows["ids"].to_pylist()))])
 
-    own = core_of_blocks(blocks, cores).select("core", "ids").groupBy("core").applyInArrow(run, S.SCHEMA)
-    whole = S.combine(*_summaries_of(own.toArrow()))
-    return Ranges(S.bounds(whole, parts), whole, blocks, total)
+def _summaries_with_ends(blocks: DataFrame, eps: float) -> DataFrame:
+    """Summaries of blocks with the list and the first and last id: (list_id, lo, hi, n, eps, v, rmin, rmax)."""
+    rows = stored(summaries(blocks, eps))
+    return rows.withColumn("lo", F.element_at("v", 1)).withColumn("hi", F.element_at("v", -1))
 
 
 def partition_exact(postings: DataFrame, parts: int, buckets: int = 4_096) -> list[int]:
@@ -222,12 +275,23 @@ def partition_exact(postings: DataFrame, parts: int, buckets: int = 4_096) -> li
     return sorted({r.id for r in ranked.join(F.broadcast(goal), ["b", "r"]).select("id").collect()})
 
 
-def partition_builtin(postings: DataFrame, parts: int, accuracy: int = 10_000) -> list[int]:
-    """Bounds from Spark's own quantile sketch."""
+SKETCHES = ("percentile_approx", "approx_quantile", "kll")
+
+
+def partition_builtin(postings: DataFrame, parts: int, accuracy: int = 10_000, how: str = "percentile_approx") -> list[int]:
+    """Bounds from one of Spark's own quantile sketches."""
     if parts <= 1:
         return []
-    found = postings.agg(F.percentile_approx("id", [i / parts for i in range(1, parts)], accuracy)).first()[0]
-    return sorted(set(found or []))
+    shares = [i / parts for i in range(1, parts)]
+    if how == "approx_quantile":
+        found = postings.approxQuantile("id", shares, 1 / accuracy)
+    elif how == "kll":
+        sketch = F.kll_sketch_agg_bigint("id", F.lit(800))
+        row = postings.where("id is not null").agg(F.count(F.lit(1)).alias("n"), sketch.alias("s")).where("n > 0").select(F.kll_sketch_get_quantile_bigint("s", F.array(*map(F.lit, shares))).alias("q")).first()
+        found = row.q if row else []
+    else:
+        found = postings.agg(F.percentile_approx("id", shares, accuracy)).first()[0]
+    return sorted({int(x) for x in found or []})
 
 
 def part_of(bounds: list[int], column: str = "id") -> Column:
@@ -261,20 +325,20 @@ def slices(runs: DataFrame, bounds: list[int], how: str = "search") -> DataFrame
     def run(batches):
         for batch in batches:
             parts, names, out = [], [], []
-            for name, ids in zip(batch.column("list_id").to_pylist(), batch.column("ids").to_pylist(), strict=True):
-                ids = np.array(ids, np.int64)
+            for name, ids in zip(batch.column("list_id").to_pylist(), arrays_of(batch.column("ids")), strict=True):
                 if how == "scan":
                     edges = [None, *bounds, None]
-                    pieces = [S.filter_scan(ids, a, b) for a, b in zip(edges, edges[1:], strict=False)]
+                    pieces = [(p, S.filter_scan(ids, a, b)) for p, (a, b) in enumerate(zip(edges, edges[1:], strict=False))]
                 else:
                     at = S.locate(ids, bounds)
-                    pieces = [ids[a:b] for a, b in zip(at, at[1:], strict=False)]
-                for p, piece in enumerate(pieces):
+                    pieces = [(p, ids[at[p] : at[p + 1]]) for p in np.flatnonzero(np.diff(at)).tolist()]
+                for p, piece in pieces:
                     if len(piece):
                         parts.append(p)
                         names.append(name)
                         out.append(piece)
-            yield pa.RecordBatch.from_arrays([pa.array(parts, pa.int32()), pa.array(names, pa.string()), pa.array(out, pa.list_(pa.int64()))], ["part_id", "list_id", "ids"])
+            lists = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, out)]).astype(np.int32)), pa.array(np.concatenate(out) if out else np.zeros(0, np.int64)))
+            yield pa.RecordBatch.from_arrays([pa.array(parts, pa.int32()), pa.array(names, pa.string()), lists], ["part_id", "list_id", "ids"])
 
     return runs.select("list_id", "ids").mapInArrow(run, "part_id int, list_id string, ids array<long>")
 

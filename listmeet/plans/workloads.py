@@ -121,12 +121,15 @@ WORKLOADS: dict[str, Workload] = {
 }
 
 
+LOG_QUERIES = 1_000  # queries of each size
+
+
 def event_types(spark: SparkSession, sf_dir: str) -> list[str]:
     """The event types, a handful of names."""
     return [r[0] for r in table(spark, sf_dir, "events").select("event_type").where("event_type is not null").distinct().orderBy("event_type").collect()]
 
 
-def query_log(spark: SparkSession, sf_dir: str, k: int, queries: int = 100) -> DataFrame:
+def query_log(spark: SparkSession, sf_dir: str, k: int, queries: int = LOG_QUERIES) -> DataFrame:
     """(qid, list_id): k terms for each query, by their rank in document frequency; ranks repeat with the query number."""
     docs = table(spark, sf_dir, "documents")
     df = P.term_postings(docs, "doc_id").groupBy("list_id").agg(F.count(F.lit(1)).alias("df"))
@@ -139,7 +142,7 @@ def query_log(spark: SparkSession, sf_dir: str, k: int, queries: int = 100) -> D
     return q.select("qid", F.explode(places).alias("rank")).join(F.broadcast(ranked), "rank").select("qid", "list_id")
 
 
-def query_log_sql(k: int, first_qid: int = 0, queries: int = 100) -> str:
+def query_log_sql(k: int, first_qid: int = 0, queries: int = LOG_QUERIES) -> str:
     """The (qid, id) results of the log's queries of size k, as a WITH-less SELECT over the common tables of LOG_SQL."""
     return f"""SELECT qid + {first_qid} AS qid, id FROM (
   SELECT q.qid, p.id, p.list_id FROM (SELECT range AS qid FROM range({queries})) q, (SELECT range AS j FROM range({k})) js

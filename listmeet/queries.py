@@ -41,7 +41,7 @@ def query(name: str, sql: str | None = None):
 # Methods. Adaptive baselines exist as kernels; methods with a set form run as such, and once more as a kernel.
 METHODS = {
     "micro_index": {"method": "micro_index"}, "micro_index_kernel": {"method": "micro_index", "kernel": True},
-    "quantile_split": {"method": "quantile_split"}, "quantile_split_kernel": {"method": "quantile_split", "kernel": True}, "staged_semi": {"method": "staged_semi"},
+    "quantile_split": {"method": "quantile_split"}, "quantile_split_kernel": {"method": "quantile_split", "kernel": True}, "staged_semi": {"method": "staged_semi"}, "quantile_masks": {"method": "quantile_masks"}, "zone_semi": {"method": "zone_semi"},
     "hash_segments": {"method": "hash_segments", "presorted": False}, "hash_segments_kernel": {"method": "hash_segments", "kernel": True, "presorted": False},
     "small_adaptive": {"method": "small_adaptive"}, "prob_probe": {"method": "prob_probe"}, "round_robin": {"method": "round_robin"},
     "linear_merge": {"method": "linear_merge"}, "linear_merge_kernel": {"method": "linear_merge", "kernel": True},
@@ -64,14 +64,18 @@ for _w in METHOD_WORKLOADS:
         query(f"{_w}__{_m}", WORKLOADS[_w].sql())(_run(_w, **_how))
 for _k in (2, 4, 8, 16):
     _w = f"w_uniform_k{_k}_s10"
-    query(f"w_unsorted_k{_k}", WORKLOADS[_w].sql())(_run(_w, method="hash_segments", presorted=False, run_len=4_096))
-    query(f"w_unsorted_text_k{_k}", WORKLOADS[f"w_text_top{_k}"].sql())(_run(f"w_text_top{_k}", method="hash_segments", presorted=False, run_len=512))
+    query(f"w_unsorted_k{_k}", WORKLOADS[_w].sql())(_run(_w, method="hash_segments", presorted=False, run_len=4_096, parts=8))
+    query(f"w_unsorted_text_k{_k}", WORKLOADS[f"w_text_top{_k}"].sql())(_run(f"w_text_top{_k}", method="hash_segments", presorted=False, run_len=512, parts=8))
 query("w_uniform_k16_p8", WORKLOADS["w_uniform_k16_s10"].sql())(_run("w_uniform_k16_s10", method="quantile_split", kernel=True, parts=8))
 query("w_serial_k8", WORKLOADS["w_uniform_k8_s10"].sql())(_run("w_uniform_k8_s10", method="small_adaptive", parts=1))
 query("w_multi_phase", WORKLOADS["w_uniform_k8_s10"].sql())(
-    lambda s, d: intersect(WORKLOADS["w_uniform_k8_s10"].postings(s, d), WORKLOADS["w_uniform_k8_s10"].lists, "hash_segments", False, run_len=512, budget_items=2_000, fan_in=4)
+    lambda s, d: intersect(WORKLOADS["w_uniform_k8_s10"].postings(s, d), WORKLOADS["w_uniform_k8_s10"].lists, "hash_segments", False, run_len=512, budget_items=2_000, fan_in=4, parts=8)
 )
-query("w_locate_by_scan", WORKLOADS["w_uniform_k8_s10"].sql())(_run("w_uniform_k8_s10", method="hash_segments", kernel=True, presorted=False, locate="scan", build="first"))
+query("w_locate_by_scan", WORKLOADS["w_uniform_k8_s10"].sql())(_run("w_uniform_k8_s10", method="hash_segments", kernel=True, presorted=False, locate="scan", build="first", parts=8))
+
+
+# more ranges than one summary cuts
+query("w_many_ranges", WORKLOADS["w_uniform_k8_s10"].sql())(_run("w_uniform_k8_s10", method="quantile_split", parts=1_000))
 
 
 @query("w_large_k4", "WITH u AS (SELECT range AS id FROM range((SELECT 10 * count(*) FROM orders))) SELECT id FROM u WHERE id % 2 = 0 AND id % 3 = 0 AND id % 5 < 4 AND id % 7 < 6")
@@ -158,8 +162,8 @@ def _balance(how: str) -> Query:
         rows = stored(w.postings(s, d))
         if how == "exact":
             bounds = part.partition_exact(rows, 8)
-        elif how == "builtin":
-            bounds = part.partition_builtin(rows, 8)
+        elif how in part.SKETCHES:
+            bounds = part.partition_builtin(rows, 8, how=how)
         else:
             make = part.partition_sorted if how == "sorted" else part.partition_unsorted
             bounds = make(rows, 8, 0.01).bounds
@@ -168,7 +172,7 @@ def _balance(how: str) -> Query:
     return run
 
 
-for _how in ("sorted", "unsorted", "exact", "builtin"):
+for _how in ("sorted", "unsorted", "exact", *part.SKETCHES):
     query(f"m_load_disparity__{_how}")(_balance(_how))
 
 
@@ -250,22 +254,23 @@ def _stored_postings(s: SparkSession, rows: DataFrame) -> DataFrame:
 def _roundtrip(kind: str) -> Query:
     def run(s: SparkSession, d: str) -> DataFrame:
         path = _path(s)
-        rows = table(s, d, "nation").select(F.col("n_nationkey").cast("long").alias("k"), "n_name")
-        rows.write.option("header", True).format(kind).save(path)
-        return read_text(s, path, kind, "k long, n_name string")
+        _FOUR.postings(s, d).write.option("header", True).format(kind).save(path)
+        return read_text(s, path, kind, "list_id string, id long")
 
     return run
 
 
 for _kind in ("csv", "json", "orc", "parquet"):
-    query(f"sink_roundtrip_{_kind}", "SELECT CAST(n_nationkey AS BIGINT) AS k, n_name FROM nation")(_roundtrip(_kind))
+    query(f"sink_roundtrip_{_kind}", f"SELECT list_id, id FROM {_P4}")(_roundtrip(_kind))
 
 
 @query("sink_bucketed_join", _FOUR.sql())
 def _bucketed(s: SparkSession, d: str) -> DataFrame:
     name = "postings_" + uuid.uuid4().hex
     write_bucketed(_FOUR.postings(s, d), name)
-    return native.semi_chain(s.table(name), _FOUR.lists)
+    found = stored(native.semi_chain(s.table(name), _FOUR.lists))
+    s.sql(f"DROP TABLE {name}")
+    return found
 
 
 for _name, _where in {
@@ -276,7 +281,8 @@ query("f_json", "SELECT event_id AS id FROM events WHERE CAST(json_extract_strin
     lambda s, d: table(s, d, "events").where(F.get_json_object("props", "$.k").cast("long") < 50).select(F.col("event_id").alias("id"))
 )
 
-for _name, _hint in (("j_semi_chain", None), ("j_bhj", "broadcast"), ("j_shj", "shuffle_hash"), ("j_smj", "merge")):
+query("j_bhj", _FOUR.sql())(lambda s, d: native.broadcast_chain(_FOUR.postings(s, d), _FOUR.lists))
+for _name, _hint in (("j_semi_chain", None), ("j_shj", "shuffle_hash"), ("j_smj", "merge")):
     query(_name, _FOUR.sql())(lambda s, d, h=_hint: native.semi_chain(_FOUR.postings(s, d), _FOUR.lists, hint=h))
 query("j_anti", f"WITH p AS {_P4} {_THE} EXCEPT SELECT id FROM p WHERE list_id = 'of'")(
     lambda s, d: native.one_list(_FOUR.postings(s, d), "the").join(native.one_list(_FOUR.postings(s, d), "of"), "id", "left_anti")
@@ -298,6 +304,7 @@ def _as_of(events: DataFrame) -> DataFrame:
     return rows.withColumn("last_purchase", bought).where("event_type = 'click'").select("event_id", "last_purchase")
 
 
+# A zone holds ids of one hundred only, so a point or a zone can meet zones of its own hundred alone: an equi-join with a range test.
 def _zone_rows(s: SparkSession, d: str, name: str) -> DataFrame:
     ids = native.one_list(_FOUR.postings(s, d), name).withColumn("b", F.floor(F.col("id") / 100))
     return ids.groupBy("b").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.count(F.lit(1)).alias("n"))
@@ -305,10 +312,10 @@ def _zone_rows(s: SparkSession, d: str, name: str) -> DataFrame:
 
 _ZONES = "SELECT id // 100 AS b, min(id) AS lo, max(id) AS hi, count(*) AS n FROM p WHERE list_id = '{}' GROUP BY id // 100"
 query("j_range_zone", f"WITH p AS {_P4}, z AS ({_ZONES.format('of')}) SELECT p.id, z.b FROM p JOIN z ON p.id BETWEEN z.lo AND z.hi WHERE p.list_id = 'the'")(
-    lambda s, d: native.one_list(_FOUR.postings(s, d), "the").join(F.broadcast(_zone_rows(s, d, "of")), F.expr("id BETWEEN lo AND hi")).select("id", "b")
+    lambda s, d: native.one_list(_FOUR.postings(s, d), "the").withColumn("b", F.floor(F.col("id") / 100)).join(_zone_rows(s, d, "of"), "b").where("id BETWEEN lo AND hi").select("id", "b")
 )
 query("j_overlap", f"WITH p AS {_P4}, x AS ({_ZONES.format('the')}), y AS ({_ZONES.format('of')}) SELECT x.b AS b1, y.b AS b2 FROM x JOIN y ON x.lo <= y.hi AND y.lo <= x.hi")(
-    lambda s, d: _zone_rows(s, d, "the").alias("x").join(F.broadcast(_zone_rows(s, d, "of").alias("y")), F.expr("x.lo <= y.hi AND y.lo <= x.hi")).select(F.col("x.b").alias("b1"), F.col("y.b").alias("b2"))
+    lambda s, d: _zone_rows(s, d, "the").alias("x").join(_zone_rows(s, d, "of").alias("y"), F.expr("x.b = y.b AND x.lo <= y.hi AND y.lo <= x.hi")).select(F.col("x.b").alias("b1"), F.col("y.b").alias("b2"))
 )
 
 query("a_count_k", _FOUR.sql())(lambda s, d: _FOUR.postings(s, d).groupBy("id").agg(F.count(F.lit(1)).alias("n")).where("n = 4").select("id"))
@@ -379,6 +386,15 @@ query("s_sorted", f"SELECT list_id, id FROM {_P4} ORDER BY list_id, id")(lambda
 query("set_intersect_k", _FOUR.sql())(lambda s, d: native.set_intersect(_FOUR.postings(s, d), _FOUR.lists))
 query("set_union_k", f"SELECT DISTINCT id FROM {_P4}")(lambda s, d: _FOUR.postings(s, d).select("id").distinct())
 query("set_except", f"WITH p AS {_P4} {_THE} EXCEPT SELECT id FROM p WHERE list_id = 'to'")(lambda s, d: native.one_list(_FOUR.postings(s, d), "the").subtract(native.one_list(_FOUR.postings(s, d), "to")))
+_KEYS = "SELECT l_partkey AS id FROM lineitem WHERE l_returnflag = "
+
+
+def _flagged(s: SparkSession, d: str, flag: str) -> DataFrame:
+    return table(s, d, "lineitem").where(F.col("l_returnflag") == flag).select(F.col("l_partkey").alias("id"))
+
+
+query("set_intersect_all", f"{_KEYS}'A' INTERSECT ALL {_KEYS}'R'")(lambda s, d: _flagged(s, d, "A").intersectAll(_flagged(s, d, "R")))
+query("set_except_all", f"{_KEYS}'A' EXCEPT ALL {_KEYS}'R'")(lambda s, d: _flagged(s, d, "A").exceptAll(_flagged(s, d, "R")))
 query("set_t_of_k", f"SELECT id, count(*) AS n_lists FROM {_P4} GROUP BY id HAVING count(*) >= 3")(lambda s, d: native.at_least(_FOUR.postings(s, d), _FOUR.lists, 3))
 query("set_symdiff", f"SELECT id FROM {_P4} GROUP BY id HAVING count(*) % 2 = 1")(lambda s, d: native.at_least(_FOUR.postings(s, d), _FOUR.lists, 1).where("n_lists % 2 = 1").select("id"))
 
@@ -479,7 +495,7 @@ query("st_sliding", f"""SELECT CAST(epoch(time_bucket(INTERVAL 1 DAY, ts, TIMEST
     _windowed(lambda: F.window("at", "2 days", "1 day"))
 )
 query("st_running", f"SELECT user_id FROM events WHERE user_id IS NOT NULL GROUP BY user_id {_FULL}")(lambda s, d: st.run_to_end(st.running_masks(st.event_stream(s, d), event_types(s, d)), "append"))
-query("st_dedup", "SELECT DISTINCT user_id, event_type FROM events")(lambda s, d: st.run_to_end(st.event_stream(s, d).select("user_id", "event_type").dropDuplicates(), "append"))
+query("st_dedup", "SELECT DISTINCT user_id, event_type FROM events")(lambda s, d: st.run_to_end(st.first_seen(st.event_stream(s, d), ["user_id", "event_type"]), "append"))
 query("st_static_semi", "SELECT event_id FROM events WHERE user_id IN (SELECT c_custkey FROM customer WHERE c_mktsegment = 'BUILDING')")(
     lambda s, d: st.run_to_end(st.event_stream(s, d).join(table(s, d, "customer").where("c_mktsegment = 'BUILDING'"), F.col("user_id") == F.col("c_custkey"), "left_semi").select("event_id"), "append")
 )

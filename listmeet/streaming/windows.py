@@ -1,6 +1,6 @@
 """Intersections over event streams: which users were seen with all event types.
 
-A bounded source is read with availableNow into a table, which is returned; event times are UTC timestamps.
+A bounded source is read with availableNow into a stored table, which is returned; event times are UTC timestamps.
 """
 
 from __future__ import annotations
@@ -24,11 +24,17 @@ def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def run_to_end(stream: DataFrame, mode: str) -> DataFrame:
-    """All of a bounded stream's output as a table."""
-    spark, name = stream.sparkSession, "stream_" + uuid.uuid4().hex
-    query = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", f"{shared_dir(spark)}/{name}").trigger(availableNow=True).start()
+    """All of a bounded stream's output as a table in shared storage: each batch of appended rows, or the last complete one."""
+    spark, path = stream.sparkSession, f"{shared_dir(stream.sparkSession)}/{uuid.uuid4().hex}"
+    spark.createDataFrame([], stream.schema).write.parquet(f"{path}/rows/batch=-1")
+
+    def write(batch: DataFrame, number: int) -> None:
+        # the batch number in the path makes a repeated batch replace itself
+        batch.write.mode("overwrite").parquet(f"{path}/rows/batch={number if mode == 'append' else -1}")
+
+    query = stream.writeStream.outputMode(mode).foreachBatch(write).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.table(name)
+    return spark.read.schema(stream.schema).parquet(f"{path}/rows").select(*stream.columns)
 
 
 def type_mask(types: list[str]):
@@ -41,25 +47,39 @@ def users_with_all(stream: DataFrame, types: list[str], window) -> DataFrame:
     return marked.where(F.col("m") == (1 << len(types)) - 1).select(F.unix_seconds(F.col("w.start")).alias("start"), "user_id")
 
 
-def running_masks(stream: DataFrame, types: list[str]) -> DataFrame:
-    """(user_id): users seen with every type at any time, each named once, from a mask kept in state."""
+HORIZON_DAYS = 400  # a key that is not seen for so long is forgotten
+
+
+def first_seen(stream: DataFrame, keys: list[str], days: int = HORIZON_DAYS) -> DataFrame:
+    """The keys, each once within the horizon; older state is dropped."""
+    return stream.withWatermark("at", f"{days} days").dropDuplicatesWithinWatermark(keys).select(*keys)
+
+
+def running_masks(stream: DataFrame, types: list[str], days: int = HORIZON_DAYS) -> DataFrame:
+    """(user_id): users seen with every type, each named once, from a mask kept in state; users out of sight are forgotten."""
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-    full, index = (1 << len(types)) - 1, {t: i for i, t in enumerate(types)}
+    full, index, horizon = (1 << len(types)) - 1, {t: i for i, t in enumerate(types)}, days * 86_400_000
 
     def step(key, frames, state: GroupState):
         import pandas as pd
 
+        if state.hasTimedOut:
+            state.remove()
+            return
         mask = state.get[0] if state.exists else 0
-        before = mask
+        before, last = mask, 0
         for frame in frames:
+            last = max(last, int(frame["at"].max().timestamp() * 1_000))
             for t in frame["event_type"].dropna().unique():
                 if t in index:
                     mask |= 1 << index[t]
         state.update((mask,))
+        state.setTimeoutTimestamp(max(last, state.getCurrentWatermarkMs()) + horizon)
         yield pd.DataFrame({"user_id": [key[0]] if mask == full != before else []}, dtype="int64")
 
-    return stream.where("user_id is not null").groupBy("user_id").applyInPandasWithState(step, "user_id long", "mask long", "append", GroupStateTimeout.NoTimeout)
+    rows = stream.where("user_id is not null and at is not null").withWatermark("at", "1 hour")
+    return rows.groupBy("user_id").applyInPandasWithState(step, "user_id long", "mask long", "append", GroupStateTimeout.EventTimeTimeout)
 
 
 def append_blocks(stream: DataFrame, list_column: str, id_column: str, path: str) -> None:

@@ -48,11 +48,18 @@ def small(spark, lists):
     return spark.createDataFrame([(n, i) for n, x in lists.items() for i in x], "list_id string, id long")
 
 
-@pytest.mark.parametrize("method", ["mask", "quantile_split", "hash_segments", "micro_index", "static_order", "small_adaptive", "linear_merge"])
+@pytest.mark.parametrize("method", [*SET_FORMS, "sort_then_quantile_split", *KERNELS])
+def test_repeated_postings_count_once(spark, method):
+    rows = small(spark, {"a": [3, 3, 1, 8, 8, 8], "b": [1, 5, 6, 7, 8], "c": [8, 1, 1, 8, 9]})
+    for kernel in (True, False) if method in KERNELS and method in SET_FORMS else (None,):
+        assert ids(intersect(rows, ["a", "b"], method, kernel=kernel)) == {1, 8}
+        assert ids(intersect(rows, ["c", "a", "b"], method, kernel=kernel)) == {1, 8}
+
+
+@pytest.mark.parametrize("method", ["mask", "quantile_split", "hash_segments", "micro_index", "static_order", "small_adaptive", "linear_merge", "quantile_masks", "zone_semi"])
 def test_edge_lists(spark, method):
     top = 2**63 - 1
     rows = small(spark, {"a": [1, 2, 3, 3, None, -5, top], "b": [3, top, -5], "c": [9], "d": [None]})
-    rows = rows.distinct()
     assert ids(intersect(rows, ["a", "b"], method)) == {3, -5, top}
     assert ids(intersect(rows, ["a"], method)) == {1, 2, 3, -5, top}
     assert ids(intersect(rows, ["a", "c"], method)) == set()
@@ -125,8 +132,9 @@ def test_part_expression_equals_function(spark):
 def test_many_queries(spark):
     rows = small(spark, {"a": [1, 2, 3, 4], "b": [2, 3, 4], "c": [3, 9]})
     log = spark.createDataFrame([(1, "a"), (1, "b"), (2, "a"), (2, "b"), (2, "c"), (3, "c"), (4, "a"), (4, "none")], "qid long, list_id string")
-    got = {(r.qid, r.id) for r in intersect_many(rows, log).collect()}
-    assert got == {(1, 2), (1, 3), (1, 4), (2, 3), (3, 3), (3, 9)}
+    for some in (rows, rows.union(rows)):
+        got = [(r.qid, r.id) for r in intersect_many(some, log).collect()]
+        assert sorted(got) == [(1, 2), (1, 3), (1, 4), (2, 3), (3, 3), (3, 9)]
 
 
 def test_uses(spark):
@@ -154,5 +162,48 @@ def test_plans(spark, lopsided):
     rows, lists, _, _ = lopsided
     mask = plan_of(native.mask(rows, lists))
     assert mask.count("Exchange") == 1 and "partial_bit_or" in mask and "PushedFilters: [In(list_id" in mask
-    for df in (ranged.hash_segments(rows, lists, parts=4), ranged.quantile_split(rows, lists, parts=4)):
-        assert "Cartesian" not in plan_of(df) and "SinglePartition" not in plan_of(df)
+    for form in (ranged.hash_segments, ranged.quantile_split, ranged.micro_index):
+        plan = plan_of(form(rows, lists, parts=4))
+        # the slices of the stored runs move once, as arrays
+        assert plan.count("Exchange") == 1 and "hashpartitioning(part_id" in plan and "SinglePartition" not in plan
+
+
+def test_sorted_lists_are_summarised_where_they_are(spark, lopsided):
+    rows, lists, _, _ = lopsided
+    blocks = stored(part.build_runs(rows, 64))
+    assert "Exchange" not in plan_of(part.build_runs(rows, 64)) and "Exchange" not in plan_of(part.summaries(blocks, 0.01))
+    own = part.core_of_blocks(part._summaries_with_ends(blocks, 0.01), 4)
+    assert "ids" not in own.columns  # what meets on a core is summaries
+
+
+def test_stored_index_needs_no_exchange_of_blocks(spark, lopsided, tmp_path):
+    from listmeet.operators.index import PostingIndex
+
+    rows, lists, want, _ = lopsided
+    index = PostingIndex.build(rows, str(tmp_path / "index"), 6, 0.01)
+    for method in ("hash_segments", "micro_index", "quantile_split"):
+        df = index.intersect(lists, method)
+        assert ids(df) == want
+        # the plan's exchanges are those of the zones, below the broadcast; none lies between the blocks and the grouping
+        plan = df._jdf.queryExecution().executedPlan().toString()
+        above = plan[: plan.index("BroadcastHashJoin")]
+        assert "FlatMapGroupsInArrow" in above and "Exchange" not in above and "Bucketed: true" in plan
+    spark.sql(f"DROP TABLE {index.name}")
+    assert ids(PostingIndex(spark, index.path).intersect(lists)) == want  # found again by its path
+    index.drop()
+
+
+def test_more_lists_than_bits(spark):
+    lists = [f"n{i}" for i in range(70)]
+    rows = small(spark, {x: [5, 6, 100 + i] for i, x in enumerate(lists)})
+    for method in ("quantile_split", "hash_segments", "micro_index", "quantile_masks", "mask"):
+        assert ids(intersect(rows, lists, method)) == {5, 6}
+
+
+def test_many_ranges_are_cut_in_levels(spark, lopsided, monkeypatch):
+    rows, lists, want, found = lopsided
+    monkeypatch.setattr(part, "COARSE_PARTS", 4)
+    ranges = part.partition_unsorted(rows, 32, run_len=500)
+    assert ranges.summary.size < ranges.total / 4 and 28 <= ranges.parts <= 33
+    assert metrics.load_disparity(ranged.load(rows, lists, ranges.bounds)).first().over_mean < 0.5
+    assert ids(ranged.hash_segments(rows, lists, 32)) == want

@@ -100,3 +100,19 @@ def test_costs_move_as_reported():
     counts = {s: hash_count([list(range(100)), list(range(100 - s, 200 - s))])[1].probed for s in (1, 50, 99)}
     assert len(set(counts.values())) == 1  # counting does not depend on selectivity
     assert and_tree(spread)[0] == and_tree(spread, "bushy")[0]
+
+
+@pytest.mark.parametrize("name", ["hash_segments", "micro_index", "quantile_split"])
+def test_array_forms_equal_set_intersection(name):
+    import numpy as np
+
+    from listmeet.kernels.arrays import ARRAY_FORMS
+
+    rng = np.random.default_rng(len(name))
+    options = {"micro_index": [{}, {"block": 3}], "quantile_split": [{}, {"t_qb": 0}, {"t_qb": 1, "max_sub": 4}]}.get(name, [{}])
+    for _ in range(200):
+        n = int(rng.choice([5, 40, 400]))
+        lists = [rng.integers(-n, n, rng.integers(0, 2 * n)) for _ in range(rng.integers(1, 6))]
+        want = sorted(set.intersection(*(set(x.tolist()) for x in lists)))
+        for more in options:
+            assert ARRAY_FORMS[name](lists, **more).tolist() == want
