@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import lexicon
-from .common import chunks, table, text_bytes
+from .common import chunks, hadoop_path, new_path, table, text_bytes
 
 LEXICON_WORDS = 65_536  # bound of the lexicon
 LONGEST_IN_STEP = 40  # bytes; longer words are merged one by one with a heap
@@ -53,8 +53,9 @@ def byte_letters() -> list[str]:
 
 def read_model(path: str) -> dict[str, np.ndarray]:
     """Arrays of a tokenizer file: byte ids (inner and word-final), merge pairs and their results, token texts."""
-    with open(path, encoding="utf-8") as f:
-        data = json.load(f)
+    with open(path, "rb") as f:
+        raw = f.read()
+    data = json.loads(raw)
     vocab, end = data["model"]["vocab"], data["model"]["end_of_word_suffix"]
     letters = byte_letters()
     pairs = [x if isinstance(x, list) else x.split(" ") for x in data["model"]["merges"]]
@@ -69,7 +70,7 @@ def read_model(path: str) -> dict[str, np.ndarray]:
         "rank_keys": rank_keys, "rank_places": rank_places, "made": made,
         "piece_start": np.r_[0, np.cumsum([len(x) for x in pieces])].astype(np.int64), "piece_text": np.frombuffer(b"".join(pieces), np.uint8),
         "added_ids": np.array(list(added.values()), np.int32), "added_text": np.frombuffer("\n".join(added).encode(), np.uint8),
-        "path": np.frombuffer(path.encode(), np.uint8),
+        "file": np.frombuffer(raw, np.uint8),
     }
 
 
@@ -131,7 +132,7 @@ class Encoder:
         if self.library is None:
             from tokenizers import Tokenizer
 
-            self.library = Tokenizer.from_file(bytes(self.a["path"]).decode())
+            self.library = Tokenizer.from_str(bytes(self.a["file"]).decode())
             back = {x: i for i, x in enumerate(byte_letters())}
             self.from_letters = lambda x: bytes(back[c] for c in x).decode()
         normal = self.library.normalizer.normalize_str(text)
@@ -279,15 +280,15 @@ def build_lexicon(docs: DataFrame, arrays: dict[str, np.ndarray], most: int = LE
 
 
 def share(spark: SparkSession, arrays: dict[str, np.ndarray]) -> str:
-    """Hand a file of the arrays to every executor through Spark; returns the name to ask for."""
-    folder = tempfile.mkdtemp(prefix="lexicon-")
-    path = os.path.join(folder, "arrays")
-    lexicon.save(path, arrays)
-    with open(path, "rb") as f:
-        name = f"lexicon-{hashlib.file_digest(f, 'sha256').hexdigest()[:24]}-{os.path.basename(folder)}"
-    os.rename(path, os.path.join(folder, name))
-    spark.sparkContext.addFile(os.path.join(folder, name))
-    return name
+    """Put a file of the arrays into shared storage and have Spark hand it to every executor; returns the name to ask for."""
+    with tempfile.TemporaryDirectory(prefix="lexicon-") as folder:
+        path = os.path.join(folder, "arrays")
+        lexicon.save(path, arrays)
+        target = new_path(spark)
+        fs, place = hadoop_path(spark, target)
+        fs.copyFromLocalFile(spark.sparkContext._jvm.org.apache.hadoop.fs.Path("file://" + path), place)
+    spark.sparkContext.addFile(str(fs.makeQualified(place).toString()))
+    return target.rsplit("/", 1)[1]
 
 
 def encoded(docs: DataFrame, run_row, schema: str, keep: list, path: str | None = None) -> DataFrame:

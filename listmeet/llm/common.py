@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 
 CHUNK_CHARS = 2_000_000
+WRITTEN: dict[str, list[str]] = {}  # by application
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -26,10 +27,17 @@ def shared_dir(spark: SparkSession) -> str:
     return sc.getCheckpointDir()
 
 
+def new_path(spark: SparkSession) -> str:
+    """A place in shared storage, remembered for `clear`."""
+    path = f"{shared_dir(spark)}/{uuid.uuid4().hex}"
+    WRITTEN.setdefault(spark.sparkContext.applicationId, []).append(path)
+    return path
+
+
 def cut(df: DataFrame, *partition_by: str) -> DataFrame:
     """Write to shared storage and read again: lineage ends here, and a lost executor loses nothing."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{uuid.uuid4().hex}"
+    path = new_path(spark)
     writer = df.write.option("compression", "zstd")
     if partition_by:
         writer = writer.partitionBy(*partition_by)
@@ -37,6 +45,26 @@ def cut(df: DataFrame, *partition_by: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path) if not partition_by else spark.read.parquet(path)
 
 
+def hadoop_path(spark: SparkSession, path: str):
+    """(file system, path) of a place in shared storage."""
+    place = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), place
+
+
+def discard(df: DataFrame) -> None:
+    """Delete the folder of a table that `cut` wrote and that nothing will read again."""
+    for folder in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+        fs, place = hadoop_path(df.sparkSession, folder)
+        fs.delete(place, True)
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete all that the operators of this session have put into shared storage; results not yet stored are lost with it."""
+    for path in WRITTEN.pop(spark.sparkContext.applicationId, []):
+        fs, place = hadoop_path(spark, path)
+        fs.delete(place, True)
+
+
 def release(spark: SparkSession) -> None:
     """Let Spark delete shuffle files that no plan refers to any more (its cleaner follows garbage collection)."""
     for _ in range(2):  # what the first round frees may hold on to more

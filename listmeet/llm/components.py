@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, discard
 
 
 def _state(edges: DataFrame) -> tuple:
@@ -36,7 +36,8 @@ def components(edges: DataFrame) -> DataFrame:
     if not before[0]:
         return now
     while True:
-        now = cut(_small_star(_large_star(now)))
+        last, now = now, cut(_small_star(_large_star(now)))
+        discard(last)
         after = _state(now)
         if after == before:
             return now

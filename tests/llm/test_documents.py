@@ -202,6 +202,42 @@ def test_bpe_words():
         assert ids.tolist() == want and said.decode() == t.decode(want, skip_special_tokens=False) == e.decode(ids)
 
 
+def test_bpe_needs_no_file_of_the_driver(tmp_path):
+    import shutil
+
+    shutil.copy(bpe.default_path(), tmp_path / "model.json")
+    e = bpe.Encoder(bpe.read_model(str(tmp_path / "model.json")))
+    (tmp_path / "model.json").unlink()
+    assert e.encode_many(["Ჿ a"])[0][0].tolist()  # a character that the library has to split at
+
+
+def test_whole_query_of_bpe(spark):
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(bpe.default_path())
+    texts = dict(pairs(small_docs(spark)))
+    for r in bpe.op3_transducer_bpe(spark, SMALL).collect():
+        ids = t.encode(texts[r.doc_id] or "", add_special_tokens=False).ids
+        said = t.decode(ids, skip_special_tokens=False)
+        assert (r.n_tokens, r.ids_sha256, r.decoded_sha256) == (len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), hashlib.sha256(said.encode()).hexdigest())
+
+
+def test_whole_queries_of_chunks_and_prints(spark):
+    docs = pairs(small_docs(spark))
+    got = {r.doc_id: (r.n_chunks, r.kept_sha256) for r in chunking.op7_gear_chunks(spark, SMALL).collect()}
+    assert got == plain_chunks(docs)
+    assert sorted(map(tuple, simhash.op9_simhash_near_dedup(spark, SMALL).collect())) == plain.near_classes(docs)
+
+
+def test_what_was_written_can_be_cleared(spark, tmp_path):
+    from listmeet.llm import common
+
+    df = common.cut(spark.range(5))
+    files = df.inputFiles()
+    common.discard(df)
+    assert files and not any(__import__("os").path.exists(f.removeprefix("file:")) for f in files)
+
+
 def test_lexicon(tmp_path):
     words = sorted({w.encode() for w in (prose(3, 300) + " nation nations station stations stationing é ß").split()})
     outputs = [np.arange(i % 4 + 1, dtype=np.int32) + i for i in range(len(words))]
