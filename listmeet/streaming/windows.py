@@ -67,19 +67,21 @@ def running_masks(stream: DataFrame, types: list[str], days: int = HORIZON_DAYS)
         if state.hasTimedOut:
             state.remove()
             return
-        mask = state.get[0] if state.exists else 0
-        before, last = mask, 0
+        mask, last = state.get if state.exists else (0, 0)
+        before = mask
         for frame in frames:
+            if last and frame["at"].min().timestamp() * 1_000 - last > horizon:
+                mask = before = 0  # back after too long; the timer fires only for users without new rows
             last = max(last, int(frame["at"].max().timestamp() * 1_000))
             for t in frame["event_type"].dropna().unique():
                 if t in index:
                     mask |= 1 << index[t]
-        state.update((mask,))
+        state.update((mask, last))
         state.setTimeoutTimestamp(max(last, state.getCurrentWatermarkMs()) + horizon)
         yield pd.DataFrame({"user_id": [key[0]] if mask == full != before else []}, dtype="int64")
 
     rows = stream.where("user_id is not null and at is not null").withWatermark("at", "1 hour")
-    return rows.groupBy("user_id").applyInPandasWithState(step, "user_id long", "mask long", "append", GroupStateTimeout.EventTimeTimeout)
+    return rows.groupBy("user_id").applyInPandasWithState(step, "user_id long", "mask long, last long", "append", GroupStateTimeout.EventTimeTimeout)
 
 
 def append_blocks(stream: DataFrame, list_column: str, id_column: str, path: str) -> None:
