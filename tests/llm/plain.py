@@ -73,3 +73,27 @@ def kept_text(rows, width=50):
                 gone[s : s + width] = b"\1" * width
         out[i] = bytes(c for c, g in zip(b, gone) if not g).decode("utf-8", "ignore")
     return out
+
+
+def shingles(text, width=5):
+    words = (text or "").lower().split()
+    return {" ".join(words[i : i + width]) for i in range(len(words) - width + 1)} or {" ".join(words)}
+
+
+def kept_ids(rows, least=0.8):
+    """The smallest id of every class of texts linked by five-word Jaccard similarity, from all pairs."""
+    sets, parent = [shingles(t) for _, t in rows], list(range(len(rows)))
+
+    def root(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for a in range(len(rows)):
+        for b in range(a):
+            if len(sets[a] & sets[b]) >= least * len(sets[a] | sets[b]):
+                parent[root(a)] = root(b)
+    first = {}
+    for a, (i, _) in enumerate(rows):
+        first[root(a)] = min(i, first.get(root(a), i))
+    return sorted(first.values())

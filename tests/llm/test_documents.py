@@ -40,7 +40,7 @@ def test_simhash_empty(no_docs):
 def test_keep_first(odd_docs):
     kept = simhash.keep_first(odd_docs)
     assert kept.columns == odd_docs.columns
-    first = {c for _, _, c in plain.near_classes(pairs(odd_docs))}
+    first = set(plain.kept_ids([(i, t) for i, t in pairs(odd_docs) if i is not None]))
     want = Counter(i for i, _ in pairs(odd_docs) if i is None or i in first)
     assert Counter(i for i, _ in pairs(kept)) == want
 

@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from listmeet.llm import bpe, registry
+from listmeet.llm import bpe, registry, toxicity
 from listmeet.llm.common import cut
 
 from ..conftest import SMALL
@@ -33,9 +33,10 @@ def test_columns(stages):
 
 def test_stages(stages):
     (_, docs, clean), (_, _, single), (_, _, lean), (_, _, mixed), (_, _, ids) = stages
-    assert 0.7 * docs.count() < clean.count() < docs.count()
-    first = {c for _, _, c in plain.near_classes(pairs(clean))}
-    assert sorted(i for i, _ in pairs(single)) == sorted(first)
+    labels = docs.sparkSession.read.parquet(f"{SMALL}/labels.parquet")
+    scores = toxicity.scored(docs, toxicity.fit(docs, labels)).collect()
+    assert sorted(i for i, _ in pairs(clean)) == sorted(r.doc_id for r in scores if r.toxicity_score < 0.5) and clean.count() < docs.count()
+    assert sorted(i for i, _ in pairs(single)) == plain.kept_ids(pairs(clean))
     assert dict(pairs(lean)) == plain.kept_text(pairs(single))
     texts, copies = dict(pairs(lean)), Counter(pairs(mixed))
     assert all(texts[i] == t and n <= 3 for (i, t), n in copies.items())
@@ -48,6 +49,12 @@ def test_stages(stages):
     assert Counter((r.doc_id, r.ids_sha256) for r in ids.collect()) == Counter({(i, digest[i]): n for (i, _), n in copies.items()})
 
 
+def test_run_applies_the_stages(spark, stages):
+    got = corpus_pipeline.run(spark, SMALL)
+    assert got.columns == stages[-1][2].columns
+    assert Counter(map(tuple, got.collect())) == Counter(map(tuple, stages[-1][2].collect()))
+
+
 def test_stages_take_odd_and_empty_input(spark, odd_docs):
     names = ["doc_id", "text", "lang", "source", "n_chars"]
     for docs in (odd_docs.withColumn("mix_shard", F.lit(1)).withColumn("mix_order", F.lit("x")), odd_docs.select(*names).where("false")):
