@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import time
+from collections.abc import Callable
+
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .functions.summary import Summary, query_ranks
@@ -56,3 +59,25 @@ def build_probe_rows(postings: DataFrame, lists: list[str]) -> DataFrame:
 def run_counts(postings: DataFrame, lists: list[str], run_len: int) -> DataFrame:
     """Runs of each list when every run is full but its last."""
     return list_sizes(postings, lists).select("list_id", F.ceil(F.col("n") / F.lit(run_len)).cast("long").alias("runs"))
+
+
+def _totals(spark: SparkSession) -> dict[str, int]:
+    sc = spark.sparkContext._jsc.sc()
+    sc.listenerBus().waitUntilEmpty()
+    rows = sc.statusStore().executorList(False)
+    every = [rows.apply(i) for i in range(rows.size())]
+    return {"read_bytes": sum(r.totalInputBytes() for r in every), "shuffle_read": sum(r.totalShuffleRead() for r in every), "shuffle_write": sum(r.totalShuffleWrite() for r in every)}
+
+
+def cost(spark: SparkSession, run: Callable[[], object]) -> dict[str, float]:
+    """Seconds of a call, and the bytes its jobs read from storage, wrote to shuffles and read from them."""
+    before, began = _totals(spark), time.perf_counter()
+    run()
+    spent = time.perf_counter() - began
+    return {"seconds": round(spent, 3)} | {k: v - before[k] for k, v in _totals(spark).items()}
+
+
+def speedup(seconds_by_cores: dict[int, float]) -> dict[int, float]:
+    """Time on the fewest cores over the time on each number of cores."""
+    one = seconds_by_cores[min(seconds_by_cores)]
+    return {c: round(one / t, 3) for c, t in seconds_by_cores.items()}
