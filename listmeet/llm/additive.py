@@ -23,11 +23,11 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import cut, table
 from .vectors import best, matrix, sample, search, valid_vectors
 
-CODEBOOKS = 16
+CODEBOOKS = 32  # half a byte for each of 64 dimensions
 CODEWORDS = 256
-BEAM = 8
+BEAM = 4
 SAMPLE_ROWS = 16_384  # bound of the sample that the codebooks are fitted on
-ROUNDS = 8
+ROUNDS = 6
 SHORTLIST = 5  # estimates of the whole table that are ranked exactly, for each row asked for
 
 
@@ -112,7 +112,7 @@ def nearest(df: DataFrame, queries: DataFrame, k: int, shortlist: int = SHORTLIS
     def plan(block):
         def run(batches):
             ids, q = block.value
-            tables = (q @ held_books.value.reshape(-1, dim).T).reshape(len(q), -1)
+            tables = (q @ held_books.value.reshape(-1, dim).T).astype(np.float32)
             found: list[tuple] = [(np.zeros(0, np.int64), np.zeros(0), np.zeros(0))] * len(ids)
             for batch in batches:
                 vec_id = batch.column("vec_id").to_numpy()
@@ -121,11 +121,11 @@ def nearest(df: DataFrame, queries: DataFrame, k: int, shortlist: int = SHORTLIS
                 codes = np.frombuffer(b"".join(batch.column("codes").to_pylist()), np.uint8).reshape(-1, shape[0])
                 flat = codes.astype(np.intp) + np.arange(shape[0]) * shape[1]
                 for i, own in enumerate(ids):
-                    estimate = np.zeros(len(flat))
+                    estimate = np.zeros(len(flat), np.float32)
                     look = tables[i]
                     for m in range(shape[0]):
                         estimate += look[flat[:, m]]
-                    estimate *= norm
+                    estimate = estimate * norm
                     old = found[i]
                     # only what enters the task's shortlist is scored exactly
                     floor = old[1].min() if len(old[1]) == most else -np.inf
