@@ -20,16 +20,28 @@ def shared_dir(spark: SparkSession) -> str:
     return sc.getCheckpointDir()
 
 
+WRITTEN: dict[str, list[str]] = {}  # folders that `stored` chose, by application
+
+
 def stored(df: DataFrame, path: str | None = None) -> DataFrame:
     """Write as Parquet to shared storage and read back, so that a lost executor costs no recomputation."""
     import uuid
 
     spark = df.sparkSession
-    path = path or f"{shared_dir(spark)}/{uuid.uuid4().hex}"
+    if path is None:
+        path = f"{shared_dir(spark)}/{uuid.uuid4().hex}"
+        WRITTEN.setdefault(spark.sparkContext.applicationId, []).append(path)
     df.write.mode("overwrite").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def clear(spark: SparkSession) -> None:
+    """Delete what `stored` has written for this application; results that still hang on it are lost."""
+    for path in WRITTEN.pop(spark.sparkContext.applicationId, []):
+        place = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(place, True)
+
+
 def write_postings(postings: DataFrame, path: str, buckets: int = 8) -> None:
     """Postings by id range, sorted within files, so that scans of an id range skip the others' row groups."""
     spread = postings.repartitionByRange(buckets, "id").sortWithinPartitions("id", "list_id")

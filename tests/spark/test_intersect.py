@@ -207,3 +207,15 @@ def test_many_ranges_are_cut_in_levels(spark, lopsided, monkeypatch):
     assert ranges.summary.size < ranges.total / 4 and 28 <= ranges.parts <= 33
     assert metrics.load_disparity(ranged.load(rows, lists, ranges.bounds)).first().over_mean < 0.5
     assert ids(ranged.hash_segments(rows, lists, 32)) == want
+
+
+def test_what_was_stored_can_be_cleared(spark, monkeypatch):
+    import os
+
+    from listmeet.sources import tables
+
+    monkeypatch.setattr(tables, "WRITTEN", {})
+    path = stored(spark.range(3)).inputFiles()[0].removeprefix("file:")
+    assert os.path.exists(path)
+    tables.clear(spark)
+    assert not os.path.exists(path)
