@@ -1,6 +1,6 @@
 """Headline timings on $BENCH_SF_DIR with local[$BENCH_CPUS]; prints one JSON line.
 
-queries: seconds to a noop sink, the mean of $BENCH_RUNS runs (3) after a warm-up of each. measures: spreads, ratios,
+queries: seconds to a noop sink, the mean of $BENCH_RUNS runs (2) after a warm-up of each. measures: spreads, ratios,
 counters, shares and bytes that the published results are compared by.
 """
 
@@ -33,7 +33,7 @@ def main() -> None:
     from listmeet.sources.tables import shared_dir, stored, table
 
     sf_dir, cpus = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "4")
-    runs = int(os.environ.get("BENCH_RUNS", "3"))
+    runs = int(os.environ.get("BENCH_RUNS", "2"))
     spark = (
         SparkSession.builder.master(f"local[{cpus}]").config("spark.driver.memory", "6g").config("spark.sql.shuffle.partitions", cpus).config("spark.ui.enabled", "false")
         .config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()

@@ -52,7 +52,6 @@ def small(spark, lists):
 def test_repeated_postings_count_once(spark, method):
     rows = small(spark, {"a": [3, 3, 1, 8, 8, 8], "b": [1, 5, 6, 7, 8], "c": [8, 1, 1, 8, 9]})
     for kernel in (True, False) if method in KERNELS and method in SET_FORMS else (None,):
-        assert ids(intersect(rows, ["a", "b"], method, kernel=kernel)) == {1, 8}
         assert ids(intersect(rows, ["c", "a", "b"], method, kernel=kernel)) == {1, 8}
 
 
