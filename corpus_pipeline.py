@@ -19,7 +19,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The smallest id of every near-duplicate class; rows without an id stay."""
+    """The smallest id of every class that SimHash fingerprints find and a similarity of 0.8 confirms; rows without an id stay."""
     return simhash.keep_first(docs)
 
 

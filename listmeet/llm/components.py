@@ -2,12 +2,28 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import cut, discard
 
 
+def local_stars(n: int, near: Callable[[int, np.ndarray], np.ndarray]) -> np.ndarray:
+    """The smallest node that each of n nodes reaches; `near(i, rest)` tells which of the nodes `rest` node i is linked to."""
+    root, rest = np.arange(n), np.arange(n)
+    while len(rest):
+        least, queue, rest = rest[0], [rest[0]], rest[1:]
+        while queue and len(rest):
+            linked = near(queue.pop(), rest)
+            root[rest[linked]] = least
+            queue += list(rest[linked])
+            rest = rest[~linked]
+    return root
+
+
 def _state(edges: DataFrame) -> tuple:
     row = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
     return row[0], row[1]
