@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import cut, groups_for, text_bytes
-from .components import components, local_stars
+from .components import components, local_forest, local_stars
 
 LEAST = 0.8
 SHINGLE_WORDS = 5
@@ -143,7 +143,7 @@ def with_neighbours(fps: np.ndarray) -> np.ndarray:
 
 
 def _bucket_links(data: pa.Table) -> pa.Table:
-    """Rows (key, h, fp) of one group of buckets to links (u > v) that keep the buckets' components whole."""
+    """Rows (key, h, fp) of one group of buckets to links (u > v), fewer than nodes, that keep the components of all of them whole."""
     key, h = (data.column(c).to_numpy() for c in ("key", "h"))
     fps = np.frombuffer(b"".join(data.column("fp").to_pylist()), np.uint64).reshape(len(h), CHECKED // 64)
     order = np.lexsort((h, key))
@@ -156,8 +156,8 @@ def _bucket_links(data: pa.Table) -> pa.Table:
             root = local_stars(len(some), lambda i, rest: _distance(near[rest], near[i]) <= RADIUS)
             u.append(h[some])
             v.append(h[some[root]])
-    u, v = (np.concatenate([np.zeros(0, np.int64), *x]) for x in (u, v))
-    return pa.table({"u": u[u > v], "v": v[u > v]})
+    u, v = local_forest(*(np.concatenate([np.zeros(0, np.int64), *x]) for x in (u, v)))
+    return pa.table({"u": u, "v": v})
 
 
 def coarse_links(nodes: DataFrame, rows: int) -> DataFrame:

@@ -5,6 +5,7 @@ import pytest
 
 import corpus_pipeline
 from listmeet.llm import jaccard
+from listmeet.llm.components import local_forest
 
 from ..conftest import SMALL
 from .conftest import pairs
@@ -49,3 +50,25 @@ def test_large_coarse_classes_are_checked_in_cells(spark, monkeypatch):
     rows, docs = docs_of(spark, 2)
     got = sorted(i for i, _ in pairs(corpus_pipeline.drop_near_copies(spark, docs, SMALL)))
     assert got == kept_ids(rows)
+
+
+def test_links_of_a_large_group_grow_with_its_nodes(spark, monkeypatch):
+    draw, words = np.random.default_rng(8), [f"w{i}" for i in range(120)]
+    texts = [" ".join(f"new{i}" if j in changed else w for j, w in enumerate(words)) for i in range(400) for changed in [set(draw.integers(0, 120, 1))]]
+    seen, real = [], jaccard.components
+    monkeypatch.setattr(jaccard, "components", lambda links: seen.append(links.distinct().count()) or real(links))
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert [i for i, _ in pairs(corpus_pipeline.drop_near_copies(spark, docs, SMALL))] == [0]
+    assert max(seen) < 4 * len(texts)
+
+
+def test_local_forest():
+    draw = np.random.default_rng(3)
+    for n in range(1, 40):
+        u, v = draw.integers(0, n, (2, n))
+        reach = np.eye(n, dtype=bool)
+        reach[u, v] = reach[v, u] = True
+        for _ in range(6):
+            reach = reach @ reach
+        got = local_forest(u, v)
+        assert sorted(zip(*(x.tolist() for x in got), strict=True)) == [(i, j) for i in range(n) if (j := int(reach[i].argmax())) < i]
