@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import lexicon
-from .common import chunks, hadoop_path, new_path, table, text_bytes
+from .common import give_back, hadoop_path, new_path, slices, table, text_bytes
 
 LEXICON_WORDS = 65_536  # bound of the lexicon
 LONGEST_IN_STEP = 40  # bytes; longer words are merged one by one with a heap
@@ -254,12 +254,13 @@ def word_counts(docs: DataFrame, arrays: dict[str, np.ndarray]) -> DataFrame:
     held = docs.sparkSession.sparkContext.broadcast(arrays)
 
     def run(batches):
+        give_back()
         encoder, counts = Encoder(held.value), Counter()
 
         def out():
             return pa.RecordBatch.from_arrays([pa.array(list(counts)), pa.array(list(counts.values()), pa.int64())], ["word", "n"])
 
-        for batch in batches:
+        for batch in (x for whole in batches for x in slices(whole, 0)):
             for text in _texts(batch.column(0)):
                 counts.update(encoder.split(text))
                 if len(counts) > COUNTED_WORDS:
@@ -298,10 +299,10 @@ def encoded(docs: DataFrame, run_row, schema: str, keep: list, path: str | None
     name = share(spark, model | build_lexicon(docs, model))
 
     def run(batches):
+        give_back()
         encoder = Encoder(lexicon.load(SparkFiles.get(name)))
-        for batch in batches:
-            texts = _texts(batch.column(batch.num_columns - 1))
-            rows = [run_row(*x) for a, b in chunks(texts) for x in encoder.encode_many(texts[a:b])]
+        for batch in (x for whole in batches for x in slices(whole, whole.num_columns - 1)):
+            rows = [run_row(*x) for x in encoder.encode_many(_texts(batch.column(batch.num_columns - 1)))]
             cols = [pa.array(list(c), f.type) for c, f in zip(zip(*rows, strict=True), new, strict=True)] if rows else [pa.array([], f.type) for f in new]
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *cols], [*batch.schema.names[:-1], *(f.name for f in new)])
 

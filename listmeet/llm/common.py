@@ -2,11 +2,16 @@
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import tempfile
 import time
 import uuid
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -83,13 +88,20 @@ def groups_for(amount: float, per_group: float, least: int = 16) -> int:
     return max(least, int(amount / per_group) + 1)
 
 
-def chunks(texts: list[str]):
-    """Index ranges of about CHUNK_CHARS characters."""
-    start = size = 0
-    for i, x in enumerate(texts):
-        size += len(x)
-        if size >= CHUNK_CHARS:
-            yield start, i + 1
-            start, size = i + 1, 0
-    if start < len(texts):
-        yield start, len(texts)
+def slices(batch: pa.RecordBatch, text: int) -> Iterator[pa.RecordBatch]:
+    """The batch in slices of about CHUNK_CHARS bytes of its column number `text`; an empty one as it is."""
+    sizes = pc.fill_null(pc.binary_length(batch.column(text)), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    turn = (np.cumsum(sizes) - sizes) // CHUNK_CHARS
+    edges = [0, *(np.flatnonzero(np.diff(turn)) + 1).tolist(), len(sizes)]
+    for a, b in zip(edges, edges[1:], strict=False):
+        yield batch.slice(a, b - a)
+
+
+def give_back() -> None:
+    """Return to the system what this worker's earlier tasks have freed; workers are reused, and the allocators keep much of it."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError, TypeError):  # not the C library that has it
+        pass

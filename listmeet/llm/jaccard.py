@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, groups_for, text_bytes
+from .common import cut, give_back, groups_for, slices, text_bytes
 from .components import components, local_forest, local_stars
 
 LEAST = 0.8
@@ -95,7 +95,8 @@ def similarity(a: np.ndarray, b: np.ndarray) -> float:
 
 
 def _keys(batches, tables: int, width: int):
-    for batch in batches:
+    give_back()
+    for batch in (x for whole in batches for x in slices(whole, 1)):
         h, sizes, keys, fps = [], [], [np.zeros(0, np.int64)], []
         for x in batch.column(1):
             shingles = shingle_set(x.as_buffer().to_pybytes())
@@ -110,7 +111,8 @@ def _keys(batches, tables: int, width: int):
 
 
 def _sets(batches):
-    for batch in batches:
+    give_back()
+    for batch in (x for whole in batches for x in slices(whole, 0)):
         sets = [shingle_set(x.as_buffer().to_pybytes()) for x in batch.column(0)]
         h = np.array([set_digest(s) for s in sets], np.uint64).view(np.int64)
         yield pa.RecordBatch.from_arrays([pa.array(h), pa.array([s.tobytes() for s in sets], pa.binary())], ["h", "shingles"])
@@ -144,6 +146,7 @@ def with_neighbours(fps: np.ndarray) -> np.ndarray:
 
 def _bucket_links(data: pa.Table) -> pa.Table:
     """Rows (key, h, fp) of one group of buckets to links (u > v), fewer than nodes, that keep the components of all of them whole."""
+    give_back()
     key, h = (data.column(c).to_numpy() for c in ("key", "h"))
     fps = np.frombuffer(b"".join(data.column("fp").to_pylist()), np.uint64).reshape(len(h), CHECKED // 64)
     order = np.lexsort((h, key))
@@ -187,6 +190,7 @@ class Holders:
 
 def _checked(data: pa.Table) -> pa.Table:
     """Rows (label, one, two, h, shingles) of cells to links (u > v), a star for every component of a cell."""
+    give_back()
     label, one, two, h = (data.column(c).to_numpy() for c in ("label", "one", "two", "h"))
     order = np.lexsort((h, two, one, label))
     sets = [np.frombuffer(x, np.uint64) for x in data.column("shingles").take(pa.array(order)).to_pylist()]

@@ -36,7 +36,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut, groups_for, release, table, text_bytes
+from .common import cut, give_back, groups_for, release, table, text_bytes
 from .suffixes import shared_with_previous, two_stage
 
 WINDOW = 50
@@ -179,6 +179,7 @@ def _send_keys(groups: int):
     """Step 1: rows (h, g, kind, payload) of the keys of one group of documents."""
 
     def run(docs: pa.Table) -> pa.Table:
+        give_back()
         ids, texts, _ = _in_order(docs)
         found = []
         for a, b in in_parts(texts):
@@ -214,6 +215,7 @@ def _judge_keys(hot: int):
     """Step 1's answer: rows (g, kind, payload) of the shared keys that each group has."""
 
     def run(rows: pa.Table) -> pa.Table:
+        give_back()
         kind, g, payload = np.array(rows["kind"].to_pylist()), rows["g"].to_numpy(), rows["payload"].to_pylist()
         at = [np.flatnonzero(kind == k) for k in (ONE, SEVERAL)]
         (key, doc), row = _unpacked([payload[i] for i in at[ONE]], U, np.int64)
@@ -288,6 +290,7 @@ def _send_strings(groups: int):
     """Step 2: rows (h, g, payload, strings) of one group's strings: number, key, smallest and largest id, length."""
 
     def run(docs: pa.Table, messages: pa.Table) -> pa.Table:
+        give_back()
         ids, texts, _ = _in_order(docs)
         found = Strings(texts, messages)
         n = len(found.keys)
@@ -332,6 +335,7 @@ NOTE = (np.int32, np.int16, np.int16, np.int64)  # number, low, high, smallest i
 
 def _compare_strings(rows: pa.Table) -> pa.Table:
     """Step 2's answer: rows (g, kind, payload) of windows that are held under a smaller id."""
+    give_back()
     (number, key, low, high, size), row = _unpacked(rows["payload"].to_pylist(), np.int32, U, np.int64, np.int64, np.int32)
     g = rows["g"].to_numpy()[row]
     raw = b"".join(rows["strings"].to_pylist())
@@ -365,6 +369,7 @@ def _compare_strings(rows: pa.Table) -> pa.Table:
 
 def _spans(docs: pa.Table, messages: pa.Table) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """(row, starts, ends) of the maximal repeated runs of each text that has any."""
+    give_back()
     ids, texts, rows = _in_order(docs)
     number, low, high, least = _of_kind(messages, RUN, *NOTE)
     if not len(number):

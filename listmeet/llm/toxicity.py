@@ -35,7 +35,7 @@ import regex
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import chunks, table
+from .common import give_back, slices, table
 
 DECAY = 0.8
 SPAN = 9
@@ -331,7 +331,8 @@ def training_rows(docs: DataFrame, labels: DataFrame) -> tuple[Bags, np.ndarray]
     some = marks.where(~held_out()).orderBy(F.xxhash64("doc_id"), "doc_id").limit(TRAIN_ROWS)
 
     def run(batches):
-        for batch in batches:
+        give_back()
+        for batch in (x for whole in batches for x in slices(whole, 2)):
             bags = sets_of([x or "" for x in batch.column("text").to_pylist()])
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("toxic"), pa.array(bags, pa.list_(pa.string()))], ["doc_id", "toxic", "units"])
 
@@ -353,29 +354,26 @@ def by_position(docs: DataFrame, model: Model) -> DataFrame:
     held = docs.sparkSession.sparkContext.broadcast((model.weights, model.bias, model.slope, model.shift))
 
     def run(batches):
+        give_back()
         model = Model(*held.value)
         memo: dict[str, float] = {}
-        for batch in batches:
-            texts = [x or "" for x in batch.column(batch.num_columns - 1).to_pylist()]
-            tops = []
-            for a, b in chunks(texts):
-                bags = [units(x) for x in texts[a:b]]
-                new = set().union(*bags) - memo.keys()
-                if len(memo) + len(new) > MEMO_UNITS:
-                    memo.clear()
-                    new = set().union(*bags)
-                new = list(new)
-                memo.update(zip(new, model.unit_scores(new).tolist()))
-                tops += [max(map(memo.__getitem__, words), default=model.bias) for words in bags]
+        for batch in (x for whole in batches for x in slices(whole, at)):
+            bags = [units(x or "") for x in batch.column(at).to_pylist()]
+            new = set().union(*bags) - memo.keys()
+            if len(memo) + len(new) > MEMO_UNITS:
+                memo.clear()
+                new = set().union(*bags)
+            new = list(new)
+            memo.update(zip(new, model.unit_scores(new).tolist()))
+            tops = [max(map(memo.__getitem__, words), default=model.bias) for words in bags]
             score = model.probability(np.array(tops, float))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(score)], [*batch.schema.names[:-1], "toxicity_score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(score)], [*batch.schema.names, "toxicity_score"])
 
     from pyspark.sql.types import DoubleType, StructField, StructType
 
-    names = [f"c{i}" for i in range(len(docs.columns))]
-    # by position, so that no column name can clash with ours
-    rows = docs.toDF(*names).withColumn("scored_text", F.col(names[docs.columns.index("text")]))
-    return rows.mapInArrow(run, StructType([*rows.schema.fields[:-1], StructField("toxicity_score", DoubleType())]))
+    # by position, so that no column name can clash with ours; the text goes there once
+    rows, at = docs.toDF(*[f"c{i}" for i in range(len(docs.columns))]), docs.columns.index("text")
+    return rows.mapInArrow(run, StructType([*rows.schema.fields, StructField("toxicity_score", DoubleType())]))
 
 
 def scored(docs: DataFrame, model: Model) -> DataFrame:
