@@ -66,18 +66,17 @@ def best(scores: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
     return np.lexsort((ids, -scores))[:k]
 
 
-def search(index: DataFrame, queries: DataFrame, prepare: Callable, plan: Callable, k: int, kind: str, shortlist: int | None = None) -> DataFrame:
+def search(index: DataFrame, queries: DataFrame, prepare: Callable, plan: Callable, k: int, kind: str) -> DataFrame:
     """Run `plan(broadcast of prepare(ids, vectors))`, a function over the index's batches, for every block of queries.
 
-    It yields (place in the block, query_id, vec_id, estimate, score) of its task. Of the whole table the `shortlist`
-    best estimates of a query stay, where a shortlist is asked for, and of these the k best scores.
+    It yields (place in the block, query_id, vec_id, estimate, score) of its task; the k best scores of a query stay.
     """
     schema = f"q int, query_id long, vec_id long, estimate {kind}, score {kind}"
     spark = index.sparkSession
     done, parts, held = [], [], []
 
     def finish() -> None:
-        done.append(cut(_ranked(parts, k, shortlist)))
+        done.append(cut(_ranked(parts, k)))
         # the rows are stored, so no task will ask for these blocks again
         while held:
             held.pop().destroy()
@@ -90,19 +89,16 @@ def search(index: DataFrame, queries: DataFrame, prepare: Callable, plan: Callab
             finish()
     if parts:
         finish()
-    out = done[0] if done else _ranked([spark.createDataFrame([], schema + ", part int")], k, shortlist)
+    out = done[0] if done else _ranked([spark.createDataFrame([], schema + ", part int")], k)
     for more in done[1:]:
         out = out.union(more)
     return out
 
 
-def _ranked(parts: list[DataFrame], k: int, shortlist: int | None) -> DataFrame:
+def _ranked(parts: list[DataFrame], k: int) -> DataFrame:
     rows = parts[0]
     for more in parts[1:]:
         rows = rows.union(more)
     query = Window.partitionBy("part", "q")
-    if shortlist:
-        place = F.row_number().over(query.orderBy(F.desc("estimate"), "vec_id"))
-        rows = rows.withColumn("place", place).where(F.col("place") <= shortlist)
     rank = F.row_number().over(query.orderBy(F.desc("score"), "vec_id"))
     return rows.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

@@ -66,6 +66,28 @@ def test_neighbours(odd_vectors):
     assert hit >= 0.9 * 20 * len(got)
 
 
+def test_neighbours_among_near_copies_and_unlike_norms(spark):
+    """Crowds that the codes cannot tell apart, and norms whose products leave double precision, are ranked as brute force does."""
+    rng = np.random.default_rng(4)
+    crowds = np.repeat(rng.normal(size=(3, 8)), 300, axis=0) + rng.normal(size=(900, 8)) * 1e-7
+    v = np.r_[crowds, rng.normal(size=(100, 8)) * np.exp(3 * rng.normal(size=(100, 1))), rng.normal(size=(20, 8)) * 1e200, rng.normal(size=(20, 8)) * 1e-300]
+    v = v[rng.permutation(len(v))]
+    df = spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(v)], "vec_id long, embedding array<double>").repartition(3)
+    got = {}
+    for r in additive.nearest(df, df.where("vec_id % 10 = 0"), 20).orderBy("rank").collect():
+        got.setdefault(r.query_id, []).append((r.vec_id, r.score))
+    assert set(got) == set(range(0, len(v), 10))
+    for q, found in got.items():
+        # scaled, as the products of two long vectors overflow; infinite ones are ties
+        with np.errstate(over="ignore", invalid="ignore", under="ignore"):
+            s = np.multiply(v, v[q]).sum(1)
+            scaled = (v / np.abs(v).max(1, keepdims=True) * (v[q] / np.abs(v[q]).max())).sum(1)
+        s = np.where(np.isfinite(s), s, np.sign(scaled) * np.inf)
+        s[q] = np.nan
+        order = [i for i in np.lexsort((np.arange(len(v)), -s)) if i != q][:20]
+        assert found == [(i, s[i]) for i in order]
+
+
 def test_recall(spark):
     df = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
     ids = np.array([r.vec_id for r in df.orderBy("vec_id").collect()])
