@@ -6,7 +6,7 @@ lies lopsided around them. Inside a piece the lists are probed in order of their
 
 from __future__ import annotations
 
-from bisect import bisect_right
+from bisect import bisect_left, bisect_right
 from collections import deque
 
 from .search import SEARCHES
@@ -29,21 +29,44 @@ def median_of(items: list[tuple[int, int, int]], low: int | None, high: int | No
     return value if high is None or value < high else next((v for v, _ in reversed(inside) if v < high), None)
 
 
+def exact_median(lists: list[list[int]], low: int | None, high: int | None) -> int | None:
+    """What `median_of` answers for the exact ranks of all ids, found by searches in the lists instead of a merged copy."""
+
+    def rank(x: int) -> int:
+        return sum(bisect_right(ids, x) for ids in lists)
+
+    start = rank(low) if low is not None else 0
+    end = rank(high) if high is not None else sum(map(len, lists))
+    if start == end:
+        return None
+    middle = start + (end - start + 1) // 2
+    some = [ids for ids in lists if ids]
+    a, b = min(ids[0] for ids in some), max(ids[-1] for ids in some)
+    while a < b:
+        x = (a + b) // 2
+        if rank(x) >= middle:
+            b = x
+        else:
+            a = x + 1
+    if high is None or a < high:
+        return a
+    places = [(ids, bisect_left(ids, high)) for ids in lists]
+    below = max((ids[p - 1] for ids, p in places if p), default=None)
+    return below if below is not None and (low is None or below > low) else None
+
+
 def leaves(lists: list[list[int]], items: list[tuple[int, int, int]] | None, t_qb: float | None = None, max_sub: int = MAX_SUB, stats: Stats | None = None) -> list[Piece]:
     """The pieces, in no particular order; every split counts two towards max_sub."""
     stats = stats or Stats()
     total = sum(map(len, lists))
     limit = t_qb if t_qb is not None else max(8, total / (8 * len(lists)))
-    if items is None:
-        ranked = sorted(x for ids in lists for x in ids)
-        items = [(v, i + 1, i + 1) for i, v in enumerate(ranked)]
     queue = deque([(None, None, [(0, len(x)) for x in lists])])
     done, made = [], 0
     while queue:
         if made >= max_sub:
             break
         low, high, piece = queue.popleft()
-        middle = median_of(items, low, high)
+        middle = median_of(items, low, high) if items is not None else exact_median(lists, low, high)
         if middle is None or any(a == b for a, b in piece):
             done.append(piece)
             continue

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+from array import array
 from collections import deque
+from collections.abc import Iterable
 
 import numpy as np
 import pyarrow as pa
@@ -12,7 +14,7 @@ from pyspark.sql import functions as F
 from ..functions import summary as S
 from ..kernels import KERNELS
 from ..kernels.arrays import ARRAY_FORMS
-from ..kernels.stats import FIELDS
+from ..kernels.stats import FIELDS, Stats
 from ..plans.partition import Ranges, arrays_of, build_blocks, build_runs, list_summaries, part_of, partition_exact, partition_sorted, partition_unsorted, slices, zones
 from ..sources.tables import stored
 from .native import MASK_LISTS, by_length, list_mask, one_list
@@ -69,14 +71,62 @@ def run_kernel(ranges: Ranges, lists: list[str], method: str, how: str = "search
             more["items"] = [x for x in items if (low is None or x[0] > low) and (high is None or x[0] <= high)]
         if method == "prob_probe":
             more["seed"] = more.get("seed", 42) * 1_000_003 + part
-        found, stats = kernel(data, **more)
-        counters = {f: pa.array([None] * len(found) + [v], pa.int64()) for f, v in stats.row().items()}
-        return pa.table({"part_id": pa.array([part] * (len(found) + 1), pa.int32()), "id": pa.array([*found, None], pa.int64()), **counters})
+        return _answer(part, *kernel(data, **more))
 
     cut = slices(ranges.runs.where(F.col("list_id").isin(lists)), ranges.bounds, how)
     return cut.groupBy("part_id").applyInArrow(run, f"part_id int, id long, {STATS}")
 
 
+def _answer(part: int, found: list[int], stats: Stats) -> pa.Table:
+    counters = {f: pa.array([None] * len(found) + [v], pa.int64()) for f, v in stats.row().items()}
+    return pa.table({"part_id": pa.array([part] * (len(found) + 1), pa.int32()), "id": pa.array([*found, None], pa.int64()), **counters})
+
+
+def gather(batches: Iterable[pa.RecordBatch], index: dict[str, int]) -> list[array]:
+    """The ids of each list in the rows (list_id, id), ascending and once each; four bytes an id where a list's ids allow it.
+
+    The arrays grow in place, so that beside them only a batch and the copy of one list are held.
+    """
+    held = [array("i") for _ in index]
+    small = np.iinfo(np.int32)
+    for batch in batches:
+        codes = batch.column("list_id").dictionary_encode()
+        at, ids = codes.indices.to_numpy(), batch.column("id").to_numpy()
+        for code, name in enumerate(codes.dictionary.to_pylist()):
+            some, i = ids[at == code], index[name]
+            if held[i].typecode == "i" and (some.min() < small.min or some.max() > small.max):
+                held[i] = array("q", held[i])
+            held[i].frombytes(some.astype(held[i].typecode).tobytes())
+    for i, ids in enumerate(held):
+        if ids:
+            flat = np.frombuffer(ids, ids.typecode)  # the array's own memory, sorted in place
+            flat.sort()
+            again = flat[1:] == flat[:-1]
+            if again.any():
+                held[i] = array(ids.typecode)
+                held[i].frombytes(flat[np.r_[True, ~again]].tobytes())
+    return held
+
+
+def run_serial(runs: DataFrame, lists: list[str], method: str, **options) -> DataFrame:
+    """`run_kernel` over one range that is the whole id space: one task, which holds all lists as plain arrays.
+
+    Runs move, and are taken apart after the exchange: a batch of rows stays small, whatever a list holds.
+    """
+    kernel, index = KERNELS[method], {x: i for i, x in enumerate(lists)}
+
+    def run(batches):
+        data = gather(batches, index)
+        if any(data):
+            more = dict(options)
+            if method == "prob_probe":
+                more["seed"] = more.get("seed", 42) * 1_000_003
+            yield from _answer(0, *kernel(data, **more)).to_batches()
+
+    one = runs.select("list_id", "ids").repartition(1).select("list_id", F.explode("ids").alias("id"))
+    return one.mapInArrow(run, f"part_id int, id long, {STATS}")
+
+
 def kernel_plan(postings: DataFrame, lists: list[str], method: str, presorted: bool = True, parts: int | None = None, eps: float | None = None, **options) -> tuple[DataFrame, DataFrame, Ranges]:
     """(ids, counters by range, ranges) of a kernel; parts=1 is the serial mode, which needs no summary."""
     how = options.pop("locate", "search")
@@ -90,7 +140,7 @@ def kernel_plan(postings: DataFrame, lists: list[str], method: str, presorted: b
         ranges = partition_unsorted(rows, parts, eps, **size)
     else:
         ranges = partition_sorted(rows, parts, eps, **({"block_ids": run_len} if run_len else {}))
-    out = stored(run_kernel(ranges, lists, method, how, **options))
+    out = stored(run_serial(ranges.runs, lists, method, **options) if parts == 1 else run_kernel(ranges, lists, method, how, **options))
     return out.where("id is not null").select("id"), out.where("id is null").drop("id").withColumn("method", F.lit(method)), ranges
 
 

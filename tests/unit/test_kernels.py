@@ -116,3 +116,41 @@ def test_array_forms_equal_set_intersection(name):
         want = sorted(set.intersection(*(set(x.tolist()) for x in lists)))
         for more in options:
             assert ARRAY_FORMS[name](lists, **more).tolist() == want
+
+
+def test_exact_medians_equal_those_of_merged_ranks():
+    from listmeet.kernels.quantile_split import exact_median, median_of
+
+    rng = random.Random(8)
+    for _ in range(300):
+        lists = [sorted(rng.sample(range(-20, 40), rng.randrange(0, 30))) for _ in range(rng.randrange(1, 5))]
+        items = [(v, i, i) for i, v in enumerate(sorted(x for ids in lists for x in ids), 1)]
+        low, high = sorted(rng.sample(range(-25, 45), 2))
+        for a, b in ((None, None), (low, None), (None, high), (low, high)):
+            assert exact_median(lists, a, b) == median_of(items, a, b)
+
+
+def test_serial_mode_holds_few_bytes_an_id():
+    """Lists of one range come as plain arrays, and cutting them at medians makes no merged copy."""
+    import tracemalloc
+
+    import numpy as np
+    import pyarrow as pa
+
+    from listmeet.operators.ranged import gather
+
+    wide = pa.RecordBatch.from_arrays([pa.array(["a", "b", "a", "a"]), pa.array([5, 1, 2**40, 5])], ["list_id", "id"])
+    assert [x.tolist() for x in gather([wide, wide], {"a": 0, "b": 1})] == [[5, 2**40], [1]]
+
+    n = 100_000
+    make = lambda a: pa.RecordBatch.from_arrays([pa.array(["a", "b"] * 5_000), pa.array(np.arange(a, a + 10_000) // 2 * 3)], ["list_id", "id"])
+    tracemalloc.start()
+    lists = gather((make(a) for a in range(0, 2 * n, 10_000)), {"a": 0, "b": 1, "none": 2})
+    held = tracemalloc.get_traced_memory()[1]
+    tracemalloc.reset_peak()
+    start = tracemalloc.get_traced_memory()[0]
+    found, stats = quantile_split(lists[:2], t_qb=1)
+    cut = tracemalloc.get_traced_memory()[1] - start
+    tracemalloc.stop()
+    assert [len(x) for x in lists] == [n, n, 0] and found == list(range(0, 3 * n, 3)) and stats.leaves >= 1
+    assert held < 16 * 2 * n and cut < 60 * n  # the list of results takes 40 bytes an id; the merged ranks took 300
